@@ -61,7 +61,8 @@ class Automaton:
         self.table: dict[tuple[int, int], bool] = {}
 
     def _gadget(self, k: int, u: int, v: int, w: int) -> None:
-        live = self._arc(u, v, k)  # can u be followed by v before this gadget? if not, no path changes
+        # can u be followed by v before this gadget? if not, no state has a w-arc
+        live = self.tokens.get(self.labels[u]) == u and self.tokens.get(self.labels[v]) == v and self._arc(u, v, k)
         self.removed.setdefault((u, v), k)
         if w in self.made:
             raise ValueError("a token is made by two merges")
