@@ -6,6 +6,9 @@ import re
 
 # White space as the Unicode property White_Space has it; Python's own \s also takes U+001C..U+001F.
 WHITE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
+# Letters that Unicode has had since long; a run of them before ASCII that isn't a letter, or before white space, is cut off.
+LETTERS = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u017f"
+PIECE = re.compile(f" ?[{LETTERS}]+(?=[!-@\\[-`{{-~{WHITE}]|$)| ?[^{WHITE}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]")
 CHUNK = re.compile(f" ?[^{WHITE}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]")
 
 

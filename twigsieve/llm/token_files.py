@@ -22,6 +22,7 @@ text; an empty table writes no shard; columns other than doc_id and text are ign
 
 from __future__ import annotations
 
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -31,14 +32,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twigsieve.llm.chunks import CHUNK, sub_batches
+from twigsieve.llm.chunks import PIECE, WHITE, sub_batches
 from twigsieve.runtime import ship_package
 
 MAGIC = b"PFR1"
 BLOCK = 4096
 PERCENTILE = 0.95
 SHARD_TOKENS = 1 << 20
-MEMO_CHUNKS = 250_000
+MEMO_PIECES = 400_000
+BLANKS = re.compile(f"[{WHITE}]")
 BLOCK_HEAD = struct.Struct("<IHBBHH")
 SHARD_HEAD = struct.Struct("<4sIIQ")
 
@@ -73,13 +75,10 @@ def packed_size(n: int, width: int) -> int:
 def encode_block(ids: np.ndarray, percentile: float = PERCENTILE) -> bytes:
     low = int(ids.min())
     d = ids.astype(np.uint32) - np.uint32(low)
-    # the width that holds the percentile: by counts of bit lengths, no sort
-    lengths = np.zeros(len(d), np.uint8)
-    nz = d > 0
-    lengths[nz] = np.frexp(d[nz].astype(np.float64))[1]
-    counts = np.cumsum(np.bincount(lengths, minlength=33))
-    width = int(np.searchsorted(counts, np.ceil(percentile * len(d))))
-    over = np.flatnonzero(lengths > width)
+    width, most = int(d.max()).bit_length(), len(d) - int(np.ceil(percentile * len(d)))
+    while width and np.count_nonzero(d >> np.uint32(width - 1)) <= most:
+        width -= 1
+    over = np.flatnonzero(d >> np.uint32(width)) if width < 32 else np.zeros(0, np.int64)
     body = pack_bits(d & np.uint32((1 << width) - 1) if width < 32 else d, width)
     return (
         BLOCK_HEAD.pack(low, len(d), width, 0, len(over), 0)
@@ -148,7 +147,7 @@ class Shard:
 class LibraryEncoder:
     """The tokenizers library over pieces between which it always cuts; each distinct piece is encoded once while remembered."""
 
-    def __init__(self, tokenizer_json: str, most: int = MEMO_CHUNKS):
+    def __init__(self, tokenizer_json: str, most: int = MEMO_PIECES):
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -162,20 +161,38 @@ class LibraryEncoder:
         self.special = [t["content"] for t in json.loads(tokenizer_json).get("added_tokens") or []]
         self.memo: dict[str, bytes] = {}
         self.most = most
+        vocab = self.tk.get_vocab()
+        self.sizes = np.zeros(max(vocab.values()) + 1, np.int64)  # bytes of each token: one per stand-in character
+        for token, i in vocab.items():
+            self.sizes[i] = len(token)
+
+    def learn(self, pieces: list[str]) -> None:
+        """Encode pieces. Those of a blank and a word cut each other off, so many go through the library as one text."""
+        words = [p for p in pieces if len(p) > 1 and p[0] == " " and not BLANKS.match(p[1])]
+        for at in range(0, len(words), 5000):
+            part = words[at : at + 5000]
+            ids = np.array(self.tk.encode_batch_fast(["".join(part)], add_special_tokens=False)[0].ids, "<u4")
+            ends = np.searchsorted(np.cumsum(self.sizes[ids]), np.cumsum([len(p.encode()) for p in part])) + 1
+            raw, begin = ids.tobytes(), 0
+            for p, end in zip(part, (4 * ends).tolist()):
+                self.memo[p] = raw[begin:end]
+                begin = end
+        rest = [p for p in pieces if not (len(p) > 1 and p[0] == " " and not BLANKS.match(p[1]))]
+        for at in range(0, len(rest), 20_000):
+            part = rest[at : at + 20_000]
+            for p, e in zip(part, self.tk.encode_batch_fast(part, add_special_tokens=False)):
+                self.memo[p] = np.array(e.ids, "<u4").tobytes()
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
-        cut = [None if any(s in t for s in self.special) else CHUNK.findall(t) for t in texts]
+        cut = [None if any(s in t for s in self.special) else PIECE.findall(t) for t in texts]
         need: set[str] = set()
         for c in cut:
             if c is not None:
                 need.update(c)
-        if len(self.memo) + len(need) > self.most:
+        new = need.difference(self.memo)
+        if len(self.memo) + len(new) > self.most:
             self.memo = {k: self.memo[k] for k in need if k in self.memo}
-        new = [k for k in need if k not in self.memo]
-        for at in range(0, len(new), 20_000):
-            part = new[at : at + 20_000]
-            for k, e in zip(part, self.tk.encode_batch_fast(part, add_special_tokens=False)):
-                self.memo[k] = np.array(e.ids, "<u4").tobytes()
+        self.learn(list(new))
         get = self.memo.__getitem__
         return [
             np.frombuffer(b"".join(map(get, c)), "<u4")
@@ -185,6 +202,18 @@ class LibraryEncoder:
         ]
 
 
+_encoders: dict[int, LibraryEncoder] = {}
+
+
+def encoder_of(tokenizer_json: str) -> LibraryEncoder:
+    """One for each worker process, with what it remembers."""
+    key = hash(tokenizer_json)
+    if key not in _encoders:
+        _encoders.clear()
+        _encoders[key] = LibraryEncoder(tokenizer_json)
+    return _encoders[key]
+
+
 def write_token_files(
     docs: DataFrame, path: str, tokenizer_json: str, end_id: int = 0, parts: int | None = None, shard_tokens: int = SHARD_TOKENS
 ) -> None:
@@ -196,7 +225,7 @@ def write_token_files(
     def shards(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        enc, part, seq = LibraryEncoder(held.value), TaskContext.get().partitionId(), 0
+        enc, part, seq = encoder_of(held.value), TaskContext.get().partitionId(), 0
         names, ids, size = [], [], 0
 
         def out():
