@@ -29,10 +29,10 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twigsieve.llm.chunks import CHUNK, WHITE, sub_batches
+from twigsieve.llm.chunks import PIECE, WHITE, sub_batches
 from twigsieve.runtime import ship_package
 
-MEMO_CHUNKS = 200_000
+MEMO_PIECES = 300_000
 MEMO_ARCS = 400_000
 PRE_SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+")
 
@@ -169,9 +169,9 @@ class Codec:
         self.auto.labels.update({i: s.encode() for s, i in self.added.items()})
         self.cut = regex.compile("|".join(regex.escape(s) for s in sorted(self.added, key=len, reverse=True))) if self.added else None
 
-    def chunk_ids(self, chunk: str) -> list[int]:
+    def piece_ids(self, piece: str) -> list[int]:
         out: list[int] = []
-        for word in PRE_SPLIT.findall(chunk):
+        for word in PRE_SPLIT.findall(piece):
             out += self.auto.encode(word.encode())
         return out
 
@@ -192,7 +192,7 @@ class Codec:
     def encode(self, text: str) -> list[int]:
         out: list[int] = []
         for s, special in self.stretches(text):
-            out += [special] if special is not None else [i for c in CHUNK.findall(s) for i in self.chunk_ids(c)]
+            out += [special] if special is not None else [i for c in PIECE.findall(s) for i in self.piece_ids(c)]
         return out
 
     def decode(self, ids: list[int]) -> str:
@@ -200,28 +200,28 @@ class Codec:
 
 
 class Remembered(dict):
-    """chunk -> (number of ids, decimal ids, label bytes of those ids)."""
+    """piece -> (number of ids, decimal ids, label bytes of those ids)."""
 
     def __init__(self, codec: Codec):
         self.codec = codec
 
-    def __missing__(self, chunk: str):
-        ids = self.codec.chunk_ids(chunk)
+    def __missing__(self, piece: str):
+        ids = self.codec.piece_ids(piece)
         got = (len(ids), ",".join(map(str, ids)), self.codec.auto.decode(ids))
-        self[chunk] = got
+        self[piece] = got
         return got
 
 
-_codecs: dict[int, Codec] = {}
+_memos: dict[int, Remembered] = {}
 
 
-def codec_of(tokenizer_json: str) -> Codec:
-    """Compiled once for each worker process."""
+def memo_of(tokenizer_json: str) -> Remembered:
+    """The automaton, compiled once for each worker process, with what it remembers."""
     key = hash(tokenizer_json)
-    if key not in _codecs:
-        _codecs.clear()
-        _codecs[key] = Codec(tokenizer_json)
-    return _codecs[key]
+    if key not in _memos:
+        _memos.clear()
+        _memos[key] = Remembered(Codec(tokenizer_json))
+    return _memos[key]
 
 
 def encode_documents(docs: DataFrame, tokenizer_json: str, with_ids: bool = False) -> DataFrame:
@@ -231,19 +231,19 @@ def encode_documents(docs: DataFrame, tokenizer_json: str, with_ids: bool = Fals
     held = spark.sparkContext.broadcast(tokenizer_json)  # the vocabulary file: a fixed size
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = codec_of(held.value)
-        memo = Remembered(codec)
+        memo = memo_of(held.value)
+        codec = memo.codec
         for b in batches:
             keys, texts = b.column("doc_id").to_pylist(), b.column("text").to_pylist()
             for lo, hi in sub_batches(texts):
                 n, ids_hex, text_hex, all_ids, decoded = [], [], [], [], []
                 for t in texts[lo:hi]:
-                    if len(memo) > MEMO_CHUNKS:
+                    if len(memo) > MEMO_PIECES:
                         memo.clear()
                     got = []
                     for s, special in codec.stretches(t):
                         if special is None:
-                            got += map(memo.__getitem__, CHUNK.findall(s))
+                            got += map(memo.__getitem__, PIECE.findall(s))
                         else:
                             got.append((1, str(special), codec.auto.labels[special]))
                     decimal = ",".join([g[1] for g in got])
