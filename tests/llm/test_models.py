@@ -60,7 +60,7 @@ def toxic_rows(n=400):
         words = list(rng.choice(plain, 20))
         if bad:
             words += list(rng.choice(["idiotic", "scummy", "wretched"], 1 if i % 8 else 2)) if i % 12 else []
-        if bad and i % 3 or i % 40 == 1:
+        if bad or i % 40 == 1:
             words.append("muslim")
         rows.append((i, " ".join(words), int(bad)))
     return rows
