@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twigsieve.llm import bpe, chat, langid, near_dup, neighbours, token_files, toxicity
+from twigsieve.llm import bpe, chat, langid, near_dup, neighbours, substrings, token_files, toxicity
 from twigsieve.llm.sampling import held_out
 from twigsieve.runtime import scratch_path, table
 
@@ -75,6 +75,10 @@ def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op4_repeated_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = toxicity.fit(docs, table(spark, sf_dir, "labels").select("doc_id", "toxic"))
@@ -100,6 +104,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_chat_formatting": op1_chat_formatting,
     "op2_token_files": op2_token_files,
     "op3_near_duplicates": op3_near_duplicates,
+    "op4_repeated_substrings": op4_repeated_substrings,
     "op5_toxicity": op5_toxicity,
     "op7_language_id": op7_language_id,
     "op8_bpe_automaton": op8_bpe_automaton,
