@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twigsieve.llm import bpe, chat, langid, near_dup, neighbours, substrings, token_files, toxicity
+from twigsieve.llm import bpe, chat, decontam, langid, near_dup, neighbours, secrets, substrings, token_files, toxicity
 from twigsieve.llm.sampling import held_out
 from twigsieve.runtime import scratch_path, table
 
@@ -85,6 +85,17 @@ def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.predict(docs, model).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
 
 
+def op6_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = decontam.find_leaks(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
+    return found.select(
+        "doc_id",
+        (F.size("leaks") > 0).alias("contaminated"),
+        F.size("leaks").cast("long").alias("n_items"),
+        F.array_join(F.sort_array(F.transform("leaks", lambda x: x["item_id"])).cast("array<string>"), ",").alias("item_ids"),
+        F.get("leaks", F.lit(0))["distance"].alias("least_distance"),
+    )
+
+
 def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     model = langid.fit(docs)
@@ -100,14 +111,27 @@ def op9_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neighbours.nearest(vectors, F.col("vec_id") % 100 == 0)
 
 
+def op10_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = secrets.scan(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
+    return found.select(
+        "doc_id",
+        "n_candidates",
+        F.size("secrets").cast("long").alias("n_secrets"),
+        F.sha2(F.array_join(F.transform("secrets", lambda s: s["key"]), "\n").cast("binary"), 256).alias("secrets_sha256"),
+        F.sha2(F.coalesce("redacted", F.lit("")).cast("binary"), 256).alias("redacted_sha256"),
+    )
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_chat_formatting": op1_chat_formatting,
     "op2_token_files": op2_token_files,
     "op3_near_duplicates": op3_near_duplicates,
     "op4_repeated_substrings": op4_repeated_substrings,
     "op5_toxicity": op5_toxicity,
+    "op6_decontamination": op6_decontamination,
     "op7_language_id": op7_language_id,
     "op8_bpe_automaton": op8_bpe_automaton,
     "op9_nearest_neighbours": op9_nearest_neighbours,
+    "op10_secret_scan": op10_secret_scan,
 }
 ORACLES: dict[str, str] = {"op1_chat_formatting": OP1_SQL}
