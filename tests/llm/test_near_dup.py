@@ -56,8 +56,8 @@ def test_against_brute_force(spark):
 
 
 def test_blocks_and_repeats(spark, monkeypatch):
-    monkeypatch.setattr(nd, "BLOCK", 8)
-    monkeypatch.setattr(nd, "PER_PAIR", 2)
+    monkeypatch.setattr(nd, "BLOCK", 4)
+    monkeypatch.setattr(nd, "BUCKET_BLOCK", 8)
     rows = corpus(4, 120)
     df = spark.createDataFrame(rows, "doc_id long, text string")
     got = sorted((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in nd.near_duplicates(df).collect())

@@ -5,15 +5,17 @@ sets are one *node*. SAMPLES MinHash samples per node are cut into BANDS bands;
 *odd sketch*, a bitmap in which each sample flips one bit: the population count of two sketches' XOR estimates the
 similarity, most precisely where it is high. Nodes that share a band are candidates:
 
-1. every node of a band's bucket is held against the bucket's hub (its smallest node by one global hash, so that a
-   group of copies has one hub in most of its buckets): pairs are linear in the bucket's size;
-2. pairs whose sketches estimate at least LOW are confirmed on the full sets: 100 * |A n B| >= 75 * |A u B|;
-3. links give components; buckets that hold more than one component are searched for the rest: inside blocks of
-   BLOCK nodes, sketches of different components are compared, and the PER_PAIR best unseen pairs of any two
-   components are confirmed; this repeats, for WIDEN times as many pairs each time, until no unseen pair is left,
-   so nothing is given up.
-
-No bucket is gathered in one task and no pair inside a component found so far is looked at again.
+1. every node of a band's bucket is held against the bucket's hub (its smallest node by hash, so that a group of
+   copies has one hub in most of its buckets): pairs are linear in the bucket's size;
+2. pairs whose sketches estimate at least LOW are confirmed on the full sets: 100 * |A n B| >= 75 * |A u B|; the
+   links give components;
+3. *families* are components of the sketches' pairs of at least LOW. Buckets whose nodes aren't all of one family are
+   searched in blocks for sketch pairs that join two families; a block gives a spanning forest, not its pairs;
+4. a family that holds several components is searched for the links between them: nodes outside its largest
+   component, in blocks of BLOCK, meet all others. A task confirms pairs of different components on full sets, the
+   closest first, skips what is joined meanwhile, and gives the links that join components, never its pairs.
+
+No bucket or family is gathered in one task, and no pair inside a component is looked at again.
 
 A pair of similarity 0.75 shares no band with probability (1 - 0.75^4)^32 = 5e-6, less for closer pairs.
 
@@ -43,9 +45,8 @@ SAMPLES = BANDS * ROWS
 SKETCH_BITS = 512
 PERCENT = 75
 LOW = 0.62
-BLOCK = 1024
-PER_PAIR = 32
-WIDEN = 64
+BLOCK = 256
+BUCKET_BLOCK = 1024
 SIDE_ROWS = 300
 BROADCAST_IDS = 2_000_000
 MEMO_WORDS = 400_000
@@ -125,7 +126,7 @@ def differing(a: Column, b: Column) -> Column:
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, fp (null without words), sketch array<long>, bands array<long>."""
+    """doc_id, n_shingles, fp (null without words), nid (64 bits of fp), sketch array<long>, bands array<long>."""
     ship_package(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -143,21 +144,41 @@ def signatures(docs: DataFrame) -> DataFrame:
                 sketch, bands = odd_sketches(low), band_keys(low)
                 lists = lambda x: pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, x.shape[1]), pa.int32()), pa.array(x.ravel(), pa.int64()))
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id"), pa.array(n, pa.int64()), pa.array(fps, pa.binary()), lists(sketch), lists(bands)], ["doc_id", "n_shingles", "fp", "sketch", "bands"]
+                    [part.column("doc_id"), pa.array(n, pa.int64()), pa.array(fps, pa.binary()), pa.array([None if f is None else int.from_bytes(f[:8], "little", signed=True) for f in fps], pa.int64()), lists(sketch), lists(bands)],
+                    ["doc_id", "n_shingles", "fp", "nid", "sketch", "bands"],
                 )
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_shingles long, fp binary, sketch array<long>, bands array<long>")
+    return rows.mapInArrow(run, "doc_id long, n_shingles long, fp binary, nid long, sketch array<long>, bands array<long>")
 
 
 def hub_pairs(nodes: DataFrame) -> DataFrame:
-    """(a, b): every node with the hub of each of its buckets, once, if their sketches are near enough."""
-    rows = nodes.select("fp", F.explode("bands").alias("key"))
-    hubs = rows.groupBy("key").agg(F.min(F.struct(F.xxhash64("fp").alias("h"), F.col("fp").alias("hub"))).alias("m"), F.count("*").alias("n")).where("n > 1").select("key", "m.hub")
-    pairs = rows.join(hubs, "key").where("fp != hub").select(F.col("fp").alias("a"), F.col("hub").alias("b")).distinct()
-    sk = nodes.select("fp", "sketch")
-    near = pairs.join(sk.select(F.col("fp").alias("a"), F.col("sketch").alias("sa")), "a").join(sk.select(F.col("fp").alias("b"), F.col("sketch").alias("sb")), "b")
-    return near.where(differing(F.col("sa"), F.col("sb")) <= most_differing(LOW)).select("a", "b")
+    """(x, y): nids of every node and the hub of each of its buckets, once, if their sketches are near enough.
+
+    Two nodes with one nid only make more candidates: pairs are confirmed by fp.
+    """
+    rows = nodes.select("nid", F.explode("bands").alias("key"))
+    hubs = rows.groupBy("key").agg(F.min("nid").alias("hub"), F.max("nid").alias("last")).where("hub != last").select("key", "hub")
+    pairs = rows.join(hubs, "key").where("nid != hub").select(F.col("nid").alias("x"), F.col("hub").alias("y")).distinct()
+    sk = nodes.select("nid", "sketch")
+    near = pairs.join(sk.select(F.col("nid").alias("x"), F.col("sketch").alias("sx")), "x").join(sk.select(F.col("nid").alias("y"), F.col("sketch").alias("sy")), "y")
+    return near.where(differing(F.col("sx"), F.col("sy")) <= most_differing(LOW)).select("x", "y").distinct()
+
+
+def linked(x: np.ndarray, y: np.ndarray) -> bool:
+    if PERCENT * max(len(x), len(y)) > 100 * min(len(x), len(y)):
+        return False
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return 100 * both >= PERCENT * (len(x) + len(y) - both)
+
+
+def fetch_texts(need: DataFrame, docs: DataFrame) -> DataFrame:
+    """need(rep, ...) with the texts of those doc_ids; few ids go to the texts, many meet them by a shuffle."""
+    text = docs.select(F.col("doc_id").cast("long").alias("of"), "text")
+    ids = need.select(F.col("rep").alias("wanted")).distinct()
+    if need.count() <= BROADCAST_IDS:
+        text = text.join(F.broadcast(ids), F.col("of").eqNullSafe(F.col("wanted")), "left_semi")
+    return need.join(text, F.col("rep").eqNullSafe(F.col("of"))).drop("of", "rep")
 
 
 def confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
@@ -165,7 +186,7 @@ def confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
 
     Pairs are dealt by (b, a part of a), SIDE_ROWS to a group, so a hub's pairs spread; a group gets each text it needs once.
     """
-    spark = docs.sparkSession
+    pairs = on_disk(pairs, "candidates")
     total = pairs.count()
     groups = max(1, -(-total // SIDE_ROWS))
     load = pairs.groupBy("b").agg(F.ceil(F.count("*") / SIDE_ROWS).alias("parts"))
@@ -173,10 +194,7 @@ def confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     dealt = on_disk(dealt, "pairs")
     ids = nodes.select("fp", F.col("doc_id").alias("rep"))
     need = dealt.select("g", F.col("a").alias("fp")).unionByName(dealt.select("g", F.col("b").alias("fp"))).distinct().join(ids, "fp").select("g", "fp", "rep")
-    text = docs.select(F.col("doc_id").cast("long").alias("of"), "text")
-    if 2 * total <= BROADCAST_IDS:  # else the texts meet the ids by a shuffle
-        text = text.join(F.broadcast(need.select(F.col("rep").alias("wanted")).distinct()), F.col("of").eqNullSafe(F.col("wanted")), "left_semi")
-    texts = need.join(text, F.col("rep").eqNullSafe(F.col("of"))).select(F.col("g").alias("tg"), "fp", "text")
+    texts = fetch_texts(need, docs).select(F.col("g").alias("tg"), "fp", "text")
 
     def check(ps: pd.DataFrame, ts: pd.DataFrame) -> pd.DataFrame:
         memo, sets = WordHashes(), {}
@@ -185,88 +203,127 @@ def confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
                 s = shingles(t or "", memo)
                 if len(s) and fingerprint(s) == bytes(fp):  # another row may have the same doc_id
                     sets[bytes(fp)] = s
-        linked = []
-        for a, b in zip(ps["a"], ps["b"]):
-            x, y = sets[bytes(a)], sets[bytes(b)]
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            linked.append(100 * both >= PERCENT * (len(x) + len(y) - both))
-        return pd.DataFrame({"a": ps["a"], "b": ps["b"], "linked": linked})
+        return pd.DataFrame({"a": ps["a"], "b": ps["b"], "linked": [linked(sets[bytes(a)], sets[bytes(b)]) for a, b in zip(ps["a"], ps["b"])]})
 
     return on_disk(dealt.groupBy("g").cogroup(texts.groupBy("tg")).applyInPandas(check, "a binary, b binary, linked boolean"), "confirmed")
 
 
-def rest_pairs(nodes: DataFrame, comps: DataFrame, seen: DataFrame, per_pair: int) -> DataFrame:
-    """Unseen near pairs of different components that share a bucket, the per_pair best of any two components."""
-    of = nodes.join(comps.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "sketch", "bands", F.coalesce("comp", "fp").alias("comp"))
-    rows = of.select("fp", "comp", F.explode("bands").alias("key"))
-    open_ = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n")).where("lo != hi")
-    # blocks of about BLOCK nodes; each unordered pair of a bucket's blocks is a group of its own
-    sized = rows.join(open_.select("key", "n"), "key").withColumn("blocks", F.ceil(F.col("n") / BLOCK).cast("int"))
-    mine = F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")
-    meet = sized.withColumn("i", mine).select("fp", "comp", "key", "i", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("j"))
-    meet = meet.select("fp", "comp", "i", F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("g")).join(nodes.select("fp", "sketch"), "fp")
-    limit = most_differing(LOW)
-
-    def search(pdf: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        sk = np.array(pdf["sketch"].tolist(), np.int64).view(np.uint64)  # bitwise_count takes the absolute value of signed numbers
-        comp = pd.factorize(pdf["comp"].map(bytes))[0]
-        out_a, out_b, out_z = [], [], []
-        for at in range(0, len(pdf), 128):
-            z = np.bitwise_count(sk[at : at + 128, None, :] ^ sk[None, :, :]).sum(axis=2, dtype=np.int32)
-            a, b = np.nonzero((z <= limit) & (comp[at : at + 128, None] < comp[None, :]))
-            out_a.append(a + at), out_b.append(b), out_z.append(z[a, b])
-        a, b, z = np.concatenate(out_a), np.concatenate(out_b), np.concatenate(out_z)
-        return a, b, z
+class Union(dict):
+    def root(self, x):
+        while (up := self.get(x, x)) != x:
+            self[x] = x = self.get(up, up)
+        return x
+
+    def join(self, x, y) -> bool:
+        x, y = self.root(x), self.root(y)
+        self[x] = y
+        return x != y
+
+
+def sorted_groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pd.DataFrame]:
+    """Whole groups of rows that come sorted by key."""
+    held = None
+    for b in batches:
+        pdf = b.to_pandas()
+        pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
+        edges = np.flatnonzero(np.diff(pdf[key].to_numpy())) + 1
+        for lo, hi in zip([0, *edges[:-1]], edges):
+            yield pdf.iloc[lo:hi]
+        held = pdf.iloc[edges[-1] :] if len(edges) else pdf
+    if held is not None and len(held):
+        yield held
+
+
+def near_sketches(sk: np.ndarray, label: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Pairs of different labels whose sketches are near enough, the nearest first."""
+    sk, limit, out = sk.view(np.uint64), most_differing(LOW), []  # bitwise_count takes the absolute value of signed numbers
+    for at in range(0, len(sk), 128):
+        z = np.bitwise_count(sk[at : at + 128, None, :] ^ sk[None, :, :]).sum(axis=2, dtype=np.int32)
+        a, b = np.nonzero((z <= limit) & (label[at : at + 128, None] < label[None, :]))
+        out.append((a + at, b, z[a, b]))
+    a, b, z = (np.concatenate(x) for x in zip(*out))
+    order = np.argsort(z, kind="stable")
+    return a[order], b[order], z[order]
+
+
+def family_edges(nodes: DataFrame, families: DataFrame) -> DataFrame:
+    """(a, b): nids that join families inside a bucket; a spanning forest for each pair of the bucket's blocks."""
+    of = nodes.join(families.withColumnRenamed("node", "nid"), "nid", "left").select("nid", "bands", F.coalesce("comp", "nid").alias("family"))
+    rows = of.select("nid", "family", F.explode("bands").alias("key"))
+    open_ = rows.groupBy("key").agg(F.min("family").alias("lo"), F.max("family").alias("hi"), F.count("*").alias("n")).where("lo != hi").select("key", F.ceil(F.col("n") / BUCKET_BLOCK).cast("int").alias("blocks"))
+    mine = F.pmod(F.xxhash64("nid"), F.col("blocks")).cast("int")
+    meet = rows.join(open_, "key").withColumn("i", mine).select("nid", "family", "key", "i", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("j"))
+    meet = meet.select("nid", "family", F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("g")).join(nodes.select("nid", "sketch"), "nid")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Rows come sorted by group; a group has about 2 x BLOCK rows at most."""
-
-        def groups():
-            held = None
-            for b in batches:
-                pdf = b.to_pandas()
-                pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
-                cut = np.flatnonzero(np.diff(pdf["g"].to_numpy())) + 1
-                if len(cut):
-                    yield pdf.iloc[: cut[-1]]
-                held = pdf.iloc[cut[-1] :] if len(cut) else pdf
-            if held is not None and len(held):
-                yield held
-
-        for pdf in groups():
-            g = pdf["g"].to_numpy()
-            a_, b_, ca, cb, zs, gs = [], [], [], [], [], []
-            edges = np.flatnonzero(np.diff(g)) + 1
-            for lo, hi in zip([0, *edges], [*edges, len(g)]):
-                part = pdf.iloc[lo:hi]
-                fp, comp = part["fp"].to_numpy(), part["comp"].to_numpy()
-                a, b, z = search(part)
-                a_ += fp[a].tolist(); b_ += fp[b].tolist(); ca += comp[a].tolist(); cb += comp[b].tolist(); zs += z.tolist(); gs += [g[lo]] * len(z)  # noqa: E702
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip((a_, b_, ca, cb, zs, gs), (pa.binary(), pa.binary(), pa.binary(), pa.binary(), pa.int32(), pa.int64()))], ["a", "b", "ca", "cb", "z", "g"])
-
-    found = meet.repartition("g").sortWithinPartitions("g").mapInArrow(run, "a binary, b binary, ca binary, cb binary, z int, g long")
-    pair = found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.least("ca", "cb").alias("ca"), F.greatest("ca", "cb").alias("cb"), "z").distinct()
-    known = seen.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    fresh = pair.join(known, ["a", "b"], "left_anti")
-    from pyspark.sql import Window as W
-
-    order = W.partitionBy("ca", "cb").orderBy("z", "a", "b")
-    return fresh.withColumn("r", F.row_number().over(order)).where(F.col("r") <= per_pair).select("a", "b")
+        for pdf in sorted_groups(batches, "g"):
+            nid, family = pdf["nid"].to_numpy(), pdf["family"].to_numpy()
+            if len(np.unique(family)) > 1:
+                a, b, _ = near_sketches(np.array(pdf["sketch"].tolist(), np.int64), family)
+                up = Union()
+                take = [k for k, (x, y) in enumerate(zip(family[a].tolist(), family[b].tolist())) if up.join(x, y)]
+                if take:
+                    yield pa.RecordBatch.from_arrays([pa.array(nid[a[take]]), pa.array(nid[b[take]])], ["a", "b"])
+
+    return meet.repartition("g").sortWithinPartitions("g").mapInArrow(run, "a long, b long")
+
+
+def links_between(nodes: DataFrame, comps: DataFrame, families: DataFrame, docs: DataFrame) -> DataFrame:
+    """(a, b): confirmed links that join different components of one family."""
+    of = (
+        nodes.join(families.withColumnRenamed("node", "nid").withColumnRenamed("comp", "family"), "nid")
+        .join(comps.withColumnRenamed("node", "fp"), "fp", "left")
+        .select("fp", "family", "sketch", F.coalesce("comp", "fp").alias("comp"), F.col("doc_id").alias("rep"))
+    )
+    sizes = of.groupBy("family", "comp").agg(F.count("*").alias("n"))
+    # most: nodes of the largest component; rest: all others
+    plan = sizes.groupBy("family").agg(F.max_by("comp", F.struct("n", "comp")).alias("largest"), F.max("n").alias("most"), F.sum("n").alias("all")).where("all > most")
+    plan = plan.select("family", "largest", F.ceil((F.col("all") - F.col("most")) / BLOCK).cast("int").alias("us"), F.ceil(F.col("most") / BLOCK).cast("int").alias("ms"))
+    placed = of.join(plan, "family").withColumn("inside", F.col("comp") == F.col("largest"))
+    placed = placed.withColumn("i", F.pmod(F.xxhash64("fp"), F.when(F.col("inside"), F.col("ms")).otherwise(F.col("us"))).cast("int"))
+    # a node outside meets each block outside and each block inside; one inside meets each block outside
+    other = F.when(F.col("inside"), F.sequence(F.lit(0), F.col("us") - 1)).otherwise(F.sequence(F.lit(0), F.col("us") + F.col("ms") - 1))
+    meet = placed.withColumn("j", F.explode(other))
+    place = F.when(F.col("inside"), F.col("us") + F.col("i")).otherwise(F.col("i"))
+    meet = meet.select("fp", "comp", "sketch", "rep", F.xxhash64("family", F.least(place, F.col("j")), F.greatest(place, F.col("j"))).alias("g"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memo = WordHashes()
+        for pdf in sorted_groups(batches, "g"):
+            comp = pd.factorize(pdf["comp"].map(bytes))[0]
+            if comp.max() == 0:
+                continue
+            fp, texts = [bytes(x) for x in pdf["fp"]], pdf["text"].tolist()
+            a, b, _ = near_sketches(np.array(pdf["sketch"].tolist(), np.int64), comp)
+            sets: dict[int, np.ndarray | None] = {}
+            for i in set(a.tolist()) | set(b.tolist()):
+                s = shingles(texts[i] or "", memo)
+                sets[i] = s if len(s) and fingerprint(s) == fp[i] else None  # another row may have the same doc_id
+            up, out = Union(), []
+            for x, y in zip(a.tolist(), b.tolist()):
+                if sets[x] is not None and sets[y] is not None and up.root(comp[x]) != up.root(comp[y]) and linked(sets[x], sets[y]):
+                    up.join(comp[x], comp[y])
+                    out.append((fp[x], fp[y]))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(v, pa.binary()) for v in zip(*out)], ["a", "b"])
+
+    texts = fetch_texts(on_disk(meet, "families-meet"), docs)
+    return texts.repartition("g").sortWithinPartitions("g").mapInArrow(run, "a binary, b binary")
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of docs."""
     sig = on_disk(signatures(docs), "signatures")
-    nodes = on_disk(sig.where("fp is not null").groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.first("sketch").alias("sketch"), F.first("bands").alias("bands")), "nodes")
-    seen = confirm(hub_pairs(nodes), nodes, docs)
-    per_pair = PER_PAIR
-    while True:
-        comps = components(seen.where("linked"))
-        more = on_disk(rest_pairs(nodes, comps, seen, per_pair), "rest")
-        per_pair *= WIDEN
-        if not more.limit(1).count():
-            break
-        seen = on_disk(seen.unionByName(confirm(more, nodes, docs)), "seen")
+    nodes = on_disk(sig.where("fp is not null").groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.first("nid").alias("nid"), F.first("sketch").alias("sketch"), F.first("bands").alias("bands")), "nodes")
+    pairs = on_disk(hub_pairs(nodes), "hub-pairs")
+    by = lambda c, to: nodes.select(F.col("nid").alias(c), F.col("fp").alias(to))
+    links = confirm(pairs.join(by("x", "a"), "x").join(by("y", "b"), "y").select("a", "b"), nodes, docs).where("linked").select("a", "b")
+    comps = components(links)
+    families = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b")))
+    edges = on_disk(family_edges(nodes, families), "family-edges")
+    families = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b")).unionByName(edges))
+    more = on_disk(links_between(nodes, comps, families, docs), "links-between")
+    comps = components(links.unionByName(more))
     of = sig.select("doc_id", "n_shingles", "fp").join(comps.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp"))
     low = of.where("fp is not null").groupBy("comp").agg(F.min("doc_id").alias("low"))
     out = of.join(low, "comp", "left").withColumn("component_id", F.when(F.col("fp").isNull(), F.col("doc_id")).otherwise(F.col("low")))
