@@ -35,7 +35,8 @@ from twigsieve.runtime import on_disk, ship_package
 
 WINDOW = 200
 GRAM = 40
-HOT_RUNS = 4000
+HOT_RUNS = 16_000
+TOGETHER = 3000
 BUFFER = 2_000_000
 BROADCAST_KEYS = 2_000_000
 NO_ID = -(1 << 63)
@@ -182,12 +183,12 @@ def compare_runs(cut: DataFrame) -> DataFrame:
         for b in batches:
             pdf = b.to_pandas()
             pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
-            cut_at = np.flatnonzero(np.diff(pdf["anchor"].to_numpy())) + 1
-            last = cut_at[-1] if len(cut_at) else 0
-            if last >= 4000:
-                yield stretches(pdf.iloc[:last].reset_index(drop=True))
-                pdf = pdf.iloc[last:].reset_index(drop=True)
-            held = pdf
+            begin = 0
+            for end in (np.flatnonzero(np.diff(pdf["anchor"].to_numpy())) + 1).tolist():
+                if end - begin >= TOGETHER:
+                    yield stretches(pdf.iloc[begin:end].reset_index(drop=True))
+                    begin = end
+            held = pdf.iloc[begin:].reset_index(drop=True)
         if held is not None and len(held):
             yield stretches(held)
 

@@ -24,14 +24,27 @@ def powers(base: int, n: int) -> np.ndarray:
     return p
 
 
+_back = powers(INVERSE, 1)
+
+
+def back_powers(n: int) -> np.ndarray:
+    """Powers of the inverse base, shared by all buffers of a process."""
+    global _back
+    if len(_back) < n:
+        _back = powers(INVERSE, n + n // 4)
+    return _back
+
+
 class PrefixHashes:
     """Hash of any stretch of a buffer in O(1)."""
 
     def __init__(self, buf: np.ndarray):
         n = len(buf)
-        self.buf, self.back = buf, powers(INVERSE, n + 1)
+        self.buf, self.back = buf, back_powers(n + 1)
         self.sums = np.zeros(n + 1, np.uint64)
-        np.cumsum(BYTE_VALUES[buf] * powers(BASE, n), out=self.sums[1:])
+        terms = powers(BASE, n)
+        terms *= BYTE_VALUES[buf]
+        np.cumsum(terms, out=self.sums[1:])
 
     def of(self, at: np.ndarray, length) -> np.ndarray:
         return (self.sums[at + length] - self.sums[at]) * self.back[at]
