@@ -1,0 +1,112 @@
+"""Decontamination and secret scan: recall on edited passages, clean texts, defined cases, plans."""
+
+import random
+
+import numpy as np
+from pyspark.sql import functions as F
+
+from twigsieve.llm import decontam, secrets
+
+
+def corpus(seed=2):
+    rng = random.Random(seed)
+    vocab = ["".join(rng.choice("aeioulnrst") for _ in range(rng.randint(2, 7))) for _ in range(1500)]
+    say = lambda k: [rng.choice(vocab) for _ in range(k)]
+    items = [(i, say(rng.randint(15, 60))) for i in range(30)]
+    docs, truth = [], {}
+    for d in range(300):
+        words = say(rng.randint(50, 300))
+        if d % 3 == 0:
+            i, item = rng.choice(items)
+            item = list(item)
+            for _ in range(int(0.1 * len(item))):
+                k = rng.randrange(len(item))
+                what = rng.random()
+                if what < 0.4:
+                    item[k] = rng.choice(vocab)
+                elif what < 0.7:
+                    del item[k]
+                else:
+                    item.insert(k, rng.choice(vocab))
+            at = rng.randrange(len(words))
+            words[at:at] = item
+            truth[d] = i
+        docs.append((d, " ".join(words)))
+    return docs, [(i, " ".join(w)) for i, w in items], truth
+
+
+def test_edited_passages_are_found_and_clean_texts_stay(spark):
+    docs, items, truth = corpus()
+    df = spark.createDataFrame([(*d, 7) for d in docs], "doc_id long, text string, leaks int")
+    got = {r.doc_id: [x.item_id for x in r.leaks] for r in decontam.find_leaks(df, spark.createDataFrame(items, "item_id long, text string")).collect()}
+    assert len(got) == len(docs)
+    assert sum(truth[d] in got[d] for d in truth) >= 0.98 * len(truth)
+    assert not any(got[d] for d in got if d not in truth)
+
+
+def test_distances_are_exact():
+    rng = np.random.default_rng(1)
+
+    def brute(item, text):
+        best = len(item)
+        for i in range(len(text) + 1):
+            for j in range(i, len(text) + 1):
+                t = text[i:j]
+                row = list(range(len(t) + 1))
+                for a, w in enumerate(item):
+                    row = [a + 1] + [0] * len(t) if False else _next(row, a, w, t)
+                best = min(best, row[-1])
+        return best
+
+    def _next(row, a, w, t):
+        new = [a + 1]
+        for b, x in enumerate(t):
+            new.append(min(row[b] + (x != w), row[b + 1] + 1, new[b] + 1))
+        return new
+
+    for _ in range(40):
+        item, text = rng.integers(0, 4, 5), rng.integers(0, 4, 9)
+        assert decontam.infix_distance(item, text)[0] == brute(item.tolist(), text.tolist())
+
+
+def test_decontamination_defined_cases(spark, monkeypatch):
+    item = "one two three four five six seven eight nine ten"
+    docs = spark.createDataFrame([(1, None), (2, ""), (3, item.upper() + "!"), (None, "x " * 40_000 + item), (3, "clean words only")], "doc_id long, text string")
+    items = spark.createDataFrame([(1, item), (1, item), (None, "to be or not to be that is"), (2, None), (3, "too short")], "item_id long, text string")
+    got = sorted((str(r.doc_id), len(r.leaks)) for r in decontam.find_leaks(docs, items).collect())
+    assert got == [("1", 0), ("2", 0), ("3", 0), ("3", 2), ("None", 2)]
+    assert decontam.find_leaks(docs, items.limit(0)).where("size(leaks) > 0").count() == 0
+    assert decontam.find_leaks(docs.limit(0), items).count() == 0
+    monkeypatch.setattr(decontam, "ITEM_BYTES", 40)
+    blocks = sorted((str(r.doc_id), len(r.leaks)) for r in decontam.find_leaks(docs, items).collect())
+    assert blocks == got
+
+
+SECRETS = [
+    'token = "04dbebab91ab85687d33eeaaf9ac699e1188f962"',
+    "set api_key=Zm9vYmFyMTIzNDU2Nzg5MGFiY2RlZmdoaWprbG1u",
+    "password: 9f86d081884c7d659a2feaa0c55ad015",
+]
+HARMLESS = ["commit 04dbebab91ab85687d33eeaaf9ac699e1188f962", "see md5: 9f86d081884c7d659a2feaa0c55ad015", "the value_table_module_report_2041 here", "plain words only", "checksum 9f86d081884c7d659a2feaa0c55ad0159f86d081884c7d659a2feaa0c55ad015"]
+
+
+def test_secrets_and_false_positives(spark):
+    df = spark.createDataFrame([(i, t, "src", "x") for i, t in enumerate(SECRETS + HARMLESS)], "doc_id long, text string, source string, redacted string")
+    forest = secrets.train(spark)
+    got = {r.doc_id: r for r in secrets.scan(df, forest).collect()}
+    assert [len(got[i].secrets) for i in range(len(got))] == [1] * len(SECRETS) + [0] * len(HARMLESS)
+    assert got[0].redacted == f'token = "{secrets.MASK}"' and got[len(SECRETS)].redacted == HARMLESS[0]
+    held = secrets.labelled_findings(spark, 6000).select(secrets.score(forest, secrets.features(F.col("c"))).alias("s"), "y", F.monotonically_increasing_id().alias("i")).collect()
+    wrong = sum((r.s >= secrets.CUT) != bool(r.y) for r in held)
+    assert wrong <= 0.02 * len(held)
+
+
+def test_secret_scan_defined_cases(spark):
+    df = spark.createDataFrame([(1, None, None), (2, "", "s"), (None, SECRETS[0] + " and " + SECRETS[0], None), (3, "w " * 50_000 + SECRETS[1], "s")], "doc_id long, text string, source string")
+    out = secrets.scan(df)
+    got = {r.doc_id: (r.n_candidates, len(r.secrets)) for r in out.collect()}
+    assert got == {1: (0, 0), 2: (0, 0), None: (2, 2), 3: (1, 1)}
+    assert secrets.MASK in out.where("doc_id is null").first().redacted and SECRETS[0] not in out.where("doc_id is null").first().redacted
+    assert secrets.scan(df.limit(0)).count() == 0
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Pandas" not in plan and "Arrow" not in plan

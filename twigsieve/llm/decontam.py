@@ -54,13 +54,20 @@ def infix_distance(item: np.ndarray, text: np.ndarray) -> tuple[int, int]:
     return int(row[end]), end
 
 
+class Vocabulary(dict):
+    """Numbers of the items' words; any other word has one number."""
+
+    def __missing__(self, word: str) -> int:
+        return len(self)
+
+
 class Index:
     """Tables over a block of items."""
 
     def __init__(self, items: list[tuple[int | None, str | None]], seed: int = 23):
         self.items = [(k, w) for k, t in items if len(w := words_of(t)) >= MIN_WORDS]
         seen = Counter(w for _, ws in self.items for w in ws)
-        self.vocab = {w: i for i, w in enumerate(sorted(seen))}
+        self.vocab = Vocabulary({w: i for i, w in enumerate(sorted(seen))})
         self.other = len(self.vocab)
         self.ids = [np.array([self.vocab[w] for w in ws], np.int64) for _, ws in self.items]
         rng = np.random.default_rng(seed)
@@ -78,68 +85,84 @@ class Index:
                     for t, steps in enumerate(self.samples[w]):
                         if (at[0, steps] < len(ws)).all():
                             self.tables.setdefault((w, t, *seq[0, steps].tolist()), []).append((i, s))
-        self.keys = {}
-        for key, hits in self.tables.items():
-            self.keys.setdefault(key[:2], {})[self.pack(np.array([key[2:]]))[0]] = hits
-
-    def pack(self, picked: np.ndarray) -> list[int]:
+        # sorted keys of each table, and what each stands for
+        self.keys: dict[tuple[int, int], tuple[np.ndarray, list]] = {}
+        for w in range(WALKS):
+            for t in range(TABLES):
+                own = [(k[2:], v) for k, v in self.tables.items() if k[:2] == (w, t)]
+                if own:
+                    h = self.pack(np.array([k for k, _ in own]))
+                    order = np.argsort(h, kind="stable")
+                    self.keys[w, t] = (h[order], [own[i][1] for i in order])
+
+    def pack(self, picked: np.ndarray) -> np.ndarray:
         h = np.zeros(len(picked), np.uint64)
         for j in range(picked.shape[1]):
             h = (h ^ picked[:, j].astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
             h ^= h >> np.uint64(29)
-        return h.tolist()
+        return h
 
     def walk(self, ids: np.ndarray, starts: np.ndarray, w: int) -> tuple[np.ndarray, np.ndarray]:
         """Coordinates written, and the cursor at each step, from every start; past the end the word is `other`."""
-        ids = np.append(ids, self.other)
+        ids = np.append(ids, np.full(STEPS, self.other))
         at = starts.copy()
-        out, place = np.empty((len(starts), STEPS), np.int64), np.empty((len(starts), STEPS), np.int64)
+        out, place = np.empty((STEPS, len(starts)), np.int64), np.empty((STEPS, len(starts)), np.int64)
         for j in range(STEPS):
-            word = ids[np.minimum(at, len(ids) - 1)]
-            out[:, j], place[:, j] = word, at
+            word = ids[at]
+            out[j], place[j] = word, at
             at = at + self.moves[w, j, word]
-        return out, place
-
-    def leaks(self, text: str | None) -> list[tuple[int | None, int, int, int]]:
-        """(item id, first word, words, edit distance) of every item found."""
-        get, other = self.vocab.get, self.other
-        ids = np.array([get(w, other) for w in words_of(text)], np.int64)
-        starts = np.flatnonzero(self.is_anchor[ids]) if len(ids) else ids
-        if not len(starts):
-            return []
-        found: dict[int, set[int]] = {}
-        for w in range(WALKS):
+        return out.T, place.T
+
+    def leaks(self, texts: list[str | None]) -> list[list[tuple[int | None, int, int, int]]]:
+        """For each text (item id, first word, words, edit distance) of every item found; texts are walked together."""
+        get, other = self.vocab.__getitem__, self.other
+        docs = [np.array(list(map(get, words_of(t))), np.int64) for t in texts]
+        ends = np.cumsum([len(d) + 1 for d in docs])  # one word of none between texts
+        ids = np.concatenate([x for d in docs for x in (d, [other])]).astype(np.int64) if docs else np.zeros(0, np.int64)
+        starts = np.flatnonzero(self.is_anchor[ids])
+        found: dict[tuple[int, int], set[int]] = {}
+        for w in range(WALKS if len(starts) else 0):
             seq, _ = self.walk(ids, starts, w)
             for t, steps in enumerate(self.samples[w]):
-                table = self.keys.get((w, t))
-                if table:
-                    for k, key in enumerate(self.pack(seq[:, steps])):
-                        if key in table:
-                            for i, s in table[key]:
-                                found.setdefault(i, set()).add(int(starts[k]) - s)
-        out = []
-        for i, begins in found.items():
-            item = self.ids[i]
-            most = int(MAX_EDITS * len(item))
-            best = None
-            done = -1
-            for b in sorted(begins):
-                lo, hi = max(0, b - most), min(len(ids), b + len(item) + most)
-                if hi <= done:
-                    continue
-                if lo < done - len(item):
-                    lo = done - len(item)
-                done = hi + most
-                hi = min(len(ids), done)
-                area = ids[lo:hi]
-                if len(np.intersect1d(item, area)) == 0:
+                if (w, t) not in self.keys:
                     continue
-                d, end = infix_distance(item, area)
-                if d <= most and (best is None or d < best[3]):
-                    best = (self.items[i][0], max(0, lo + end - len(item)), len(item), d)
+                keys, stands = self.keys[w, t]
+                h = self.pack(seq[:, steps])
+                at = np.minimum(np.searchsorted(keys, h), len(keys) - 1)
+                for k in np.flatnonzero(keys[at] == h).tolist():
+                    p = int(starts[k])
+                    d = int(np.searchsorted(ends, p, side="right"))
+                    for i, s in stands[at[k]]:
+                        found.setdefault((d, i), set()).add(p - s - (int(ends[d - 1]) if d else 0))
+        out: list[list] = [[] for _ in texts]
+        for (d, i), begins in found.items():
+            best = self.closest(i, docs[d], sorted(begins))
             if best is not None:
-                out.append(best)
-        return sorted(out, key=lambda x: (x[3], x[0] is not None, x[0] or 0))
+                out[d].append(best)
+        return [sorted(x, key=lambda y: (y[3], y[0] is not None, y[0] or 0)) for x in out]
+
+    def closest(self, i: int, ids: np.ndarray, begins: list[int]) -> tuple[int | None, int, int, int] | None:
+        """The best stretch around the places where windows were found; neighbouring places are looked at once."""
+        item = self.ids[i]
+        most = int(MAX_EDITS * len(item))
+        areas: list[list[int]] = []
+        for b in begins:
+            lo, hi = max(0, b - most), min(len(ids), b + len(item) + most)
+            if areas and lo <= areas[-1][1]:
+                areas[-1][1] = max(hi, areas[-1][1])
+            else:
+                areas.append([lo, hi])
+        best = None
+        mine = Counter(item.tolist())
+        for lo, hi in areas:
+            # within the bound, all but `most` of the item's words stand in the area
+            area = Counter(ids[lo:hi].tolist())
+            if sum(min(n, area[w]) for w, n in mine.items()) < len(item) - most:
+                continue
+            d, end = infix_distance(item, ids[lo:hi])
+            if d <= most and (best is None or d < best[3]):
+                best = (self.items[i][0], max(0, lo + end - len(item)), len(item), d)
+        return best
 
 
 def find_leaks(docs: DataFrame, items: DataFrame) -> DataFrame:
@@ -159,10 +182,10 @@ def find_leaks(docs: DataFrame, items: DataFrame) -> DataFrame:
             index = Index(held.value)
             for b in batches:
                 texts, old = b.column("text").to_pylist(), b.column("leaks").to_pylist()
-                for lo, hi in sub_batches([t or "" for t in texts]):
+                for lo, hi in sub_batches([t or "" for t in texts], 1_000_000):
                     got = [
-                        sorted(old[i] + [dict(zip(("item_id", "first_word", "n_words", "distance"), x)) for x in index.leaks(texts[i])], key=lambda x: x["distance"])
-                        for i in range(lo, hi)
+                        sorted(was + [dict(zip(("item_id", "first_word", "n_words", "distance"), x)) for x in new], key=lambda x: x["distance"])
+                        for was, new in zip(old[lo:hi], index.leaks(texts[lo:hi]))
                     ]
                     part = b.slice(lo, hi - lo)
                     yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.array(got, kind)], part.schema.names)
