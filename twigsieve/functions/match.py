@@ -28,7 +28,9 @@ FIRST = 0x4E00  # symbols as code points from here: one character each, in the s
 
 
 def as_string(seq: Column) -> Column:
-    return F.array_join(F.transform(seq, lambda s: F.decode(F.unhex(F.hex(F.lit(FIRST) + s)), F.lit("UTF-16BE"))), "")
+    """One character for each symbol; their byte order is the symbols' order."""
+    one = lambda s: F.decode(F.unhex(F.lpad(F.hex((F.lit(FIRST) + s).cast("long")), 4, "0")), "UTF-16BE")
+    return F.array_join(F.transform(seq, one), "")
 
 
 def subsequence_pattern(seq: Column) -> Column:
