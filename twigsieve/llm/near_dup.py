@@ -45,9 +45,9 @@ SAMPLES = BANDS * ROWS
 SKETCH_BITS = 512
 PERCENT = 75
 LOW = 0.62
-BLOCK = 256
-BUCKET_BLOCK = 1024
-SIDE_ROWS = 300
+BLOCK = 128
+BUCKET_BLOCK = 512
+SIDE_ROWS = 100
 BROADCAST_IDS = 2_000_000
 MEMO_WORDS = 400_000
 _rng = np.random.default_rng(20_11)
@@ -214,16 +214,14 @@ class Union(dict):
             self[x] = x = self.get(up, up)
         return x
 
-    def join(self, x, y) -> bool:
-        x, y = self.root(x), self.root(y)
-        self[x] = y
-        return x != y
+    def join(self, x, y) -> None:
+        self[self.root(x)] = self.root(y)
 
 
 def sorted_groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pd.DataFrame]:
     """Whole groups of rows that come sorted by key."""
     held = None
-    for b in batches:
+    for b in (b.slice(at, 2000) for b in batches for at in range(0, b.num_rows, 2000)):
         pdf = b.to_pandas()
         pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
         edges = np.flatnonzero(np.diff(pdf[key].to_numpy())) + 1
@@ -234,16 +232,39 @@ def sorted_groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pd.Da
         yield held
 
 
-def near_sketches(sk: np.ndarray, label: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Pairs of different labels whose sketches are near enough, the nearest first."""
-    sk, limit, out = sk.view(np.uint64), most_differing(LOW), []  # bitwise_count takes the absolute value of signed numbers
-    for at in range(0, len(sk), 128):
-        z = np.bitwise_count(sk[at : at + 128, None, :] ^ sk[None, :, :]).sum(axis=2, dtype=np.int32)
-        a, b = np.nonzero((z <= limit) & (label[at : at + 128, None] < label[None, :]))
-        out.append((a + at, b, z[a, b]))
-    a, b, z = (np.concatenate(x) for x in zip(*out))
-    order = np.argsort(z, kind="stable")
-    return a[order], b[order], z[order]
+def near_rows(sk: np.ndarray, i: int, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """XOR population counts of sketch i with the sketches after it, where near enough."""
+    z = np.bitwise_count(sk[i + 1 :] ^ sk[i]).sum(axis=1, dtype=np.int32)
+    j = np.flatnonzero(z <= limit)
+    return j + i + 1, z[j]
+
+
+def forest(sk: np.ndarray, label: np.ndarray) -> list[tuple[int, int]]:
+    """Pairs that join labels through near sketches: a spanning forest, found row by row in linear memory."""
+    sk, label, limit, out = sk.view(np.uint64), label.copy(), most_differing(LOW), []  # bitwise_count takes the absolute value of signed numbers
+    for i in range(len(sk) - 1):
+        j, _ = near_rows(sk, i, limit)
+        names, first = np.unique(label[j], return_index=True)
+        other = names != label[i]
+        if other.any():
+            out += [(i, int(k)) for k in j[first[other]]]
+            label[np.isin(label, names[other])] = label[i]
+            if (label == label[0]).all():
+                break
+    return out
+
+
+def near_pairs(sk: np.ndarray, label: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of different labels whose sketches are near enough, the nearest first; for the few nodes of one task's group."""
+    sk, limit, a, b, z = sk.view(np.uint64), most_differing(LOW), [], [], []
+    for i in range(len(sk) - 1):
+        j, zj = near_rows(sk, i, limit)
+        keep = label[j] != label[i]
+        a.append(np.full(int(keep.sum()), i))
+        b.append(j[keep])
+        z.append(zj[keep])
+    order = np.argsort(np.concatenate(z), kind="stable")
+    return np.concatenate(a)[order], np.concatenate(b)[order]
 
 
 def family_edges(nodes: DataFrame, families: DataFrame) -> DataFrame:
@@ -258,12 +279,11 @@ def family_edges(nodes: DataFrame, families: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for pdf in sorted_groups(batches, "g"):
             nid, family = pdf["nid"].to_numpy(), pdf["family"].to_numpy()
-            if len(np.unique(family)) > 1:
-                a, b, _ = near_sketches(np.array(pdf["sketch"].tolist(), np.int64), family)
-                up = Union()
-                take = [k for k, (x, y) in enumerate(zip(family[a].tolist(), family[b].tolist())) if up.join(x, y)]
-                if take:
-                    yield pa.RecordBatch.from_arrays([pa.array(nid[a[take]]), pa.array(nid[b[take]])], ["a", "b"])
+            if len(pdf) > 1 and (family != family[0]).any():
+                pairs = forest(np.array(pdf["sketch"].tolist(), np.int64), family)
+                if pairs:
+                    a, b = np.array(pairs).T
+                    yield pa.RecordBatch.from_arrays([pa.array(nid[a]), pa.array(nid[b])], ["a", "b"])
 
     return meet.repartition("g").sortWithinPartitions("g").mapInArrow(run, "a long, b long")
 
@@ -294,7 +314,7 @@ def links_between(nodes: DataFrame, comps: DataFrame, families: DataFrame, docs:
             if comp.max() == 0:
                 continue
             fp, texts = [bytes(x) for x in pdf["fp"]], pdf["text"].tolist()
-            a, b, _ = near_sketches(np.array(pdf["sketch"].tolist(), np.int64), comp)
+            a, b = near_pairs(np.array(pdf["sketch"].tolist(), np.int64), comp)
             sets: dict[int, np.ndarray | None] = {}
             for i in set(a.tolist()) | set(b.tolist()):
                 s = shingles(texts[i] or "", memo)
