@@ -9,7 +9,7 @@ one anchor form a *run*, stored as hashes and places only (about one row per 80
    are suffix-sorted by what follows and by what precedes the anchor (``suffix_sort``); clusters of the two orders
    give exactly the shared windows;
 3. anchors with over HOT_RUNS runs (the edge of a passage in very many texts) aren't gathered: each of their windows
-   becomes a hash row, counted with partial aggregation;
+   becomes a row of its hash, counted by hash (the rows spill, none is gathered);
 4. repeated windows join their texts, and covered bytes go.
 
 Windows are judged on the input texts, overlaps count, and matches never cross documents.
@@ -35,9 +35,9 @@ from twigsieve.runtime import on_disk, ship_package
 
 WINDOW = 200
 GRAM = 40
-HOT_RUNS = 16_000
-TOGETHER = 3000
-BUFFER = 2_000_000
+HOT_RUNS = 4000
+TOGETHER = 2000
+BUFFER = 1_000_000
 BROADCAST_KEYS = 2_000_000
 NO_ID = -(1 << 63)
 
@@ -180,7 +180,7 @@ def compare_runs(cut: DataFrame) -> DataFrame:
         import pandas as pd
 
         held = None
-        for b in batches:
+        for b in (b.slice(at, 2000) for b in batches for at in range(0, b.num_rows, 2000)):
             pdf = b.to_pandas()
             pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
             begin = 0
@@ -212,8 +212,7 @@ def covered(rows: DataFrame) -> DataFrame:
     whole = found.where("before or after").select("k", "h", "at", "n")
     cut = on_disk(cut_out(found.where("many and not before"), rows), "cut")
     windows = cut.where("bytes is null").select("k", "h", "anchor", "run", "rel", "at")
-    hot = windows.groupBy("anchor", "run", "rel").agg(F.count("*").alias("c")).where("c > 1").select("anchor", "run", "rel")
-    hot = windows.join(hot, ["anchor", "run", "rel"]).select("k", "h", "at", F.lit(1).alias("n"))
+    hot = windows.withColumn("c", F.count("*").over(W.partitionBy("anchor", "run", "rel"))).where("c > 1").select("k", "h", "at", F.lit(1).alias("n"))
     return whole.unionByName(compare_runs(cut)).unionByName(hot)
 
 
