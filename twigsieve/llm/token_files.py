@@ -39,7 +39,7 @@ MAGIC = b"PFR1"
 BLOCK = 4096
 PERCENTILE = 0.95
 SHARD_TOKENS = 1 << 20
-MEMO_PIECES = 400_000
+MEMO_PIECES = 800_000
 BLANKS = re.compile(f"[{WHITE}]")
 BLOCK_HEAD = struct.Struct("<IHBBHH")
 SHARD_HEAD = struct.Struct("<4sIIQ")
@@ -99,7 +99,8 @@ def decode_block(raw: memoryview) -> np.ndarray:
         where = np.frombuffer(raw, "<u2", k, at)
         at += 2 * k + (-2 * k % 4)
         d[where] |= np.frombuffer(raw, "<u4", k, at) << np.uint32(width)
-    return d + np.uint32(low)
+    d += np.uint32(low)
+    return d
 
 
 def encode_shard(doc_ids: list, ids: list[np.ndarray], block: int = BLOCK, percentile: float = PERCENTILE) -> bytes:
@@ -183,7 +184,8 @@ class LibraryEncoder:
             for p, e in zip(part, self.tk.encode_batch_fast(part, add_special_tokens=False)):
                 self.memo[p] = np.array(e.ids, "<u4").tobytes()
 
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
+    def encode(self, texts: list[str], end: bytes = b"") -> list[np.ndarray]:
+        """Ids of each text, with those of `end` behind."""
         cut = [None if any(s in t for s in self.special) else PIECE.findall(t) for t in texts]
         need: set[str] = set()
         for c in cut:
@@ -195,9 +197,7 @@ class LibraryEncoder:
         self.learn(list(new))
         get = self.memo.__getitem__
         return [
-            np.frombuffer(b"".join(map(get, c)), "<u4")
-            if c is not None
-            else np.array(self.tk.encode(t, add_special_tokens=False).ids, "<u4")
+            np.frombuffer(b"".join([*map(get, c), end]) if c is not None else np.array(self.tk.encode(t, add_special_tokens=False).ids, "<u4").tobytes() + end, "<u4")
             for t, c in zip(texts, cut)
         ]
 
@@ -225,7 +225,7 @@ def write_token_files(
     def shards(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        enc, part, seq = encoder_of(held.value), TaskContext.get().partitionId(), 0
+        enc, part, seq, end = encoder_of(held.value), TaskContext.get().partitionId(), 0, np.array([end_id], "<u4").tobytes()
         names, ids, size = [], [], 0
 
         def out():
@@ -240,10 +240,10 @@ def write_token_files(
             keys = b.column("doc_id").to_pylist()
             texts = b.column("text").to_pylist()
             for lo, hi in sub_batches(texts):
-                for k, x in zip(keys[lo:hi], enc.encode(texts[lo:hi])):
+                for k, x in zip(keys[lo:hi], enc.encode(texts[lo:hi], end)):
                     names.append(k)
-                    ids.append(np.append(x, np.uint32(end_id)))
-                    size += len(x) + 1
+                    ids.append(x)
+                    size += len(x)
                     if size >= shard_tokens:
                         yield out()
         if names:
@@ -280,7 +280,7 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
                         "doc_id": pa.array(s.doc_ids, pa.int64()),
                         "start": pa.array(begins + first, pa.int64()),
                         "n_tokens": pa.array(s.lengths, pa.int64()),
-                        "ids_crc32": pa.array([zlib.crc32(ids[i:j].astype("<u4").tobytes()) for i, j in zip(begins, ends)], pa.int64()),
+                        "ids_crc32": pa.array([zlib.crc32(ids[i:j]) for i, j in zip(begins, ends)], pa.int64()),
                     }
                 )
 
