@@ -23,6 +23,7 @@ from twigsieve.operators.encode import sequence_of
 from twigsieve.runtime import ship_package
 
 PROFILE_BLOCK = 20_000
+STEPPED = 48  # documents stepped through the index together
 METHODS = ("envelope_sequential", "envelope_batch", "bottom_up", "top_down", "unshared", "sequence_scan", "label_index", "brute_force")
 COUNTERS = ("visits", "leaf_tests", "candidates", "matches", "transitions")
 
@@ -52,6 +53,10 @@ class Compiled:
         self.o = o
         self.ids = [p for p, _ in rows]
         self.trees = [pf.parse(x) for _, x in rows]
+        chains = [pf.chains(t) for t in self.trees]
+        self.plain = [c[0] if len(c) == 1 and not tested(t) else None for c, t in zip(chains, self.trees)]
+        self.descends = [any(a == "//" for a, _ in (c[0][1:] if c else [])) for c in chains]
+        self.paths = Paths()
         self.n_seq: list[int] = []
         labels: set[str] = set()
         seqs, refs = [], []
@@ -77,6 +82,7 @@ class Compiled:
                 for i, s in enumerate(self.seqs):
                     tree.insert(s, i)
             self.tree, self.flat = tree, index.FlatIndex(tree)
+            self.batch = index.BatchIndex(self.flat, len(self.sym)) if refs else None
         elif o.method == "sequence_scan":
             boxes = [index.Envelope.of(s) for s in self.seqs]
             self.scan = index.FlatIndex._arrays(boxes)
@@ -133,12 +139,30 @@ class Compiled:
             count["leaf_tests"] += len(self.seqs)
             lo, hi, need = self.scan
             return self.full(np.flatnonzero(index.FlatIndex.step(lo, hi, need, doc, doc))) if len(need) else []
-        if not self.refs:
-            return []
-        hits, visits = self.flat.search(doc, doc)
-        count["visits"] += sum(visits[:-1])
-        count["leaf_tests"] += visits[-1]
-        return self.full(self.flat.refs[i] for i in hits)
+        raise AssertionError("envelope methods take batches")
+
+    def sequential_candidates(self, docs: list[tuple], counts: list[dict[str, int]]) -> list[list[int]]:
+        """Every document goes down the index by itself; many are stepped together, those of one sequence once."""
+        seqs = [self.symbols_of(*d) if d[0] else np.zeros(0, np.int64) for d in docs]
+        known = [s[s > 0] for s in seqs]
+        names: dict[bytes, int] = {}
+        which = [names.setdefault(s.tobytes(), len(names)) for s in known]
+        found: list[list[int]] = [[] for _ in names]
+        if self.batch is None:
+            return [[] for _ in docs]
+        distinct = [None] * len(names)
+        for s, w in zip(known, which):
+            distinct[w] = s
+        order = sorted(range(len(names)), key=lambda w: len(distinct[w]))  # documents of like length share a table
+        for at in range(0, len(order), STEPPED):
+            part = order[at : at + STEPPED]
+            d, k, visits = self.batch.search([distinct[w] for w in part])
+            counts[0]["visits"] += sum(visits[:-1])
+            counts[0]["leaf_tests"] += visits[-1]
+            for i, e in zip(d.tolist(), k.tolist()):
+                found[part[i]].append(self.flat.refs[e])
+        full = [self.full(x) for x in found]
+        return [full[w] for w in which]
 
     def batch_candidates(self, docs: list[tuple], count: dict[str, int], doc_fill: int = 8) -> list[list[int]]:
         """The batch method: documents get an index, too; both trees are descended together."""
@@ -180,11 +204,79 @@ class Compiled:
         return [self.full(self.flat.refs[i] for i in x) for x in out]
 
     def verified(self, cand: list[int], labels: list[str], depths: list[int], attrs: list[dict]) -> list[int]:
+        """Exact answers. A plain chain is settled by the document's label paths, which are looked at once per worker; an
+        exact automaton has settled it before; twigs and conditions are evaluated on the tree."""
         if not cand or not self.o.exact:
             return sorted(cand)
-        t = verify.Tree(labels, depths, attrs)
-        test = verify.matches_ordered if self.o.semantics == "ordered" else verify.matches
-        return [k for k in sorted(cand) if test(self.trees[k], t)]
+        ordered = self.o.semantics == "ordered"
+        settled = self.o.method in ("bottom_up", "top_down", "unshared") and self.o.axes == "exact"
+        t, ends, out = None, None, []
+        for k in sorted(cand):
+            steps = self.plain[k]
+            if steps is not None and not (ordered and self.descends[k]):
+                if settled:
+                    out.append(k)
+                    continue
+                if ends is None:
+                    ends = self.paths.of(labels, depths)
+                last = steps[-1][1]
+                if any(self.paths.fits(p, k, steps) for p in (ends.get(last, ()) if last != "*" else set().union(*ends.values()))):
+                    out.append(k)
+                continue
+            if t is None:
+                t = verify.Tree(labels, depths, attrs)
+            if (verify.matches_ordered if ordered else verify.matches)(self.trees[k], t):
+                out.append(k)
+        return out
+
+
+def tested(s: pf.Step) -> bool:
+    return bool(s.tests) or any(map(tested, s.children))
+
+
+class Paths:
+    """Label paths by number, and which chains end on them."""
+
+    def __init__(self, most: int = 1_000_000):
+        self.number: dict[tuple[int, str], int] = {}
+        self.labels: list[tuple[str, ...]] = []
+        self.known: dict[tuple[int, int], bool] = {}
+        self.most = most
+
+    def of(self, labels: list[str], depths: list[int]) -> dict[str, set[int]]:
+        if len(self.known) > self.most or len(self.labels) > self.most:
+            self.__init__(self.most)
+        out: dict[str, set[int]] = {}
+        above = [-1] * (max(depths, default=0) + 2)
+        for x, d in zip(labels, depths):
+            key = (above[d], x)
+            p = self.number.get(key)
+            if p is None:
+                p = self.number[key] = len(self.labels)
+                self.labels.append((*(self.labels[key[0]] if key[0] >= 0 else ()), x))
+            above[d + 1] = p
+            out.setdefault(x, set()).add(p)
+        return out
+
+    def fits(self, path: int, k: int, steps: list[tuple[str, str]]) -> bool:
+        got = self.known.get((path, k))
+        if got is None:
+            got = self.known[path, k] = chain_ends(self.labels[path], steps)
+        return got
+
+
+def chain_ends(path: tuple[str, ...], steps: list[tuple[str, str]]) -> bool:
+    """Does the chain match this path from its root to its last node?"""
+    at = {len(path) - 1}  # places where the step below could stand
+    for n in range(len(steps) - 1, -1, -1):
+        axis, label = steps[n]
+        here = {i for i in at if label in ("*", path[i])}
+        if n == 0:
+            return bool(here) if axis == "//" else 0 in here
+        at = {i - 1 for i in here if i} if axis == "/" else set(range(max(here, default=0)))
+        if not at:
+            return False
+    return False
 
 
 def state_values(trees: list[pf.Step]) -> dict:
@@ -286,7 +378,9 @@ def match(docs: DataFrame, profiles: DataFrame, measures: bool = False, rank: di
                 for at in range(0, len(docs_), o.batch):
                     part = docs_[at : at + o.batch]
                     counts += [dict.fromkeys(COUNTERS, 0) for _ in part]
-                    if o.method == "envelope_batch":
+                    if o.method == "envelope_sequential":
+                        cands += c.sequential_candidates(part, counts[at:]) if part else []
+                    elif o.method == "envelope_batch":
                         cands += c.batch_candidates(part, counts[at])
                     else:
                         cands += [c.candidates(*d, counts[at + i]) for i, d in enumerate(part)]

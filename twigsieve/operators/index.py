@@ -237,6 +237,80 @@ class FlatIndex:
         return k[self.step(lo[k], hi[k], need[k], doc_lo, doc_hi)] if len(k) else k, visits
 
 
+class Occurrences:
+    """Where the next symbol of a range stands, for a batch of documents: a table by (document, place, symbol), and its
+    minima over 2, 4, 8, ... neighbouring symbols, so that any range is two look-ups."""
+
+    def __init__(self, docs: list[np.ndarray], n_symbols: int, widest: int):
+        self.places = max((len(d) for d in docs), default=0)
+        kind = np.uint8 if self.places < 254 else np.uint16 if self.places < 65_000 else np.uint32
+        self.none = self.places + 1
+        table = np.full((len(docs), self.places + 2, n_symbols + 1), self.none, kind)
+        padded = np.zeros((len(docs), self.places), np.int64)
+        for i, d in enumerate(docs):
+            padded[i, : len(d)] = d
+        rows = np.arange(len(docs))
+        for p in range(self.places - 1, -1, -1):
+            table[:, p] = table[:, p + 1]
+            table[rows, p, padded[:, p]] = p + 1
+        self.levels, step = [table.ravel()], 1
+        self.row, self.doc = n_symbols + 1, (self.places + 2) * (n_symbols + 1)
+        while 2 * step <= widest:
+            wide = table.copy()
+            np.minimum(table[:, :, :-step], table[:, :, step:], out=wide[:, :, :-step])
+            table, step = wide, 2 * step
+            self.levels.append(table.ravel())
+        self.flat = np.concatenate(self.levels) if len(self.levels) > 1 else self.levels[0]
+        self.level = len(self.levels[0])
+
+    def after(self, doc: np.ndarray, place: np.ndarray, lo: np.ndarray, hi: np.ndarray, level: np.ndarray) -> np.ndarray:
+        base = level * self.level + doc * self.doc + place * self.row
+        return np.minimum(self.flat[base + lo], self.flat[base + hi - (1 << level) + 1])
+
+
+class BatchIndex:
+    """A FlatIndex searched for many documents at once: the frontier is an array of (document, node) pairs that shrinks
+    with every position of the envelopes."""
+
+    def __init__(self, flat: FlatIndex, n_symbols: int):
+        self.n_symbols = n_symbols
+        self.steps = []
+        ups = [*flat.parents, flat.entry_parent]
+        for (lo, hi, need), up in zip([*flat.boxes, flat.entries], ups):
+            order = np.argsort(up, kind="stable")
+            count = np.bincount(up, minlength=int(up.max(initial=-1)) + 1)
+            span = np.maximum(hi - lo + 1, 1)
+            self.steps.append((lo.astype(np.int64), hi.astype(np.int64), need, np.log2(span).astype(np.int64), order, count, np.cumsum(count) - count))
+        self.widest = max((int((hi - lo + 1).max(initial=1)) for lo, hi, *_ in self.steps), default=1)
+
+    def search(self, docs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, list[int]]:
+        """(document, entry) pairs that hit, and comparisons on each level. docs hold known symbols only."""
+        occ = Occurrences(docs, self.n_symbols, self.widest)
+        d, k, visits = np.arange(len(docs)), np.zeros(len(docs), np.int64), []
+        for lo, hi, need, level, order, count, first in self.steps:
+            inside = k < len(count)
+            d, k = d[inside], k[inside]
+            n = count[k]
+            at = np.repeat(first[k] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+            d, k = np.repeat(d, n), order[at]
+            visits.append(len(k))
+            place, done_d, done_k, i = np.zeros(len(k), np.int64), [], [], 0
+            while len(k):
+                full = need[k] <= i
+                if full.any():
+                    done_d.append(d[full])
+                    done_k.append(k[full])
+                    d, k, place = d[~full], k[~full], place[~full]
+                    if not len(k):
+                        break
+                place = occ.after(d, place, lo[k, i], hi[k, i], level[k, i]).astype(np.int64)
+                alive = place < occ.none
+                d, k, place = d[alive], k[alive], place[alive]
+                i += 1
+            d, k = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (done_d, done_k))
+        return d, k, visits
+
+
 def bulk_tables(seqs: DataFrame, max_fill: int = MAX_FILL) -> tuple[DataFrame, DataFrame, int]:
     """index_nodes, index_entries and the height, by sorting and packing with DataFrames.
 
