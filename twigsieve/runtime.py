@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import os
-import sys
 import tempfile
 import uuid
 import zipfile
@@ -69,5 +68,18 @@ def on_disk(df: DataFrame, label: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def driver_python_version() -> tuple[int, int]:
-    return sys.version_info[:2]
+_kept: list[DataFrame] = []
+
+
+def kept(df: DataFrame) -> DataFrame:
+    """A table that several steps read, held in the executors' block stores on disk. It keeps its lineage, so what is
+    lost with an executor is made again. release() lets go of all of them."""
+    from pyspark import StorageLevel
+
+    _kept.append(df.persist(StorageLevel.DISK_ONLY))
+    return _kept[-1]
+
+
+def release() -> None:
+    while _kept:
+        _kept.pop().unpersist()
