@@ -31,7 +31,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from twigsieve.llm.suffix_sort import PrefixHashes, shared_windows
-from twigsieve.runtime import on_disk, ship_package
+from twigsieve.runtime import kept, ship_package
 
 WINDOW = 200
 GRAM = 40
@@ -208,9 +208,9 @@ def covered(rows: DataFrame) -> DataFrame:
             "many": F.min("run").over(w) != F.max("run").over(w), "hot": F.count("*").over(w) > HOT_RUNS,
         }
     ).where("before or after or many")
-    found = on_disk(runs, "runs")
+    found = kept(runs)
     whole = found.where("before or after").select("k", "h", "at", "n")
-    cut = on_disk(cut_out(found.where("many and not before"), rows), "cut")
+    cut = kept(cut_out(found.where("many and not before"), rows))
     windows = cut.where("bytes is null").select("k", "h", "anchor", "run", "rel", "at")
     hot = windows.withColumn("c", F.count("*").over(W.partitionBy("anchor", "run", "rel"))).where("c > 1").select("k", "h", "at", F.lit(1).alias("n"))
     return whole.unionByName(compare_runs(cut)).unionByName(hot)
@@ -229,9 +229,8 @@ def remove_repeats(docs: DataFrame, with_kept: bool = False) -> DataFrame:
     spark = docs.sparkSession
     ship_package(spark)
     rows = keyed(docs)
-    spans = on_disk(covered(rows), "covered")
+    spans = kept(covered(rows))
     names = spans.select("k", "h").distinct()
-    names = on_disk(names, "touched")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
