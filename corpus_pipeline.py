@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from twigsieve.llm import bpe, decontam, langid, near_dup, secrets
 from twigsieve.llm.queries import tokenizer_json
-from twigsieve.runtime import scratch_path, table
+from twigsieve.runtime import release, scratch_path, table
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -61,5 +61,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, stage in STAGES:
         path = scratch_path(spark, f"pipeline-{name}")
         stage(spark, docs, sf_dir).write.parquet(path)
+        release()
         docs = spark.read.parquet(path)
     return docs

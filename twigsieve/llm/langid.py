@@ -35,7 +35,7 @@ EPOCHS = 12
 WINDOW = 64
 REJECT_SHARE = 0.001
 REJECT_MOST = 0.5
-MEMO_WORDS = 300_000
+MEMO_WORDS = 150_000
 UNKNOWN = "und"
 LETTER = re.compile(r"[^\W\d_]")
 MIX = np.uint64(0x9E3779B97F4A7C15)

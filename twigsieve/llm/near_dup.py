@@ -37,7 +37,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from twigsieve.llm.components import components
-from twigsieve.runtime import on_disk, ship_package
+from twigsieve.runtime import kept, ship_package
 
 SHINGLE = 5
 BANDS, ROWS = 32, 4
@@ -49,7 +49,7 @@ BLOCK = 128
 BUCKET_BLOCK = 512
 SIDE_ROWS = 100
 BROADCAST_IDS = 2_000_000
-MEMO_WORDS = 400_000
+MEMO_WORDS = 150_000
 _rng = np.random.default_rng(20_11)
 MUL = _rng.integers(1, 1 << 32, SAMPLES, dtype=np.uint32) | np.uint32(1)
 ADD = _rng.integers(0, 1 << 32, SAMPLES, dtype=np.uint32)
@@ -186,12 +186,12 @@ def confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
 
     Pairs are dealt by (b, a part of a), SIDE_ROWS to a group, so a hub's pairs spread; a group gets each text it needs once.
     """
-    pairs = on_disk(pairs, "candidates")
+    pairs = kept(pairs)
     total = pairs.count()
     groups = max(1, -(-total // SIDE_ROWS))
     load = pairs.groupBy("b").agg(F.ceil(F.count("*") / SIDE_ROWS).alias("parts"))
     dealt = pairs.join(load, "b").select("a", "b", F.pmod(F.xxhash64("b", F.pmod(F.xxhash64("a"), F.col("parts"))), F.lit(groups)).alias("g"))
-    dealt = on_disk(dealt, "pairs")
+    dealt = kept(dealt)
     ids = nodes.select("fp", F.col("doc_id").alias("rep"))
     need = dealt.select("g", F.col("a").alias("fp")).unionByName(dealt.select("g", F.col("b").alias("fp"))).distinct().join(ids, "fp").select("g", "fp", "rep")
     texts = fetch_texts(need, docs).select(F.col("g").alias("tg"), "fp", "text")
@@ -205,7 +205,7 @@ def confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
                     sets[bytes(fp)] = s
         return pd.DataFrame({"a": ps["a"], "b": ps["b"], "linked": [linked(sets[bytes(a)], sets[bytes(b)]) for a, b in zip(ps["a"], ps["b"])]})
 
-    return on_disk(dealt.groupBy("g").cogroup(texts.groupBy("tg")).applyInPandas(check, "a binary, b binary, linked boolean"), "confirmed")
+    return kept(dealt.groupBy("g").cogroup(texts.groupBy("tg")).applyInPandas(check, "a binary, b binary, linked boolean"))
 
 
 class Union(dict):
@@ -327,22 +327,22 @@ def links_between(nodes: DataFrame, comps: DataFrame, families: DataFrame, docs:
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(v, pa.binary()) for v in zip(*out)], ["a", "b"])
 
-    texts = fetch_texts(on_disk(meet, "families-meet"), docs)
+    texts = fetch_texts(kept(meet), docs)
     return texts.repartition("g").sortWithinPartitions("g").mapInArrow(run, "a binary, b binary")
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of docs."""
-    sig = on_disk(signatures(docs), "signatures")
-    nodes = on_disk(sig.where("fp is not null").groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.first("nid").alias("nid"), F.first("sketch").alias("sketch"), F.first("bands").alias("bands")), "nodes")
-    pairs = on_disk(hub_pairs(nodes), "hub-pairs")
+    sig = kept(signatures(docs))
+    nodes = kept(sig.where("fp is not null").groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.first("nid").alias("nid"), F.first("sketch").alias("sketch"), F.first("bands").alias("bands")))
+    pairs = kept(hub_pairs(nodes))
     by = lambda c, to: nodes.select(F.col("nid").alias(c), F.col("fp").alias(to))
     links = confirm(pairs.join(by("x", "a"), "x").join(by("y", "b"), "y").select("a", "b"), nodes, docs).where("linked").select("a", "b")
     comps = components(links)
     families = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b")))
-    edges = on_disk(family_edges(nodes, families), "family-edges")
+    edges = kept(family_edges(nodes, families))
     families = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b")).unionByName(edges))
-    more = on_disk(links_between(nodes, comps, families, docs), "links-between")
+    more = kept(links_between(nodes, comps, families, docs))
     comps = components(links.unionByName(more))
     of = sig.select("doc_id", "n_shingles", "fp").join(comps.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp"))
     low = of.where("fp is not null").groupBy("comp").agg(F.min("doc_id").alias("low"))
