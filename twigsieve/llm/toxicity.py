@@ -86,7 +86,7 @@ class Model:
         return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
 
-def train(features: list[np.ndarray], other: list[np.ndarray | None], y: np.ndarray, weight: np.ndarray, lam: float = LAMBDA, steps: int = 400) -> Model:
+def train(features: list[np.ndarray], other: list[np.ndarray | None], y: np.ndarray, weight: np.ndarray, lam: float = LAMBDA, steps: int = 1000) -> Model:
     """features, other: hashed feature sets of texts and of their counterfactuals."""
     if not len(y) or not 0 < y.sum() < len(y):
         return Model({}, 0.0, False)
@@ -134,11 +134,12 @@ def train(features: list[np.ndarray], other: list[np.ndarray | None], y: np.ndar
     for k in range(1, steps + 1):  # accelerated gradient
         m = (k - 1) / (k + 2)
         vw, vb = w + m * (w - prev_w), bias + m * (bias - prev_b)
-        p = 1 / (1 + np.exp(-np.clip(x @ vw + vb, -30, 30)))
+        v32 = vw.astype(np.float32)  # the products in single precision, the sums of steps in double
+        p = 1 / (1 + np.exp(-np.clip(x @ v32 + vb, -30, 30)))
         g = wt * (p - y)
-        gw = x.T @ g + 1e-4 * vw
+        gw = x.T @ g.astype(np.float32) + 2e-5 * vw
         if diff is not None:
-            gw += 2 * lam * diff.T @ (diff @ vw) / len(diff)
+            gw += 2 * lam * diff.T @ (diff @ v32) / len(diff)
         prev_w, prev_b = w, bias
         w, bias = vw - rate * gw, vb - rate * g.sum()
     return Model(dict(zip(kept.tolist(), w.tolist())), float(bias))
