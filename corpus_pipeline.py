@@ -14,21 +14,30 @@ from twigsieve.llm.queries import tokenizer_json
 from twigsieve.runtime import release, scratch_path, table
 
 
+TOGETHER = 4  # splits of the input that one task, and so one file of the next stage's input, takes
+
+
+def fewer(docs: DataFrame) -> DataFrame:
+    """Stages that only pass over rows write fewer and larger files than they read splits; at least one task a core."""
+    n = docs.rdd.getNumPartitions()
+    return docs.coalesce(max(min(n, docs.sparkSession.sparkContext.defaultParallelism), -(-n // TOGETHER)))
+
+
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language can't be told (no letter, or a calibrated score under the threshold) go."""
-    marked = langid.predict(docs, langid.fit(docs))
+    marked = langid.predict(fewer(docs), langid.fit(docs))
     return marked.where(~F.col("rejected")).select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays, the one with the smallest id (all rows of that id and text)."""
     gone = near_dup.near_duplicates(docs.select("doc_id", "text")).where(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["doc_id"]), "left_anti").select(*docs.columns)
+    return fewer(docs).join(gone, docs["doc_id"].eqNullSafe(gone["doc_id"]), "left_anti").select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold a benchmark item within the edit bound go."""
-    marked = decontam.find_leaks(docs, table(spark, sf_dir, "benchmark"))
+    marked = decontam.find_leaks(fewer(docs), table(spark, sf_dir, "benchmark"))
     return marked.where(F.size("leaks") == 0).select(*docs.columns)
 
 
@@ -41,7 +50,7 @@ def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def bpe_encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256 of what is left."""
-    return bpe.encode_documents(docs, tokenizer_json())
+    return bpe.encode_documents(fewer(docs), tokenizer_json())
 
 
 STAGES = [

@@ -5,8 +5,8 @@ of an embedding table. A text's vector is the mean over all subwords of all its
 with a fitted temperature give calibrated probabilities. Since both layers are linear, prediction adds, per word, the
 product of embedding and layer, remembered by word.
 
-Training takes at most TRAIN_ROWS texts of each language (a hash of the id decides), a bounded sample; a fifth of it
-fits the temperature and the rejection threshold.
+Training takes at most TRAIN_ROWS texts of each language (a hash of the id decides), and of a long text a stretch of
+TRAIN_WORDS words at a random place: a bounded sample. A fifth of it fits the temperature and the rejection threshold.
 
 Defined cases: null text or text without a letter is ``und`` with score 0; rows with null lang don't train; nothing
 to learn from gives ``und`` for all; columns other than doc_id, text and lang are ignored.
@@ -30,7 +30,8 @@ from twigsieve.runtime import ship_package
 BUCKETS = 1 << 15
 DIM = 16
 GRAMS = (2, 3, 4)
-TRAIN_ROWS = 600
+TRAIN_ROWS = 400
+TRAIN_WORDS = 256
 EPOCHS = 12
 WINDOW = 64
 REJECT_SHARE = 0.001
@@ -93,7 +94,12 @@ def train(texts: list[str], langs: list[str], seed: int = 7, epochs: int = EPOCH
     rng = np.random.default_rng(seed)
     y = np.array([labels.index(x) for x in langs])
     vocab: dict[str, int] = {}
-    docs = [np.array([vocab.setdefault(w, len(vocab)) for w in words_of(t)], np.int64) for t in texts]
+
+    def stretch(words: list[str]) -> list[str]:
+        at = int(rng.integers(0, max(1, len(words) - TRAIN_WORDS + 1)))
+        return words[at : at + TRAIN_WORDS]
+
+    docs = [np.array([vocab.setdefault(w, len(vocab)) for w in stretch(words_of(t))], np.int64) for t in texts]
     owner, bucket = subwords(list(vocab)) if vocab else (np.zeros(0, np.int64), np.zeros(0, np.int64))
     order = np.argsort(owner, kind="stable")
     bucket = bucket[order]
