@@ -20,7 +20,7 @@ TOGETHER = 4  # splits of the input that one task, and so one file of the next s
 def fewer(docs: DataFrame) -> DataFrame:
     """Stages that only pass over rows write fewer and larger files than they read splits; at least one task a core."""
     n = docs.rdd.getNumPartitions()
-    return docs.coalesce(max(min(n, docs.sparkSession.sparkContext.defaultParallelism), -(-n // TOGETHER)))
+    return docs.coalesce(max(1, min(n, docs.sparkSession.sparkContext.defaultParallelism), -(-n // TOGETHER)))
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
