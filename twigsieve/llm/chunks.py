@@ -12,7 +12,7 @@ PIECE = re.compile(f" ?[{LETTERS}]+(?=[!-@\\[-`{{-~{WHITE}]|$)| ?[^{WHITE}]+|[{W
 CHUNK = re.compile(f" ?[^{WHITE}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]")
 
 
-def sub_batches(texts: list[str], most_chars: int = 4_000_000):
+def sub_batches(texts: list[str], most_chars: int = 1_000_000):
     """Index ranges of about most_chars characters, so that what a worker holds doesn't grow with the Arrow batch."""
     start = size = 0
     for i, t in enumerate(texts):

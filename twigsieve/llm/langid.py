@@ -182,8 +182,9 @@ class Scorer:
         need: set[str] = set().union(*docs)
         if len(self.memo) + len(need) > MEMO_WORDS:
             self.memo, self.rows = {}, self.rows[:0]
-        if new := [w for w in need if w not in self.memo]:
-            self.learn(new)
+        new = [w for w in need if w not in self.memo]
+        for at in range(0, len(new), 20_000):
+            self.learn(new[at : at + 20_000])
         get, L = self.memo.__getitem__, len(self.model.labels)
         sums, counts = np.zeros((len(texts), L)), np.zeros(len(texts))
         for i, d in enumerate(docs):

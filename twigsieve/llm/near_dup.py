@@ -132,8 +132,8 @@ def signatures(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo = WordHashes()
         for b in batches:
-            for at in range(0, b.num_rows, 512):
-                part = b.slice(at, 512)
+            for at in range(0, b.num_rows, 256):
+                part = b.slice(at, 256)
                 n, fps, low = [], [], np.zeros((part.num_rows, SAMPLES), np.uint32)
                 for i, t in enumerate(part.column("text")):
                     s = shingles(t.as_py(), memo)

@@ -239,7 +239,7 @@ def write_token_files(
         for b in batches:
             keys = b.column("doc_id").to_pylist()
             texts = b.column("text").to_pylist()
-            for lo, hi in sub_batches(texts):
+            for lo, hi in sub_batches(texts, 4_000_000):
                 for k, x in zip(keys[lo:hi], enc.encode(texts[lo:hi], end)):
                     names.append(k)
                     ids.append(x)
