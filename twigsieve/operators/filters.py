@@ -396,38 +396,13 @@ def match(docs: DataFrame, profiles: DataFrame, measures: bool = False, rank: di
                     yield pa.RecordBatch.from_pydict({"doc_id": pa.array(doc_out, pa.int64()), "profile_id": pa.array(prof_out, pa.int64())})
 
         schema = "doc_id long, " + (", ".join(f"{x} long" for x in COUNTERS) if measures else "profile_id long")
-        src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "labels", "depths", F.transform("attrs", lambda a: F.map_entries(a)).alias("attrs"))
-        src = src.withColumn("attrs", F.transform("attrs", lambda e: F.transform(e, lambda x: F.struct(x["key"].alias("k"), x["value"].alias("v")))))
-        part = src.mapInArrow(lambda it, f=run: f(as_pairs(it)), schema)
+        part = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "labels", "depths", "attrs").mapInArrow(run, schema)
         out = part if out is None else out.unionByName(part)
     if measures and block < PROFILE_BLOCK:
         out = out.groupBy("doc_id").agg(*[F.sum(x).alias(x) for x in COUNTERS])
     return out
 
 
-def as_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Values come as lists of (k, v) structs; turn each into pairs that dict() takes."""
-
-    class Batch:
-        def __init__(self, b):
-            self.b = b
-
-        def column(self, name):
-            if name != "attrs":
-                return self.b.column(name)
-            rows = self.b.column(name).to_pylist()
-
-            class Rows:
-                @staticmethod
-                def to_pylist():
-                    return [[[(e["k"], e["v"]) for e in x] for x in r] for r in rows]
-
-            return Rows
-
-    for b in batches:
-        yield Batch(b)
-
-
 def route(matches: DataFrame, profiles: DataFrame) -> DataFrame:
     """(doc_id, destination): one delivery per document and destination."""
     return matches.join(profiles.select("profile_id", "destination"), "profile_id").select("doc_id", "destination").distinct()
