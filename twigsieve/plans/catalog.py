@@ -612,7 +612,7 @@ def agg_approx_distinct_profiles(spark, sf_dir):
 @query(FAM + " SELECT style, " + ", ".join(f"count(*) FILTER (family % 4 = {k}) AS root_{k}" for k in range(4)) + " FROM fam GROUP BY style")
 def agg_pivot_roots(spark, sf_dir):
     x = fam_of(spark, sf_dir).withColumn("root", F.concat(F.lit("root_"), (F.col("family") % 4).cast("string")))
-    return x.groupBy("style").pivot("root", [f"root_{k}" for k in range(4)]).agg(F.count("*")).na.fill(0)
+    return x.groupBy("style").pivot("root", [f"root_{k}" for k in range(4)]).agg(F.count("profile_id")).na.fill(0)
 
 
 @query(FAM + ", c AS (SELECT family, profile_id, count(*) AS n FROM fam GROUP BY ALL) SELECT * FROM (SELECT *, (row_number() OVER (PARTITION BY family ORDER BY n DESC, profile_id))::INT AS r FROM c) WHERE r <= 3")
@@ -624,7 +624,8 @@ def win_top_profiles_per_family(spark, sf_dir):
 @query("SELECT event_id, coalesce(epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)), -1) AS gap_us FROM events")
 def win_event_gaps(spark, sf_dir):
     w = W.partitionBy("user_id").orderBy("ts", "event_id")
-    return table(spark, sf_dir, "events").select("event_id", F.coalesce(F.unix_micros("ts") - F.unix_micros(F.lag("ts").over(w)), F.lit(-1)).alias("gap_us"))
+    events = table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return events.select("event_id", F.coalesce(F.unix_micros("ts") - F.unix_micros(F.lag("ts").over(w)), F.lit(-1)).alias("gap_us"))
 
 
 @query(MATCHES + " SELECT profile_id, count(*) AS n FROM matches GROUP BY profile_id ORDER BY n DESC, profile_id LIMIT 10")
