@@ -44,6 +44,38 @@ def test_edited_passages_are_found_and_clean_texts_stay(spark):
     assert not any(got[d] for d in got if d not in truth)
 
 
+def test_every_item_at_the_full_bound_is_found():
+    rng = random.Random(8)
+    vocab = [f"v{k}" for k in range(5000)]
+    items = [(i, [rng.choice(vocab) for _ in range(n)]) for i, n in enumerate([*range(5, 61)] * 3)]  # most words stand in one place only
+    index = decontam.Index([(i, " ".join(w)) for i, w in items])
+    texts, want = [], []
+    for i, w in items:
+        most = int(decontam.MAX_EDITS * len(w))
+        middle = (len(w) - most) // 2
+        spread = rng.sample(range(len(w)), most)
+        for places in (range(most), range(middle, middle + most), range(len(w) - most, len(w)), spread):
+            for what in ("drop", "replace", "insert"):
+                new = []
+                for k, x in enumerate(w):
+                    edit = k in places
+                    new += ["zz", x] if edit and what == "insert" else [] if edit and what == "drop" else ["zz"] if edit else [x]
+                texts.append(" ".join(["yy"] * 9 + new + ["yy"] * 9))
+                want.append((i, most))
+    got = index.leaks(texts)
+    assert all(any(x[0] == i and x[3] <= most for x in g) for g, (i, most) in zip(got, want))
+
+
+def test_found_as_by_exhaustive_search():
+    rng = np.random.default_rng(4)
+    items = [(i, rng.integers(0, 5, int(rng.integers(5, 18)))) for i in range(40)]
+    texts = [rng.integers(0, 5, 60) for _ in range(60)]
+    say = lambda w: " ".join(f"w{x}" for x in w)
+    got = decontam.Index([(i, say(w)) for i, w in items]).leaks([say(t) for t in texts])
+    want = [sorted((d, i) for i, w in items if (d := decontam.infix_distance(w, t)[0]) <= int(decontam.MAX_EDITS * len(w))) for t in texts]
+    assert [sorted((x[3], x[0]) for x in g) for g in got] == want and sum(map(len, want)) > 50
+
+
 def test_distances_are_exact():
     rng = np.random.default_rng(1)
 

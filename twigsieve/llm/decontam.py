@@ -1,12 +1,10 @@
-"""Benchmark decontamination by a random-walk embedding of edit distance, bit-sampling LSH and exact verification.
+"""Benchmark decontamination by verbatim pieces of items and exact verification.
 
-Texts are sequences of lower-cased words. The embedding walks through a sequence: step j writes the word under the
-cursor and moves the cursor on by a random bit drawn for (walk, step, word). Sequences at small edit distance fall
-back in step, so their embeddings differ in few coordinates. A table samples SAMPLES coordinates of a walk, always
-with the first; WALKS x TABLES tables repeat this. Item-sized windows of a document are looked up by the walks that
-start at an *anchor*, one of ANCHORS words of the item that are rarest among the items: coordinate 0 is that word, so
-walks start only where it stands. The anchor fixes the window; around it, word for word, the item's least edit
-distance to any stretch of the text decides, exactly: at most MAX_EDITS of the item's words.
+Texts are sequences of lower-cased words. An item of n words may be int(MAX_EDITS * n) edits away from a stretch of
+the text. It is cut into one piece more than that, of equal lengths: an edit touches at most one piece, so at least
+one piece stands in the stretch word for word, wherever the edits are. All pieces (1 to 5 words) are looked up at all
+places of the text; where one stands, the item's least edit distance to any stretch around it decides, exactly. So
+every leak within the bound is found.
 
 Items are held by every task, in blocks of at most ITEM_BYTES, one pass over the documents for each block.
 
@@ -32,8 +30,6 @@ from twigsieve.runtime import ship_package
 WORD = re.compile(r"\w+")
 MIN_WORDS = 5
 MAX_EDITS = 0.2
-WALKS, TABLES, SAMPLES, STEPS = 4, 4, 4, 12
-ANCHORS = 6
 ITEM_BYTES = 32 << 20
 
 
@@ -54,6 +50,12 @@ def infix_distance(item: np.ndarray, text: np.ndarray) -> tuple[int, int]:
     return int(row[end]), end
 
 
+def pieces(n: int) -> list[tuple[int, int]]:
+    """Where n words are cut so that one piece is untouched by as many edits as are allowed."""
+    k = int(MAX_EDITS * n) + 1
+    return [(n * j // k, n * (j + 1) // k) for j in range(k)]
+
+
 class Vocabulary(dict):
     """Numbers of the items' words; any other word has one number."""
 
@@ -64,36 +66,25 @@ class Vocabulary(dict):
 class Index:
     """Tables over a block of items."""
 
-    def __init__(self, items: list[tuple[int | None, str | None]], seed: int = 23):
+    def __init__(self, items: list[tuple[int | None, str | None]]):
         self.items = [(k, w) for k, t in items if len(w := words_of(t)) >= MIN_WORDS]
-        seen = Counter(w for _, ws in self.items for w in ws)
-        self.vocab = Vocabulary({w: i for i, w in enumerate(sorted(seen))})
+        self.vocab = Vocabulary({w: i for i, w in enumerate(sorted({w for _, ws in self.items for w in ws}))})
         self.other = len(self.vocab)
         self.ids = [np.array([self.vocab[w] for w in ws], np.int64) for _, ws in self.items]
-        rng = np.random.default_rng(seed)
-        self.moves = rng.integers(0, 2, (WALKS, STEPS, self.other + 1)).astype(np.int64)
-        # every walk has one table of its first coordinates; the others take any
-        self.samples = [[np.arange(SAMPLES)] + [np.sort(np.append(0, rng.choice(np.arange(1, STEPS), SAMPLES - 1, replace=False))) for _ in range(TABLES - 1)] for _ in range(WALKS)]
-        self.is_anchor = np.zeros(self.other + 1, bool)
-        self.tables: dict[tuple, list[tuple[int, int]]] = {}
+        stands: dict[tuple[int, ...], list[tuple[int, int]]] = {}
         for i, ws in enumerate(self.ids):
-            places = range(max(1, min(len(ws) - MIN_WORDS + 1, int(0.7 * len(ws)) + 1)))
-            for s in sorted(places, key=lambda p: (seen[self.items[i][1][p]], p))[:ANCHORS]:
-                self.is_anchor[ws[s]] = True
-                for w in range(WALKS):
-                    seq, at = self.walk(ws, np.array([s]), w)
-                    for t, steps in enumerate(self.samples[w]):
-                        if (at[0, steps] < len(ws)).all():
-                            self.tables.setdefault((w, t, *seq[0, steps].tolist()), []).append((i, s))
-        # sorted keys of each table, and what each stands for
-        self.keys: dict[tuple[int, int], tuple[np.ndarray, list]] = {}
-        for w in range(WALKS):
-            for t in range(TABLES):
-                own = [(k[2:], v) for k, v in self.tables.items() if k[:2] == (w, t)]
-                if own:
-                    h = self.pack(np.array([k for k, _ in own]))
-                    order = np.argsort(h, kind="stable")
-                    self.keys[w, t] = (h[order], [own[i][1] for i in order])
+            for lo, hi in pieces(len(ws)):
+                stands.setdefault(tuple(ws[lo:hi].tolist()), []).append((i, lo))
+        # by the pieces' length: their first words, sorted keys, and what each key stands for
+        self.keys: dict[int, tuple[np.ndarray, np.ndarray, list]] = {}
+        for n in sorted({len(k) for k in stands}):
+            own = [(k, v) for k, v in stands.items() if len(k) == n]
+            rows = np.array([k for k, _ in own], np.int64)
+            opens = np.zeros(self.other + 1, bool)
+            opens[rows[:, 0]] = True
+            h = self.pack(rows)
+            order = np.argsort(h, kind="stable")
+            self.keys[n] = (opens, h[order], [own[i][1] for i in order])
 
     def pack(self, picked: np.ndarray) -> np.ndarray:
         h = np.zeros(len(picked), np.uint64)
@@ -102,37 +93,23 @@ class Index:
             h ^= h >> np.uint64(29)
         return h
 
-    def walk(self, ids: np.ndarray, starts: np.ndarray, w: int) -> tuple[np.ndarray, np.ndarray]:
-        """Coordinates written, and the cursor at each step, from every start; past the end the word is `other`."""
-        ids = np.append(ids, np.full(STEPS, self.other))
-        at = starts.copy()
-        out, place = np.empty((STEPS, len(starts)), np.int64), np.empty((STEPS, len(starts)), np.int64)
-        for j in range(STEPS):
-            word = ids[at]
-            out[j], place[j] = word, at
-            at = at + self.moves[w, j, word]
-        return out.T, place.T
-
     def leaks(self, texts: list[str | None]) -> list[list[tuple[int | None, int, int, int]]]:
-        """For each text (item id, first word, words, edit distance) of every item found; texts are walked together."""
+        """For each text (item id, first word, words, edit distance) of every item found; texts are searched together."""
         get, other = self.vocab.__getitem__, self.other
         docs = [np.array(list(map(get, words_of(t))), np.int64) for t in texts]
         ends = np.cumsum([len(d) + 1 for d in docs])  # one word of none between texts
         ids = np.concatenate([x for d in docs for x in (d, [other])]).astype(np.int64) if docs else np.zeros(0, np.int64)
-        starts = np.flatnonzero(self.is_anchor[ids])
         found: dict[tuple[int, int], set[int]] = {}
-        for w in range(WALKS if len(starts) else 0):
-            seq, _ = self.walk(ids, starts, w)
-            for t, steps in enumerate(self.samples[w]):
-                if (w, t) not in self.keys:
-                    continue
-                keys, stands = self.keys[w, t]
-                h = self.pack(seq[:, steps])
-                at = np.minimum(np.searchsorted(keys, h), len(keys) - 1)
-                for k in np.flatnonzero(keys[at] == h).tolist():
-                    p = int(starts[k])
-                    d = int(np.searchsorted(ends, p, side="right"))
-                    for i, s in stands[at[k]]:
+        for n, (opens, keys, stands) in self.keys.items():
+            starts = np.flatnonzero(opens[ids[: max(0, len(ids) - n + 1)]])
+            h = self.pack(ids[starts[:, None] + np.arange(n)])
+            # keys of two pieces can be equal: all of them are looked at
+            lo, hi = np.searchsorted(keys, h), np.searchsorted(keys, h, side="right")
+            for k in np.flatnonzero(lo < hi).tolist():
+                p = int(starts[k])
+                d = int(np.searchsorted(ends, p, side="right"))
+                for at in range(lo[k], hi[k]):
+                    for i, s in stands[at]:
                         found.setdefault((d, i), set()).add(p - s - (int(ends[d - 1]) if d else 0))
         out: list[list] = [[] for _ in texts]
         for (d, i), begins in found.items():
