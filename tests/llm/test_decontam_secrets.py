@@ -1,6 +1,7 @@
 """Decontamination and secret scan: recall on edited passages, clean texts, defined cases, plans."""
 
 import random
+import re
 
 import numpy as np
 from pyspark.sql import functions as F
@@ -142,3 +143,21 @@ def test_secret_scan_defined_cases(spark):
     assert secrets.scan(df.limit(0)).count() == 0
     plan = out._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Pandas" not in plan and "Arrow" not in plan
+
+
+def test_every_key_is_a_candidate(spark):
+    k = [f"04dbebab91ab85687d33eeaaf9ac699e1188f9{i:02d}" for i in range(40)]
+    texts = {
+        '{"id":"' + k[0] + '","secret":"' + k[1] + '"}': 2, f"access_key={k[0]}&sig={k[1]}": 2, "token = " + " ".join(k[:4]): 4,
+        "password:\n" + "\n".join(k[:4]): 4, ".".join(k[:3]): 3, f"{k[0]}=={k[1]}": 2, f"é ü token = {k[0]}": 1, " ".join(k): 40, "no key": 0,
+    }
+    df = spark.createDataFrame(list(texts.items()), "text string, n int")
+    rows = df.select("text", "n", secrets.candidates(F.col("text"), F.lit("")).alias("c")).collect()
+    rule = re.compile(secrets.BEFORE + r"\Z")
+    for r in rows:
+        want = [(m[0], rule.search(r.text[: m.start()])[0]) for m in re.finditer(secrets.KEY, r.text)]
+        assert len(want) == r.n and [(c.key, c.before) for c in r.c] == want
+    got = {r.text: r for r in secrets.scan(df).collect()}
+    both = got['{"id":"' + k[0] + '","secret":"' + k[1] + '"}']
+    assert both.n_candidates == 2 and k[1] not in both.redacted
+    assert k[0] not in got["token = " + " ".join(k[:4])].redacted

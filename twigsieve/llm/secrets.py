@@ -1,6 +1,7 @@
 """Secret scan: pattern candidates, and a random forest that removes false positives, in Spark expressions only.
 
-Candidates are unbroken runs of 16 or more key characters with a digit, with up to three words before them. Features
+Candidates are all unbroken runs of 16 or more key characters with a digit. They are found first; up to three words
+before each, other candidates among them, are cut from the text that ends there. Features
 of a candidate: length, shares of digits, upper and lower case, changes of character class, distinct characters,
 entropy, hexadecimal only, share covered by dictionary words, words of secrets or of harmless ids before it, whether
 it is assigned, and words of tests or examples in the path (the `source` column). The forest's trees become CASE
@@ -19,6 +20,7 @@ from pyspark.sql import functions as F
 
 KEY = r"(?<![A-Za-z0-9_+/\-])(?=[A-Za-z_+/\-]*[0-9])[A-Za-z0-9_+/\-]{16,}={0,2}"
 BEFORE = r"(?:\S{1,60}\s{1,3}){0,3}(?:\S{0,60}[^A-Za-z0-9_+/\s\-])?"
+BEFORE_CHARS, BEFORE_KEYS = 250, 15  # BEFORE takes 3 * 63 + 61 characters, so fewer than 16 keys, at most
 MASK = "[REDACTED]"
 TREES, DEPTH, TRAIN_ROWS, CUT = 15, 5, 3000, 0.5
 # Words looked for in candidates, before them, and in paths.
@@ -35,15 +37,18 @@ def any_word(words: list[str]) -> str:
 
 def candidates(text: Column, path: Column) -> Column:
     """array<struct<key, before, path>>; only texts that hold a key at all are cut."""
-    found = F.regexp_extract_all(text, F.lit(f"{BEFORE}({KEY})"), F.lit(0))
-    none = F.expr("cast(array() as array<string>)")
-    places = F.when(text.rlike(KEY), found).otherwise(none)
-
-    def of(m: Column) -> Column:
-        key = F.regexp_extract(m, rf"([A-Za-z0-9_+/\-]{{16,}}={{0,2}})$", 1)
-        return F.struct(key.alias("key"), F.substring(m, F.lit(1), F.length(m) - F.length(key)).alias("before"), F.coalesce(path, F.lit("")).alias("path"))
-
-    return F.transform(F.coalesce(places, none), of)
+    keys = F.regexp_extract_all(text, F.lit(KEY), F.lit(0))
+    tail = lambda s: F.when(F.length(s) > BEFORE_CHARS, F.right(s, F.lit(BEFORE_CHARS))).otherwise(s)
+    gaps = F.transform(F.split(text, KEY, -1), tail)  # one more than keys; gap i stands before key i
+    none = F.expr("cast(array() as array<struct<key:string,gap:string>>)")
+    cut = F.when(text.rlike(KEY), F.zip_with(keys, F.slice(gaps, F.lit(1), F.size(keys)), lambda k, g: F.struct(k.alias("key"), g.alias("gap")))).otherwise(none)
+
+    def of(x: Column, i: Column, places: Column) -> Column:
+        near = F.slice(places, F.greatest(i + 1 - BEFORE_KEYS, F.lit(1)), F.least(i, F.lit(BEFORE_KEYS)))
+        ahead = tail(F.concat(F.array_join(F.transform(near, lambda y: F.concat(y["gap"], y["key"])), ""), x["gap"]))
+        return F.struct(x["key"].alias("key"), F.regexp_extract(ahead, rf"{BEFORE}\z", 0).alias("before"), F.coalesce(path, F.lit("")).alias("path"))
+
+    return F.get(F.transform(F.array(F.coalesce(cut, none)), lambda places: F.transform(places, lambda x, i: of(x, i, places))), F.lit(0))
 
 
 def features(c: Column) -> Column:
