@@ -82,3 +82,17 @@ def test_odd_sketch_estimates():
             z = int(np.bitwise_count((s[0] ^ s[1]).view(np.uint64)).sum())
             got.append(1 + nd.SKETCH_BITS / (4 * nd.SAMPLES) * np.log(1 - 2 * z / nd.SKETCH_BITS))
         assert abs(np.mean(got) - j) < 0.03
+
+
+def test_sketches_lose_no_more_than_bands():
+    """The chance that a pair's sketches differ too much, from the exact distribution of parities."""
+    bits, at = nd.SKETCH_BITS, np.arange(nd.SKETCH_BITS + 1)
+    for j in (0.75, 0.76, 0.8):
+        ones, lost, chance = np.eye(bits + 1)[0], 0.0, j**nd.SAMPLES
+        for differing in range(nd.SAMPLES + 1):
+            lost += chance * ones[nd.most_differing(nd.LOW) + 1 :].sum()
+            chance *= (nd.SAMPLES - differing) / (differing + 1) * (1 - j) / j
+            for _ in range(2):  # a sample that differs flips one bit of each sketch
+                up, down = ones * (bits - at) / bits, ones * at / bits
+                ones = np.append(0, up[:-1]) + np.append(down[1:], 0)
+        assert lost <= (1 - j**nd.ROWS) ** nd.BANDS

@@ -17,7 +17,8 @@ similarity, most precisely where it is high. Nodes that share a band are candida
 
 No bucket or family is gathered in one task, and no pair inside a component is looked at again.
 
-A pair of similarity 0.75 shares no band with probability (1 - 0.75^4)^32 = 5e-6, less for closer pairs.
+A pair of similarity 0.75 shares no band with probability (1 - 0.75^4)^32 = 5e-6, and its sketches estimate less than
+LOW with probability 2e-6 (exact for independent samples and places); both are less for closer pairs.
 
 Defined cases: null or empty text, or no word, has an empty set and is linked with nothing; rows with one doc_id are
 nodes by their own texts; a null doc_id never is a component_id unless no other id is there; columns other than
@@ -44,7 +45,7 @@ BANDS, ROWS = 32, 4
 SAMPLES = BANDS * ROWS
 SKETCH_BITS = 512
 PERCENT = 75
-LOW = 0.62
+LOW = 0.52
 BLOCK = 128
 BUCKET_BLOCK = 512
 SIDE_ROWS = 100
