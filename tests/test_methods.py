@@ -164,3 +164,10 @@ def test_native_routes(spark, name):
 
         want = filters.match(event_trees(spark.read.parquet(f"{SF}/events.parquet")), catalog.event_profiles(spark))
         assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_brute_force_query_takes_all_profiles(spark):
+    folder = "/root/testdata/sf0.001"
+    got = sorted(map(tuple, catalog.QUERIES["match_brute_force"](spark, folder).collect()))
+    assert got == sorted(map(tuple, catalog.QUERIES["match_env_sequential"](spark, folder).collect()))
+    assert len({p % 8 for _, p in got}) > 1

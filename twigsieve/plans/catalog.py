@@ -361,7 +361,7 @@ for _name, _options in {
 }.items():
     match_query(_name, **_options)
 match_query("match_rooted", where="profile_id < 4")
-match_query("match_brute_force", where="profile_id % 8 = 5", method="brute_force")
+match_query("match_brute_force", method="brute_force")
 match_query("match_twig", where="xpath LIKE '%[head%'")
 match_query("match_value_attribute", where="xpath LIKE '%@qty%'")
 match_query("match_ordered_semantics", oracle_sql=False, semantics="ordered", encoding="auto")
