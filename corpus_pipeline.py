@@ -22,8 +22,9 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays, the one with the smallest id (all rows of that id and text)."""
-    gone = near_dup.near_duplicates(docs.select("doc_id", "text")).where(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["doc_id"]), "left_anti").select(*docs.columns)
+    gone = near_dup.marked(docs.select("doc_id", "text")).where(~F.col("first")).select(F.col("doc_id").alias("gone_id"), "text_key").distinct()
+    same = F.col("doc_id").cast("long").eqNullSafe(F.col("gone_id")) & (near_dup.text_key(F.col("text")) == F.col("text_key"))
+    return docs.join(gone, same, "left_anti").select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -71,5 +71,16 @@ def test_stages_keep_columns_and_survive_empty_input(spark, tmp_path):
             assert out.columns == ["doc_id", "text", "lang", "source", "n_chars"]
 
 
+def test_near_duplicates_with_null_and_repeated_ids(spark, tmp_path):
+    say = lambda c: " ".join(f"{c}{k}" for k in range(40))
+    near = say("a") + " end"
+    rows = [(None, say("a")), (4, say("a")), (None, say("b")), (4, say("c")), (3, say("c")), (3, say("d")), (9, say("e")), (9, say("e") + " end"), (None, say("f")), (None, say("f") + " end"), (5, near), (None, None), (None, "")]
+    df = spark.createDataFrame([(*r, "en", "s", None) for r in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = sorted(((r.doc_id, r.text) for r in corpus_pipeline.near_duplicates(spark, df, str(tmp_path)).collect()), key=str)
+    e, f = ([t for _, t in got if t and t.startswith(c)] for c in "ef")
+    assert len(e) == len(f) == 1  # one text of an id's near copies, too
+    assert got == sorted([(4, say("a")), (None, say("b")), (3, say("c")), (3, say("d")), (9, e[0]), (None, f[0]), (None, None), (None, "")], key=str)
+
+
 def test_registered_queries():
     assert [n for n in range(1, 11) if not any(q.startswith(f"op{n}_") for q in QUERIES)] == [] and set(ORACLES) <= set(QUERIES)

@@ -126,8 +126,13 @@ def differing(a: Column, b: Column) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
 
 
+def text_key(text: Column) -> Column:
+    """16 bytes that name a text; null is as empty."""
+    return F.unhex(F.md5(F.coalesce(text, F.lit("")).cast("binary")))
+
+
 def signatures(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, fp (null without words), nid (64 bits of fp), sketch array<long>, bands array<long>."""
+    """doc_id, text_key, n_shingles, fp (null without words), nid (64 bits of fp), sketch array<long>, bands array<long>."""
     ship_package(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -145,12 +150,12 @@ def signatures(docs: DataFrame) -> DataFrame:
                 sketch, bands = odd_sketches(low), band_keys(low)
                 lists = lambda x: pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, x.shape[1]), pa.int32()), pa.array(x.ravel(), pa.int64()))
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id"), pa.array(n, pa.int64()), pa.array(fps, pa.binary()), pa.array([None if f is None else int.from_bytes(f[:8], "little", signed=True) for f in fps], pa.int64()), lists(sketch), lists(bands)],
-                    ["doc_id", "n_shingles", "fp", "nid", "sketch", "bands"],
+                    [part.column("doc_id"), part.column("text_key"), pa.array(n, pa.int64()), pa.array(fps, pa.binary()), pa.array([None if f is None else int.from_bytes(f[:8], "little", signed=True) for f in fps], pa.int64()), lists(sketch), lists(bands)],
+                    ["doc_id", "text_key", "n_shingles", "fp", "nid", "sketch", "bands"],
                 )
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_shingles long, fp binary, nid long, sketch array<long>, bands array<long>")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), text_key(F.col("text")).alias("text_key"))
+    return rows.mapInArrow(run, "doc_id long, text_key binary, n_shingles long, fp binary, nid long, sketch array<long>, bands array<long>")
 
 
 def hub_pairs(nodes: DataFrame) -> DataFrame:
@@ -332,8 +337,11 @@ def links_between(nodes: DataFrame, comps: DataFrame, families: DataFrame, docs:
     return texts.repartition("g").sortWithinPartitions("g").mapInArrow(run, "a binary, b binary")
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept for every row of docs."""
+def marked(docs: DataFrame) -> DataFrame:
+    """doc_id, text_key, n_shingles, component_id, kept, first for every row of docs.
+
+    kept goes by doc_id; first is true for the rows of one id and one text of each group, and for texts without words.
+    """
     sig = on_disk(signatures(docs), "signatures")
     nodes = on_disk(sig.where("fp is not null").groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.first("nid").alias("nid"), F.first("sketch").alias("sketch"), F.first("bands").alias("bands")), "nodes")
     pairs = on_disk(hub_pairs(nodes), "hub-pairs")
@@ -345,7 +353,14 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     families = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b")).unionByName(edges))
     more = on_disk(links_between(nodes, comps, families, docs), "links-between")
     comps = components(links.unionByName(more))
-    of = sig.select("doc_id", "n_shingles", "fp").join(comps.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp"))
-    low = of.where("fp is not null").groupBy("comp").agg(F.min("doc_id").alias("low"))
-    out = of.join(low, "comp", "left").withColumn("component_id", F.when(F.col("fp").isNull(), F.col("doc_id")).otherwise(F.col("low")))
-    return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
+    of = sig.select("doc_id", "text_key", "n_shingles", "fp").join(comps.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("comp", "fp"))
+    low = of.where("fp is not null").groupBy("comp").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "text_key")).alias("low"))
+    out = of.join(low, "comp", "left").withColumn("component_id", F.when(F.col("fp").isNull(), F.col("doc_id")).otherwise(F.col("low.doc_id")))
+    kept = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    first = F.col("fp").isNull() | (kept & (F.col("text_key") == F.col("low.text_key")))
+    return out.select("doc_id", "text_key", "n_shingles", "component_id", kept.alias("kept"), first.alias("first"))
+
+
+def near_duplicates(docs: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept for every row of docs."""
+    return marked(docs).select("doc_id", "n_shingles", "component_id", "kept")
