@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable, Hashable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -46,6 +48,8 @@ def shared_dir(spark: SparkSession) -> str:
         return held.get()
     named = sc.getConf().get("spark.checkpoint.dir", None) or spark.conf.get("spark.checkpoint.dir", None)
     if not named:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         named = "file://" + os.path.join(tempfile.gettempdir(), "twigsieve-shared")
     sc.setCheckpointDir(named)
     return sc._jsc.sc().getCheckpointDir().get()
@@ -61,14 +65,27 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def on_disk(df: DataFrame, label: str) -> DataFrame:
-    """Write a table in the shared folder and read it again; columns can then be pruned per use."""
-    path = scratch_path(df.sparkSession, label)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+def on_disk(df: DataFrame, label: str, small: bool = False) -> DataFrame:
+    """Write a table in the shared folder and read it again; columns can then be pruned per use.
+
+    small: about four files a core at most, for tables of few bytes in many partitions. The folder goes with the
+    session, or with release().
+    """
+    spark = df.sparkSession
+    path = scratch_path(spark, label)
+    (df.coalesce(4 * spark.sparkContext.defaultParallelism) if small else df).write.parquet(path)
+    _written.append((spark, path))
+    _folder(spark, path)[0].deleteOnExit(_folder(spark, path)[1])
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def _folder(spark: SparkSession, path: str):
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
 
 
 _kept: list[DataFrame] = []
+_written: list[tuple[SparkSession, str]] = []
 
 
 def kept(df: DataFrame) -> DataFrame:
@@ -80,6 +97,53 @@ def kept(df: DataFrame) -> DataFrame:
     return _kept[-1]
 
 
-def release() -> None:
+def release(since: int = 0) -> None:
+    """Let go of kept tables, and of the folders written after the first `since`; for results that have been written."""
     while _kept:
         _kept.pop().unpersist()
+    while len(_written) > since:
+        spark, path = _written.pop()
+        fs, at = _folder(spark, path)
+        fs.delete(at, True)
+
+
+def written() -> int:
+    return len(_written)
+
+
+# In Python workers
+
+_state: dict[Hashable, object] = {}
+
+
+def worker_state(name: Hashable, make: Callable[[], object]):
+    """The one thing that a Python worker keeps from task to task; a task that asks for another one lets go of it."""
+    if name not in _state:
+        _state.clear()
+        trim()
+        _state[name] = make()
+    return _state[name]
+
+
+def trim() -> None:
+    """Give freed memory back to the system, which allocators keep otherwise."""
+    import ctypes
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass
+
+
+def tidied(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """A task's function for mapInArrow that trims its worker at the end, so that what one operator took isn't held on to."""
+
+    def go(batches: Iterator) -> Iterator:
+        yield from run(batches)
+        trim()
+
+    return go
