@@ -29,7 +29,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twigsieve.llm.chunks import PIECE, WHITE, sub_batches
+from twigsieve.llm.chunks import PIECE, WHITE, byte_alphabet, sub_batches
 from twigsieve.runtime import ship_package
 
 MEMO_PIECES = 300_000
@@ -37,13 +37,6 @@ MEMO_ARCS = 400_000
 PRE_SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+")
 
 
-def byte_alphabet() -> dict[str, int]:
-    """The printable stand-in of each byte: itself where printable, else the next code point from 256 on."""
-    plain = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 255 and b != 173]
-    rest = [b for b in range(256) if b not in set(plain)]
-    return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
-
-
 class Automaton:
     """States are last tokens; -1 is the start state."""
 

@@ -13,7 +13,7 @@ Within a block of BLOCK ids the block minimum is subtracted; the width is the sm
 percentile of the differences without loss; what doesn't fit keeps its low bits in place and its high part in
 the exception list. Any block can be read alone from the index.
 
-Shards are rows of a Parquet table (part, seq, tokens, payload) written by Spark's own committer, so a lost
+Shards are rows of a Parquet table (part, seq, before, tokens, payload) written by Spark's own committer, so a lost
 executor leaves no half-written file and any store that Spark writes is possible. Parts are ranges of doc_id.
 
 Defined cases: null text is empty (only the end id); null doc_ids come first; rows with equal doc_id are ordered by
@@ -29,18 +29,22 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twigsieve.llm.chunks import PIECE, WHITE, sub_batches
-from twigsieve.runtime import ship_package
+from twigsieve.llm.chunks import LETTERS, PIECE, WHITE, byte_alphabet, sub_batches
+from twigsieve.runtime import ship_package, tidied, worker_state
 
 MAGIC = b"PFR1"
 BLOCK = 4096
 PERCENTILE = 0.95
 SHARD_TOKENS = 1 << 20
-MEMO_PIECES = 800_000
-BLANKS = re.compile(f"[{WHITE}]")
+MEMO_PIECES = 400_000
+PLAIN = re.compile(f" ?[{LETTERS}]+")
+# white space that isn't a single blank or a line end between others (two line ends may stand together, not at the end)
+ODD = f"[{WHITE.replace(' ', '', 1).replace(chr(9) + '-' + chr(13), chr(9) + chr(11) + '-' + chr(13))}]|  | \n|\n |\n\n\n|\n\n\\z"
+ROWS = "part int, seq int, before long, tokens long, payload binary"
 BLOCK_HEAD = struct.Struct("<IHBBHH")
 SHARD_HEAD = struct.Struct("<4sIIQ")
 
@@ -146,9 +150,15 @@ class Shard:
 
 
 class LibraryEncoder:
-    """The tokenizers library over pieces between which it always cuts; each distinct piece is encoded once while remembered."""
+    """The tokenizers library over pieces between which it always cuts; a piece is encoded once while remembered.
+
+    Texts with single blanks and line ends only are cut at blanks for a whole batch at once (a line end opens a part),
+    and each distinct part of the batch is looked up once; other texts are cut one by one. A piece of plain letters is
+    one pre-split word, so it goes straight to the library's model.
+    """
 
     def __init__(self, tokenizer_json: str, most: int = MEMO_PIECES):
+        import json
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -157,61 +167,70 @@ class LibraryEncoder:
         self.tk = Tokenizer.from_str(tokenizer_json)
         self.tk.no_truncation()
         self.tk.no_padding()
-        import json
-
         self.special = [t["content"] for t in json.loads(tokenizer_json).get("added_tokens") or []]
         self.memo: dict[str, bytes] = {}
         self.most = most
-        vocab = self.tk.get_vocab()
-        self.sizes = np.zeros(max(vocab.values()) + 1, np.int64)  # bytes of each token: one per stand-in character
-        for token, i in vocab.items():
-            self.sizes[i] = len(token)
+        self.stand_in = {b: c for c, b in byte_alphabet().items()}
 
     def learn(self, pieces: list[str]) -> None:
-        """Encode pieces. Those of a blank and a word cut each other off, so many go through the library as one text."""
-        words = [p for p in pieces if len(p) > 1 and p[0] == " " and not BLANKS.match(p[1])]
-        for at in range(0, len(words), 5000):
-            part = words[at : at + 5000]
-            ids = np.array(self.tk.encode_batch_fast(["".join(part)], add_special_tokens=False)[0].ids, "<u4")
-            ends = np.searchsorted(np.cumsum(self.sizes[ids]), np.cumsum([len(p.encode()) for p in part])) + 1
-            raw, begin = ids.tobytes(), 0
-            for p, end in zip(part, (4 * ends).tolist()):
-                self.memo[p] = raw[begin:end]
-                begin = end
-        rest = [p for p in pieces if not (len(p) > 1 and p[0] == " " and not BLANKS.match(p[1]))]
+        rest, tokenize, put = [], self.tk.model.tokenize, self.memo
+        blank = self.stand_in[32]
+        for p in pieces:
+            if PLAIN.fullmatch(p):
+                shown = p.replace(" ", blank) if p.isascii() else "".join([self.stand_in[b] for b in p.encode()])
+                got = [t.id for t in tokenize(shown)]
+                put[p] = struct.pack(f"<{len(got)}I", *got)
+            else:
+                rest.append(p)
         for at in range(0, len(rest), 20_000):
             part = rest[at : at + 20_000]
             for p, e in zip(part, self.tk.encode_batch_fast(part, add_special_tokens=False)):
-                self.memo[p] = np.array(e.ids, "<u4").tobytes()
-
-    def encode(self, texts: list[str], end: bytes = b"") -> list[np.ndarray]:
-        """Ids of each text, with those of `end` behind."""
-        cut = [None if any(s in t for s in self.special) else PIECE.findall(t) for t in texts]
-        need: set[str] = set()
-        for c in cut:
-            if c is not None:
-                need.update(c)
-        new = need.difference(self.memo)
+                put[p] = struct.pack(f"<{len(e.ids)}I", *e.ids)
+
+    def stretches(self, stretches: list[str]) -> list[bytes]:
+        """Ids of each stretch of text as bytes; stretches have no added token."""
+        get = self.memo.get
+        got = list(map(get, stretches))
+        open_ = [i for i, x in enumerate(got) if x is None]
+        cut = [PIECE.findall(stretches[i]) for i in open_]
+        new = {p for c in cut for p in c if p not in self.memo}
         if len(self.memo) + len(new) > self.most:
-            self.memo = {k: self.memo[k] for k in need if k in self.memo}
+            self.memo.clear()
+            new = {p for c in cut for p in c}
         self.learn(list(new))
         get = self.memo.__getitem__
-        return [
-            np.frombuffer(b"".join([*map(get, c), end]) if c is not None else np.array(self.tk.encode(t, add_special_tokens=False).ids, "<u4").tobytes() + end, "<u4")
-            for t, c in zip(texts, cut)
-        ]
-
-
-_encoders: dict[int, LibraryEncoder] = {}
+        for i, c in zip(open_, cut):
+            got[i] = b"".join(map(get, c))
+        return got
 
-
-def encoder_of(tokenizer_json: str) -> LibraryEncoder:
-    """One for each worker process, with what it remembers."""
-    key = hash(tokenizer_json)
-    if key not in _encoders:
-        _encoders.clear()
-        _encoders[key] = LibraryEncoder(tokenizer_json)
-    return _encoders[key]
+    def encode(self, texts: list[str], end: bytes = b"") -> list[np.ndarray]:
+        """Ids of each text, with those of `end` behind."""
+        column = pa.array(texts, pa.string())
+        odd = pc.match_substring_regex(column, ODD).to_numpy(zero_copy_only=False).astype(bool)
+        for s in self.special:
+            odd |= pc.match_substring(column, s).to_numpy(zero_copy_only=False)
+        if odd.any():
+            column = pc.if_else(pa.array(odd), "", column)
+        lists = pc.split_pattern(pc.replace_substring(column, "\n", " \n"), " ")
+        parts = lists.values.dictionary_encode()
+        names = parts.dictionary.to_pylist()
+        offsets = lists.offsets.to_numpy().astype(np.int64)
+        which = parts.indices.to_numpy().copy()
+        # a text's first part has no blank before it; an odd text is one stretch (or, with an added token, the library's)
+        heads = [t if o else names[k] for t, o, k in zip(texts, odd.tolist(), which[offsets[:-1]].tolist())]
+        whole = {i: np.array(self.tk.encode(heads[i], add_special_tokens=False).ids, "<u4").tobytes() for i in np.flatnonzero(odd).tolist() if any(s in heads[i] for s in self.special)}
+        ids = self.stretches([n if n.startswith("\n") else " " + n for n in names] + ["" if i in whole else h for i, h in enumerate(heads)]) + [end]
+        for i, raw in whole.items():
+            ids[len(names) + i] = raw
+        which[offsets[:-1]] = len(names) + np.arange(len(texts), dtype=np.int32)
+        which = np.insert(which, offsets[1:], len(ids) - 1)  # the end of each text
+        sizes = np.array([len(x) for x in ids], np.int64) // 4
+        starts = np.cumsum(sizes) - sizes
+        n = sizes[which]
+        ends = np.cumsum(n)
+        flat = np.frombuffer(b"".join(ids), "<u4")[np.repeat(starts[which] - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)]
+        stops = ends[offsets[1:] + np.arange(len(texts))]
+        return np.split(flat, stops[:-1]) if len(texts) else []
 
 
 def write_token_files(
@@ -225,15 +244,15 @@ def write_token_files(
     def shards(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        enc, part, seq, end = encoder_of(held.value), TaskContext.get().partitionId(), 0, np.array([end_id], "<u4").tobytes()
+        enc = worker_state(("library", hash(held.value)), lambda: LibraryEncoder(held.value))
+        part, seq, before, end = TaskContext.get().partitionId(), 0, 0, np.array([end_id], "<u4").tobytes()
         names, ids, size = [], [], 0
 
         def out():
-            nonlocal seq, names, ids, size
-            got = pa.RecordBatch.from_pydict(
-                {"part": pa.array([part], pa.int32()), "seq": pa.array([seq], pa.int32()), "tokens": pa.array([size], pa.int64()), "payload": pa.array([encode_shard(names, ids)], pa.binary())}
-            )
-            seq, names, ids, size = seq + 1, [], [], 0
+            nonlocal seq, before, names, ids, size
+            one = {"part": pa.array([part], pa.int32()), "seq": pa.array([seq], pa.int32()), "before": pa.array([before], pa.int64()), "tokens": pa.array([size], pa.int64())}
+            got = pa.RecordBatch.from_pydict(one | {"payload": pa.array([encode_shard(names, ids)], pa.binary())})
+            seq, before, names, ids, size = seq + 1, before + size, [], [], 0
             return got
 
         for b in batches:
@@ -251,30 +270,31 @@ def write_token_files(
 
     dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     dealt = (dealt.repartitionByRange(parts, "doc_id") if parts else dealt.repartitionByRange("doc_id")).sortWithinPartitions("doc_id", "text")
-    dealt.mapInArrow(shards, "part int, seq int, tokens long, payload binary").write.parquet(path)
+    dealt.mapInArrow(tidied(shards), ROWS).write.parquet(path)
 
 
 def read_token_files(spark: SparkSession, path: str) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 of every document, decoded from the shards at path.
 
-    The start of each part is a running sum over the parts' token counts: one number per part comes to the driver.
+    The start of each part is a running sum over the parts' token counts: one number per part (a task of the writer)
+    comes to the driver. A shard holds the tokens before it in its part.
     """
     ship_package(spark)
-    rows = spark.read.schema("part int, seq int, tokens long, payload binary").parquet(path)
+    rows = spark.read.schema(ROWS).parquet(path)
     before, at = {}, 0
-    for r in rows.groupBy("part", "seq").agg(F.sum("tokens").alias("n")).orderBy("part", "seq").collect():
-        before[r["part"], r["seq"]] = at
+    for r in rows.groupBy("part").agg(F.sum("tokens").alias("n")).orderBy("part").collect():
+        before[r["part"]] = at
         at += r["n"]
     starts = spark.sparkContext.broadcast(before)
 
     def documents(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for part, seq, raw in zip(b.column("part").to_pylist(), b.column("seq").to_pylist(), b.column("payload")):
+            for part, ahead, raw in zip(b.column("part").to_pylist(), b.column("before").to_pylist(), b.column("payload")):
                 s = Shard(raw.as_py())
                 ids = s.ids()
                 ends = np.cumsum(s.lengths)
                 begins = ends - s.lengths
-                first = starts.value[part, seq]
+                first = starts.value[part] + ahead
                 yield pa.RecordBatch.from_pydict(
                     {
                         "doc_id": pa.array(s.doc_ids, pa.int64()),
@@ -284,4 +304,4 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
                     }
                 )
 
-    return rows.drop("tokens").mapInArrow(documents, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return rows.select("part", "before", "payload").mapInArrow(tidied(documents), "doc_id long, start long, n_tokens long, ids_crc32 long")
