@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from twigsieve.llm import bpe, decontam, langid, near_dup, secrets
 from twigsieve.llm.queries import tokenizer_json
-from twigsieve.runtime import release, scratch_path, table
+from twigsieve.runtime import release, scratch_path, table, written
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -22,9 +22,7 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays, the one with the smallest id (all rows of that id and text)."""
-    gone = near_dup.marked(docs.select("doc_id", "text")).where(~F.col("first")).select(F.col("doc_id").alias("gone_id"), "text_key").distinct()
-    same = F.col("doc_id").cast("long").eqNullSafe(F.col("gone_id")) & (near_dup.text_key(F.col("text")) == F.col("text_key"))
-    return docs.join(gone, same, "left_anti").select(*docs.columns)
+    return near_dup.firsts(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -60,8 +58,8 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
-        path = scratch_path(spark, f"pipeline-{name}")
+        path, before = scratch_path(spark, f"pipeline-{name}"), written()
         stage(spark, docs, sf_dir).write.parquet(path)
-        release()
+        release(before)
         docs = spark.read.parquet(path)
     return docs
