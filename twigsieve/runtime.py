@@ -139,10 +139,13 @@ def trim() -> None:
         pass
 
 
-def tidied(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
-    """A task's function for mapInArrow that trims its worker at the end, so that what one operator took isn't held on to."""
+def tidied(run: Callable[[Iterator], Iterator], keeps: bool = False) -> Callable[[Iterator], Iterator]:
+    """A task's function for mapInArrow that trims its worker at the end, so that what one operator took isn't held on
+    to. One that keeps nothing from task to task also lets go of what another one kept."""
 
     def go(batches: Iterator) -> Iterator:
+        if not keeps:
+            _state.clear()
         yield from run(batches)
         trim()
 
