@@ -59,11 +59,52 @@ def test_against_brute_force(spark):
 
 
 def test_hot_anchors(spark, monkeypatch):
-    monkeypatch.setattr(sub, "HOT_RUNS", 3)
+    """Every anchor of more than three runs is split by pivots, again and again, with all windows found."""
+    monkeypatch.setattr(sub, "GROUP", 3)
     texts = corpus(2)[:-1]
     assert rows(spark, texts) == dict(enumerate(brute(texts)))
 
 
+def test_edge_of_a_passage_in_many_texts(spark, monkeypatch):
+    monkeypatch.setattr(sub, "GROUP", 20)
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(2, 8)))
+    passage = " ".join(word() for _ in range(70))
+    texts = [" ".join([word() for _ in range(40)] + [passage] + [word() for _ in range(40)]) for _ in range(150)]
+    texts += [t[90:] for t in texts[::9]]  # some share more than the passage
+    assert rows(spark, texts) == dict(enumerate(brute(texts)))
+
+
+def test_stretches_of_long_texts(spark, monkeypatch):
+    monkeypatch.setattr(sub, "STRETCH", 300)
+    monkeypatch.setattr(sub, "BUFFER", 1000)
+    texts = corpus(6, 15)[:-1]
+    assert rows(spark, texts) == dict(enumerate(brute(texts)))
+
+
+def test_pivot_names_windows_that_can_be_shared():
+    rng = random.Random(3)
+    for _ in range(300):
+        core = bytes(rng.choice(b"ab") for _ in range(sub.GRAM))
+        side = lambda n: bytes(rng.choice(b"ab" if rng.random() < 0.3 else b"a") for _ in range(n))
+        runs = []
+        for _ in range(3):
+            n = rng.randint(1, 60)
+            rel = rng.randint(n - 1, sub.WINDOW - sub.GRAM)
+            runs.append((side(rel) + core + side(n + sub.WINDOW - 1 - rel - sub.GRAM), rel, n))
+        window = lambda r, l: r[0][r[1] - l : r[1] - l + sub.WINDOW]
+        spans = [range(r[1] - r[2] + 1, r[1] + 1) for r in runs]
+        left = []
+        for r, span in zip(runs[1:], spans[1:]):
+            (lo, hi), rest = sub.against_pivot(*r, *runs[0][:2])
+            assert {l for l in span if lo <= l <= hi} == {l for l in span if l in spans[0] and window(r, l) == window(runs[0], l)}
+            assert sorted([l for l in range(lo, hi + 1)] + [l for a, b, _ in rest for l in range(a, b + 1)]) == list(span)
+            left.append({l: name for a, b, name in rest for l in range(a, b + 1)})
+        for l in left[0].keys() & left[1].keys():
+            if window(runs[1], l) == window(runs[2], l):
+                assert left[0][l] == left[1][l]
+
+
 def test_defined_cases(spark):
     long = corpus(3)[-1]
     df = spark.createDataFrame([(None, "k" * 250), (1, "m" * 150 + "n" * 150), (1, "o" * 50), (2, long), (3, "m" * 150 + "n" * 150), (3, "m" * 150 + "n" * 150)], "doc_id long, text string")

@@ -4,12 +4,17 @@ A window of WINDOW bytes belongs to its *anchor*: its smallest hashed GRAM-byte
 windows have equal anchors at equal places, so only windows of one anchor need be compared. Neighbouring windows with
 one anchor form a *run*, stored as hashes and places only (about one row per 80 bytes of text):
 
-1. runs meet by anchor. Runs that are equal as a whole (all their windows repeat) are known from their hashes;
+1. runs meet by anchor. Equal runs of one buffer are known at once, and one of them goes on, so a line that stands
+   in very many texts doesn't gather them. Runs that are equal as a whole (all their windows repeat) are known by two
+   independent 64-bit hashes, the anchor's and one of the whole run's bytes;
 2. anchors with different runs are searched: one text of each different run is cut out and the runs of an anchor
    are suffix-sorted by what follows and by what precedes the anchor (``suffix_sort``); clusters of the two orders
-   give exactly the shared windows;
-3. anchors with over HOT_RUNS runs (the edge of a passage in very many texts) aren't gathered: each of their windows
-   becomes a row of its hash, counted by hash (the rows spill, none is gathered);
+   give exactly the shared windows, verified on the bytes;
+3. an anchor with over GROUP runs (the edge of a passage in very many texts) is split before it is sorted, as a
+   quicksort of suffixes does: every run is compared with one pivot, on the bytes. Windows inside both common
+   extensions are shared with the pivot. Two runs can share any other window only if they leave the pivot at the same
+   place with the same byte, on the same side: that place, side and byte name a smaller anchor, and so on until all
+   groups are small. The pivot is dealt out beside its runs, which are never gathered;
 4. repeated windows join their texts, and covered bytes go.
 
 Windows are judged on the input texts, overlaps count, and matches never cross documents.
@@ -22,24 +27,30 @@ columns are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import hashlib
+import struct
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from twigsieve.llm.suffix_sort import PrefixHashes, shared_windows
-from twigsieve.runtime import kept, ship_package
+from twigsieve.runtime import kept, on_disk, ship_package, tidied
 
 WINDOW = 200
 GRAM = 40
-HOT_RUNS = 4000
+GROUP = 4000
+PARTS = 16
 TOGETHER = 2000
 BUFFER = 1_000_000
-BROADCAST_KEYS = 2_000_000
+STRETCH = 4_000_000
+BROADCAST_KEYS = 500_000  # 16 bytes each
 NO_ID = -(1 << 63)
+RUN = {"k": pa.int64(), "h": pa.int64(), "anchor": pa.int64(), "at": pa.int32(), "n": pa.int32(), "rel": pa.int32(), "bytes": pa.binary()}
+RUN_SCHEMA = "k long, h long, anchor long, at int, n int, rel int, bytes binary"
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -59,13 +70,16 @@ def sliding_min(x: np.ndarray, w: int) -> np.ndarray:
 
 
 def runs_of(raw: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Runs in a buffer of documents that end at `ends`: (first window, windows, anchor place, anchor hash, run hash)."""
+    """Runs in a buffer of documents that end at `ends`: (first window, windows, anchor place, anchor hash, run hash).
+
+    The run hash is of another family than the anchor's, over all of the run's bytes and the anchor's place.
+    """
     none = (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),) * 2
     if len(raw) < WINDOW:
         return none
     h = PrefixHashes(raw)
     gram = mix(h.of(np.arange(len(raw) - GRAM + 1), GRAM))
-    place = np.arange(len(gram), dtype=np.uint64)
+    place = np.arange(len(gram), dtype=np.uint64)  # below 2^28, as texts come in stretches
     key = (gram >> np.uint64(28) << np.uint64(28)) | place  # 36 bits of the hash, then the place: leftmost of equals
     anchor = (sliding_min(key, WINDOW - GRAM + 1) & np.uint64((1 << 28) - 1)).astype(np.int64)
     starts = np.concatenate([[0], ends[:-1]])
@@ -82,7 +96,9 @@ def runs_of(raw: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, ...]:
     stop = np.flatnonzero(np.concatenate([new[1:] | ~inside[1:], [True]]) & inside)
     count = stop - first + 1
     a = anchor[first]
-    return first, count, a, gram[a], mix(h.of(first, count + WINDOW - 1) + (a - first).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + count.astype(np.uint64))
+    view = memoryview(raw.data)
+    whole_hash = np.array([xxhash.xxh3_64_intdigest(view[i:j]) for i, j in zip(first.tolist(), (first + count + WINDOW - 1).tolist())], np.uint64)
+    return first, count, a, gram[a], mix(whole_hash + (a - first).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
 
 def keyed(docs: DataFrame) -> DataFrame:
@@ -91,34 +107,59 @@ def keyed(docs: DataFrame) -> DataFrame:
     return rows.withColumns({"k": F.coalesce("doc_id", F.lit(NO_ID)), "h": F.xxhash64("text")})
 
 
+def buffers(texts: pa.Array) -> Iterator[tuple[list[bytes], np.ndarray, np.ndarray]]:
+    """About BUFFER bytes of texts together: (stretches, their rows, where in its text each begins).
+
+    A long text comes in stretches that share WINDOW - 1 bytes, so each of its windows is in one of them.
+    """
+    part, row, offset, size = [], [], [], 0
+    for i, t in enumerate(texts):
+        raw = t.as_py().encode()
+        for at in range(0, max(1, len(raw) - WINDOW + 1), STRETCH):
+            part.append(raw[at : at + STRETCH + WINDOW - 1])
+            row.append(i)
+            offset.append(at)
+            size += len(part[-1])
+            if size >= BUFFER:
+                yield part, np.array(row), np.array(offset)
+                part, row, offset, size = [], [], [], 0
+    if part:
+        yield part, np.array(row), np.array(offset)
+
+
 def find_runs(rows: DataFrame) -> DataFrame:
-    """anchor, run, k, h, at, n, rel for every run of every text."""
+    """anchor, run, k, h, at, n, rel, known for every run of every text.
+
+    known: it stands earlier in the same buffer, on the bytes; such rows have a key of their own in the anchor's place.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            texts = b.column("text")
-            k, h = b.column("k").to_numpy(), b.column("h").to_numpy()
-            i = 0
-            while i < b.num_rows:
-                part, size, j = [], 0, i
-                while j < b.num_rows and (not part or size < BUFFER):
-                    part.append(texts[j].as_py().encode())
-                    size += len(part[-1])
-                    j += 1
+            ks, hs = b.column("k").to_numpy(), b.column("h").to_numpy()
+            for part, row, offset in buffers(b.column("text")):
                 ends = np.cumsum([len(p) for p in part])
-                first, count, a, ah, rh = runs_of(np.frombuffer(b"".join(part), np.uint8), ends)
-                doc = np.searchsorted(ends, first, side="right")
-                starts = np.concatenate([[0], ends[:-1]])
+                raw = b"".join(part)
+                first, count, a, ah, rh = runs_of(np.frombuffer(raw, np.uint8), ends)
+                of_part = np.searchsorted(ends, first, side="right")
+                doc, starts = row[of_part], np.concatenate([[0], ends[:-1]])
+                k, h, at = ks[doc], hs[doc], first - starts[of_part] + offset[of_part]
+                _, lead, of, times = np.unique(rh, return_index=True, return_inverse=True, return_counts=True)
+                lead = lead[of]
+                known = np.zeros(len(first), np.int8)  # 1: a later copy, 2: the first of copies
+                for r in np.flatnonzero(times[of] > 1).tolist():
+                    q, size_ = int(lead[r]), int(count[r]) + WINDOW - 1
+                    if q != r and count[q] == count[r] and raw[first[q] : first[q] + size_] == raw[first[r] : first[r] + size_]:
+                        known[r], known[q] = 1, 2
+                spread = mix(k.view(np.uint64) + mix(h.view(np.uint64) + at.astype(np.uint64)))
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array(ah.view(np.int64)), pa.array(rh.view(np.int64)), pa.array(k[i + doc]), pa.array(h[i + doc]),
-                        pa.array(first - starts[doc], pa.int32()), pa.array(count, pa.int32()), pa.array(a - first, pa.int32()),
+                        pa.array(np.where(known == 1, spread, ah).view(np.int64)), pa.array(rh.view(np.int64)), pa.array(k), pa.array(h),
+                        pa.array(at, pa.int32()), pa.array(count, pa.int32()), pa.array(a - first, pa.int32()), pa.array(known > 0),
                     ],
-                    ["anchor", "run", "k", "h", "at", "n", "rel"],
+                    ["anchor", "run", "k", "h", "at", "n", "rel", "known"],
                 )
-                i = j
 
-    return rows.select("text", "k", "h").mapInArrow(run, "anchor long, run long, k long, h long, at int, n int, rel int")
+    return rows.select("text", "k", "h").mapInArrow(tidied(run), "anchor long, run long, k long, h long, at int, n int, rel int, known boolean")
 
 
 def with_texts(spans: DataFrame, rows: DataFrame, how: str) -> DataFrame:
@@ -128,36 +169,67 @@ def with_texts(spans: DataFrame, rows: DataFrame, how: str) -> DataFrame:
 
 
 def cut_out(found: DataFrame, rows: DataFrame) -> DataFrame:
-    """One row for each run to be compared, with its bytes; of hot anchors one row for each window, with its hash."""
-    spans = found.select("k", "h", "anchor", "run", "at", "n", "rel", "hot")
+    """found's runs with their bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for k, h, text, spans in zip(b.column("k").to_pylist(), b.column("h").to_pylist(), b.column("text"), b.column("spans").to_pylist()):
-                raw = text.as_py().encode()
-                cols = {c: [] for c in ("anchor", "run", "at", "n", "rel", "bytes")}
-                hashes = None
-                for s in spans:
-                    if s["hot"]:
-                        if hashes is None:
-                            hashes = PrefixHashes(np.frombuffer(raw, np.uint8))
-                        at = np.arange(s["at"], s["at"] + s["n"])
-                        cols["anchor"] += [s["anchor"]] * s["n"]
-                        cols["run"] += mix(hashes.of(at, WINDOW)).view(np.int64).tolist()
-                        cols["at"] += at.tolist()
-                        cols["n"] += [1] * s["n"]
-                        cols["rel"] += range(s["rel"], s["rel"] - s["n"], -1)
-                        cols["bytes"] += [None] * s["n"]
-                    else:
-                        for c in ("anchor", "run", "at", "n", "rel"):
-                            cols[c].append(s[c])
-                        cols["bytes"].append(raw[s["at"] : s["at"] + s["n"] + WINDOW - 1])
-                n = len(cols["at"])
-                types = {"anchor": pa.int64(), "run": pa.int64(), "at": pa.int32(), "n": pa.int32(), "rel": pa.int32(), "bytes": pa.binary()}
-                yield pa.RecordBatch.from_pydict({"k": pa.array([k] * n, pa.int64()), "h": pa.array([h] * n, pa.int64())} | {c: pa.array(v, types[c]) for c, v in cols.items()})
-
-    schema = "k long, h long, anchor long, run long, at int, n int, rel int, bytes binary"
-    return with_texts(spans, rows.select("k", "h", "text"), "inner").select("k", "h", "text", "spans").mapInArrow(run, schema)
+                raw, n = text.as_py().encode(), len(spans)
+                cols = {c: pa.array([s[c] for s in spans], t) for c, t in RUN.items() if c not in ("k", "h", "bytes")}
+                yield pa.RecordBatch.from_pydict(
+                    {"k": pa.array([k] * n, pa.int64()), "h": pa.array([h] * n, pa.int64())} | cols | {"bytes": pa.array([raw[s["at"] : s["at"] + s["n"] + WINDOW - 1] for s in spans], pa.binary())}
+                )
+
+    spans = found.select(*[c for c in RUN if c != "bytes"])
+    return with_texts(spans, rows.select("k", "h", "text"), "inner").select("k", "h", "text", "spans").mapInArrow(tidied(run), RUN_SCHEMA)
+
+
+def common(a: bytes, b: bytes) -> int:
+    """Length of the common beginning, by binary search over the bytes."""
+    lo, hi = 0, min(len(a), len(b))
+    while lo < hi:
+        mid = (lo + hi + 1) >> 1
+        lo, hi = (mid, hi) if a[:mid] == b[:mid] else (lo, mid - 1)
+    return lo
+
+
+def against_pivot(own: bytes, rel: int, n: int, pivot: bytes, p_rel: int) -> tuple[tuple[int, int], list[tuple[int, int, tuple]]]:
+    """(least, most) bytes before the anchor of the windows shared with the pivot; and what is left: (least, most, its name)."""
+    left, right = common(own[:rel][::-1], pivot[:p_rel][::-1]), common(own[rel:], pivot[p_rel:])
+    lo, hi = rel - n + 1, rel
+    rest = []
+    if hi > left:  # windows that begin before the place where the two part
+        rest.append((max(lo, left + 1), hi, (0, left, own[rel - left - 1])))
+    if lo <= min(hi, left, WINDOW - right - 1):
+        rest.append((lo, min(hi, left, WINDOW - right - 1), (1, right, own[rel + right])))
+    return (max(lo, WINDOW - right), min(hi, left)), rest
+
+
+def split_by_pivot(hot: DataFrame) -> DataFrame:
+    """shared (k, h, at, n) windows of each run and its anchor's pivot, and what is left of each run under a smaller anchor."""
+    pivots = hot.groupBy("anchor").agg(F.min(F.struct("bytes", "rel", "k", "h", "at")).alias("p"))
+    pivots = pivots.select("anchor", "p", F.explode(F.sequence(F.lit(0), F.lit(PARTS - 1))).alias("part"))
+    dealt = hot.withColumn("part", F.pmod(F.xxhash64("k", "h", "at"), F.lit(PARTS)).cast("int")).join(pivots, ["anchor", "part"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (b.slice(at, 1000) for b in batches for at in range(0, b.num_rows, 1000)):
+            shared, left = set(), []
+            for x in b.to_pylist():
+                p = x["p"]
+                if (x["k"], x["h"], x["at"]) == (p["k"], p["h"], p["at"]):
+                    continue
+                (lo, hi), rest = against_pivot(x["bytes"], x["rel"], x["n"], p["bytes"], p["rel"])
+                if lo <= hi:
+                    shared.add((x["k"], x["h"], x["at"] + x["rel"] - hi, hi - lo + 1))
+                    shared.add((p["k"], p["h"], p["at"] + p["rel"] - hi, hi - lo + 1))
+                for lo, hi, name in rest:
+                    skip = x["rel"] - hi
+                    anchor = xxhash.xxh3_64_intdigest(struct.pack("<qiiB", x["anchor"], *name)) - (1 << 63)
+                    left.append((x["k"], x["h"], anchor, x["at"] + skip, hi - lo + 1, hi, x["bytes"][skip : skip + hi - lo + WINDOW]))
+            out = [(k, h, None, at, n, None, None) for k, h, at, n in shared] + left
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), RUN.values())] if out else [pa.array([], t) for t in RUN.values()], list(RUN))
+
+    return dealt.select(*RUN, "p").mapInArrow(tidied(run), RUN_SCHEMA)
 
 
 def compare_runs(cut: DataFrame) -> DataFrame:
@@ -192,8 +264,7 @@ def compare_runs(cut: DataFrame) -> DataFrame:
         if held is not None and len(held):
             yield stretches(held)
 
-    cold = cut.where("bytes is not null").dropDuplicates(["anchor", "run"])
-    return cold.repartition("anchor").sortWithinPartitions("anchor").select("k", "h", "anchor", "at", "n", "rel", "bytes").mapInArrow(run, "k long, h long, at int, n int")
+    return cut.select(*RUN).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(tidied(run), "k long, h long, at int, n int")
 
 
 def covered(rows: DataFrame) -> DataFrame:
@@ -205,15 +276,23 @@ def covered(rows: DataFrame) -> DataFrame:
     runs = runs.withColumns(
         {
             "before": same(F.lag("run").over(ordered)), "after": same(F.lead("run").over(ordered)),
-            "many": F.min("run").over(w) != F.max("run").over(w), "hot": F.count("*").over(w) > HOT_RUNS,
+            "many": F.min("run").over(w) != F.max("run").over(w), "hot": F.count("*").over(w) > GROUP,
         }
-    ).where("before or after or many")
+    ).where("before or after or many or known")
     found = kept(runs)
-    whole = found.where("before or after").select("k", "h", "at", "n")
-    cut = kept(cut_out(found.where("many and not before"), rows))
-    windows = cut.where("bytes is null").select("k", "h", "anchor", "run", "rel", "at")
-    hot = windows.withColumn("c", F.count("*").over(W.partitionBy("anchor", "run", "rel"))).where("c > 1").select("k", "h", "at", F.lit(1).alias("n"))
-    return whole.unionByName(compare_runs(cut)).unionByName(hot)
+    spans = found.where("before or after or known").select("k", "h", "at", "n")
+    differing = found.where("many and not before")
+    groups, hot = cut_out(differing.where("not hot"), rows), differing.where("hot")
+    if hot.limit(1).count():
+        hot = on_disk(cut_out(hot, rows), "hot-runs")
+        while hot.limit(1).count():  # at most as often as an anchor has windows; written, as plans would nest
+            split = on_disk(split_by_pivot(hot), "pivot-split")
+            spans = spans.unionByName(split.where("anchor is null").select("k", "h", "at", "n"))
+            left = split.where("anchor is not null")
+            left = left.join(left.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1"), "anchor")
+            groups = groups.unionByName(left.where(F.col("c") <= GROUP).select(*RUN))
+            hot = on_disk(left.where(F.col("c") > GROUP).select(*RUN), "hot-runs")
+    return spans.unionByName(compare_runs(groups))
 
 
 def covered_bytes(size: int, at: np.ndarray, n: np.ndarray) -> np.ndarray:
@@ -257,5 +336,5 @@ def remove_repeats(docs: DataFrame, with_kept: bool = False) -> DataFrame:
         (raw if with_kept else F.lit(None).cast("binary")).alias("kept"),
     )
     cut = with_texts(spans, marked.where("touched").select("doc_id", "text", "k", "h"), "inner").select("doc_id", "text", "spans")
-    out = plain.unionByName(cut.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"))
+    out = plain.unionByName(cut.mapInArrow(tidied(run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"))
     return out if with_kept else out.drop("kept")
