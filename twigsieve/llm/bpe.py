@@ -8,11 +8,13 @@ and adds a w-arc to every state that has such a u-arc, leading where t's v-arc l
 All arcs with one label lead to one state, so a state is named by the last token read, and differs from the state it
 was copied from only by removed arcs. ``Automaton`` keeps just that difference (a token's parent state, the number of
 gadgets applied when it was copied, the removed arcs by the merge that removed them), and arcs of merged labels are
-found through their left half at the time they were added. ``explicit_automaton`` builds every arc for small merge
-lists; tests compare both.
+found through their left half at the time they were added. The whole table (states x tokens) would have 2.5 billion
+arcs for 50,000 tokens, so rows are filled as they are met and stay. ``explicit_automaton`` builds every arc; tests
+hold the table against it arc by arc, for merge lists and for the first merges of a real vocabulary.
 
-Encoding a pre-split word follows the single accepted path through the vocabulary's prefixes; transitions that were
-looked up stay in a table. Decoding concatenates arc labels.
+Encoding reads a pre-split word once, left to right. As every string has one accepted path, each prefix of the word
+has one state, its path's last token: the one token that ends there and has an arc from the state where it begins. So
+a byte costs a look-up for each token that ends at it, and nothing is taken back. Decoding concatenates arc labels.
 
 Defined cases: null text is empty (no ids, hash of the empty string); strings of added tokens in a text become their
 ids, as in the library; columns other than doc_id and text are ignored; an empty table gives no rows.
@@ -30,10 +32,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from twigsieve.llm.chunks import PIECE, WHITE, byte_alphabet, sub_batches
-from twigsieve.runtime import ship_package
+from twigsieve.runtime import ship_package, tidied, worker_state
 
-MEMO_PIECES = 300_000
-MEMO_ARCS = 400_000
+MEMO_PIECES = 150_000
+MEMO_ARCS = 200_000
 PRE_SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+")
 
 
@@ -50,8 +52,12 @@ class Automaton:
         self.tokens: dict[bytes, int] = {labels[t]: t for t in labels if len(labels[t]) == 1}
         for k, (u, v, w) in enumerate(merges):
             self._gadget(k, u, v, w)
-        self.longest = max(map(len, self.tokens), default=0)
-        self.table: dict[tuple[int, int], bool] = {}
+        self.ends: dict[bytes, int] = dict(self.tokens)  # every ending of a token; -1 if it is no token itself
+        for raw in self.tokens:
+            for i in range(1, len(raw)):
+                self.ends.setdefault(raw[i:], -1)
+        self.table: dict[int, bool] = {}
+        self.width = max(labels, default=0) + 1
 
     def _gadget(self, k: int, u: int, v: int, w: int) -> None:
         # can u be followed by v before this gadget? if not, no state has a w-arc
@@ -80,43 +86,38 @@ class Automaton:
     def arc(self, a: int, b: int) -> bool:
         if a < 0:
             return True
-        got = self.table.get((a, b))
+        key = a * self.width + b
+        got = self.table.get(key)
         if got is None:
             if len(self.table) >= MEMO_ARCS:
                 self.table.clear()
-            got = self.table[a, b] = self._arc(a, b, len(self.made) + 1)
+            got = self.table[key] = self._arc(a, b, len(self.made) + 1)
         return got
 
     def encode(self, word: bytes) -> list[int]:
-        """The one accepted path that spells word: depth first, longest labels first, dead (state, place) pairs kept."""
-        n, tokens = len(word), self.tokens
-        if (whole := tokens.get(word)) is not None:
+        """The one accepted path that spells word: the state of every prefix, then the path back from the last."""
+        whole = self.tokens.get(word)
+        if whole is not None:
             return [whole]
-        path: list[int] = []
-        at = 0
-        size = min(self.longest, n)
-        dead: set[tuple[int, int]] = set()
-        ends: list[int] = []
-        while at < n:
-            prev = path[-1] if path else -1
-            while size:
-                t = tokens.get(word[at : at + size])
-                if t is not None and (t, at + size) not in dead and self.arc(prev, t):
+        n, ends, arc = len(word), self.ends, self.arc
+        state = [-1] * (n + 1)
+        for i in range(1, n + 1):
+            j = i - 1
+            while True:
+                t = ends.get(word[j:i])
+                if t is None:
+                    raise ValueError("no path: a byte has no token")
+                if t >= 0 and arc(state[j], t):
+                    state[i] = t
                     break
-                size -= 1
-            if size:
-                path.append(t)
-                at += size
-                ends.append(size)
-                size = min(self.longest, n - at)
-            else:
-                if not path:
+                j -= 1
+                if j < 0:
                     raise ValueError("no path: a byte has no token")
-                back = ends.pop()
-                dead.add((path.pop(), at))
-                at -= back
-                size = back - 1
-        return path
+        out, i = [], n
+        while i:
+            out.append(state[i])
+            i -= len(self.labels[state[i]])
+        return out[::-1]
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join([self.labels[i] for i in ids])
@@ -205,18 +206,6 @@ class Remembered(dict):
         return got
 
 
-_memos: dict[int, Remembered] = {}
-
-
-def memo_of(tokenizer_json: str) -> Remembered:
-    """The automaton, compiled once for each worker process, with what it remembers."""
-    key = hash(tokenizer_json)
-    if key not in _memos:
-        _memos.clear()
-        _memos[key] = Remembered(Codec(tokenizer_json))
-    return _memos[key]
-
-
 def encode_documents(docs: DataFrame, tokenizer_json: str, with_ids: bool = False) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256 for every whole text; with_ids adds ids array<int> and decoded."""
     spark = docs.sparkSession
@@ -224,7 +213,7 @@ def encode_documents(docs: DataFrame, tokenizer_json: str, with_ids: bool = Fals
     held = spark.sparkContext.broadcast(tokenizer_json)  # the vocabulary file: a fixed size
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = memo_of(held.value)
+        memo = worker_state(("automaton", hash(held.value)), lambda: Remembered(Codec(held.value)))  # compiled once for each worker
         codec = memo.codec
         for b in batches:
             keys, texts = b.column("doc_id").to_pylist(), b.column("text").to_pylist()
@@ -253,4 +242,4 @@ def encode_documents(docs: DataFrame, tokenizer_json: str, with_ids: bool = Fals
                 yield pa.RecordBatch.from_pydict(cols)
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>, decoded string" * with_ids
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(tidied(run, keeps=True), schema)

@@ -270,7 +270,7 @@ def write_token_files(
 
     dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     dealt = (dealt.repartitionByRange(parts, "doc_id") if parts else dealt.repartitionByRange("doc_id")).sortWithinPartitions("doc_id", "text")
-    dealt.mapInArrow(tidied(shards), ROWS).write.parquet(path)
+    dealt.mapInArrow(tidied(shards, keeps=True), ROWS).write.parquet(path)
 
 
 def read_token_files(spark: SparkSession, path: str) -> DataFrame:
@@ -304,4 +304,4 @@ def read_token_files(spark: SparkSession, path: str) -> DataFrame:
                     }
                 )
 
-    return rows.select("part", "before", "payload").mapInArrow(tidied(documents), "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return rows.select("part", "before", "payload").mapInArrow(tidied(documents, keeps=True), "doc_id long, start long, n_tokens long, ids_crc32 long")
