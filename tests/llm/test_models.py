@@ -103,7 +103,7 @@ def test_neighbours_against_brute_force(spark):
     rows = {r.vec_id: r.embedding for r in v.collect()}
     want = brute(rows, [i for i in rows if i % 100 == 0], 10)
     got = {}
-    for r in neighbours.nearest(v, v["vec_id"] % 100 == 0, block=200, query_block=2).collect():
+    for r in neighbours.nearest(v, v["vec_id"] % 100 == 0, block=200).collect():
         got.setdefault(r.query_id, []).append((r["rank"], r.vec_id, r.score))
     assert got.keys() == want.keys()
     hits = sum(len({i for _, i, _ in got[q]} & {i for _, i in want[q]}) for q in want)

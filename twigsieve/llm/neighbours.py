@@ -5,12 +5,15 @@ array of (projection, vector). For a query a window centred on its own projectio
 double (virtual rehashing: no new tables), and each array entry that a window newly covers is a collision. A vector
 with THRESHOLD collisions is verified by its exact distance. A query stops at the radius where at least k verified
 vectors lie within the radius that the windows stand for, or enough vectors were verified; its k best of the block
-go on, and the k best over all blocks are the answer. Every vector is in one block and every query sees every
-block; queries come in blocks, too, so memory is bounded by the block sizes.
+go on, and the k best over all blocks are the answer. Every vector is in one block, and every query visits every
+block: a task holds one block and queries stream through it, so memory is bounded by the block. Vectors are repeated
+only where there are fewer blocks than cores.
 
 Defined cases: vectors that are null, zero, or hold null or non-finite components take no part as query or
-candidate; vectors meet only vectors of their own length; equal distances order by smaller id; repeated vectors are
-all candidates; a null id takes no part; fewer than k candidates are all returned; an empty table gives no rows.
+candidate; vectors meet only vectors of their own length; equal distances order by smaller id; a vector under several
+ids is a candidate under each; rows that repeat id and vector count once; of different vectors under one query id the
+least (by components) asks, so each id has one answer, and none of them is its candidate; a null id takes no part;
+fewer than k candidates are all returned; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -18,15 +21,14 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from twigsieve.runtime import ship_package
+from twigsieve.runtime import ship_package, tidied
 
 BLOCK = 16384
-QUERY_BLOCK = 2048
 PROJECTIONS = 96
 THRESHOLD = 57
 ENOUGH = 0.2
@@ -87,32 +89,45 @@ class Block:
         return self.ids[found_i][best], found_d[best]
 
 
-def nearest(vectors: DataFrame, is_query: Column, k: int = 10, block: int = BLOCK, query_block: int = QUERY_BLOCK, threshold: int = THRESHOLD, enough: float = ENOUGH) -> DataFrame:
+def nearest(vectors: DataFrame, is_query: Column, k: int = 10, block: int = BLOCK, threshold: int = THRESHOLD, enough: float = ENOUGH) -> DataFrame:
     """vectors(vec_id, embedding): query_id, rank, vec_id, score for each query's k nearest."""
-    ship_package(vectors.sparkSession)
+    spark = vectors.sparkSession
+    ship_package(spark)
     rows = vectors.where(usable(F.col("embedding")) & F.col("vec_id").isNotNull()).select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("v"), is_query.alias("is_query"))
-    n, n_queries = rows.agg(F.count("*"), F.coalesce(F.sum(F.col("is_query").cast("long")), F.lit(0))).first()
-    data_blocks, query_blocks = max(1, -(-n // block)), max(1, -(-n_queries // query_block))
+    blocks = max(1, -(-rows.count() // block))
+    shares = max(1, -(-2 * spark.sparkContext.defaultParallelism // blocks))  # of the queries
     h = F.xxhash64("vec_id", F.lit(5))
-    # a grid of (data block, query block): each side is repeated along the other's blocks
-    data = rows.select("vec_id", "v", F.pmod(h, F.lit(data_blocks)).alias("db"), F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1))).alias("qb"))
-    queries = rows.where("is_query").select("vec_id", "v", F.pmod(h, F.lit(query_blocks)).cast("int").alias("qb"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(data_blocks - 1).cast("long"))).alias("db"))
-
-    def meet(qs: pd.DataFrame, ds: pd.DataFrame) -> pd.DataFrame:
-        out = []
-        if len(qs) and len(ds):
-            size = ds["v"].map(len)
-            for width, part in ds.groupby(size):
-                own = qs[qs["v"].map(len) == width]
-                if not len(own):
-                    continue
-                part = part.sort_values("vec_id")
-                b = Block(part["vec_id"].to_numpy(np.int64), np.stack(part["v"].to_numpy()))
-                for qid, q in zip(own["vec_id"].to_numpy(np.int64), own["v"]):
-                    ids, d = b.search(int(qid), np.asarray(q, np.float64), k, threshold, enough)
-                    out.append(pd.DataFrame({"query_id": qid, "vec_id": ids, "score": d}))
-        return pd.concat(out) if out else pd.DataFrame({"query_id": pd.Series(dtype="int64"), "vec_id": pd.Series(dtype="int64"), "score": pd.Series(dtype="float64")})
-
-    partial = queries.groupBy("db", "qb").cogroup(data.groupBy("db", "qb")).applyInPandas(meet, "query_id long, vec_id long, score double")
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
+    data = rows.select("vec_id", "v", F.pmod(h, F.lit(blocks)).alias("block"), every(shares).alias("share"), F.lit(0).alias("asks"))
+    queries = rows.where("is_query").select("vec_id", "v", every(blocks).alias("block"), F.pmod(h, F.lit(shares)).alias("share"), F.lit(1).alias("asks"))
+    dealt = data.unionByName(queries.select(*data.columns)).repartition(blocks * shares, "block", "share").sortWithinPartitions("block", "share", "asks", "vec_id", "v")
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held, built, last = None, {}, {}, None
+        for b in (b.slice(at, 2000) for b in batches for at in range(0, b.num_rows, 2000)):
+            out: list[tuple[int, np.ndarray, np.ndarray]] = []
+            ids, asks = b.column("vec_id").to_numpy(), b.column("asks").to_numpy()
+            places = zip(b.column("block").to_pylist(), b.column("share").to_pylist())
+            for i, (place, x) in enumerate(zip(places, b.column("v"))):
+                if place != now:
+                    now, held, built, last = place, {}, {}, None
+                v = x.values.to_numpy()
+                if not asks[i]:
+                    own = held.setdefault(len(v), ([], []))
+                    if not own[0] or own[0][-1] != ids[i] or not np.array_equal(own[1][-1], v):
+                        own[0].append(int(ids[i]))
+                        own[1].append(v)
+                elif ids[i] != last:
+                    last = ids[i]
+                    if len(v) not in held:
+                        continue
+                    if len(v) not in built:
+                        built[len(v)] = Block(np.array(held[len(v)][0], np.int64), np.stack(held[len(v)][1]))
+                        held[len(v)] = ([], [])
+                    out.append((int(ids[i]), *built[len(v)].search(int(ids[i]), v, k, threshold, enough)))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat([q for q, _, _ in out], [len(f) for _, f, _ in out]), pa.int64()), pa.array(np.concatenate([f for _, f, _ in out])), pa.array(np.concatenate([d for _, _, d in out]))], ["query_id", "vec_id", "score"])
+
+    partial = dealt.mapInArrow(tidied(meet), "query_id long, vec_id long, score double")
     w = W.partitionBy("query_id").orderBy("score", "vec_id")
     return partial.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
