@@ -8,8 +8,9 @@ every leak within the bound is found.
 
 Items are held by every task, in blocks of at most ITEM_BYTES, one pass over the documents for each block.
 
-Defined cases: null or empty texts have no leak; items of fewer than MIN_WORDS words (null texts, too) aren't
-searched; repeated items each count; items with a null id take part under null; columns of docs stay, and columns
+Defined cases: null or empty texts have no leak; an item of fewer than 5 words may have no edit, so it is one piece,
+found word for word; items without a word (null texts, too) can't be found; equal distances order by item_id, nulls
+first; repeated items each count; items with a null id take part under null; columns of docs stay, and columns
 named like the results are replaced; empty tables on either side give no leak.
 """
 
@@ -25,10 +26,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from twigsieve.llm.chunks import sub_batches
-from twigsieve.runtime import ship_package
+from twigsieve.runtime import ship_package, tidied
 
 WORD = re.compile(r"\w+")
-MIN_WORDS = 5
 MAX_EDITS = 0.2
 ITEM_BYTES = 32 << 20
 
@@ -67,7 +67,7 @@ class Index:
     """Tables over a block of items."""
 
     def __init__(self, items: list[tuple[int | None, str | None]]):
-        self.items = [(k, w) for k, t in items if len(w := words_of(t)) >= MIN_WORDS]
+        self.items = [(k, w) for k, t in items if (w := words_of(t))]
         self.vocab = Vocabulary({w: i for i, w in enumerate(sorted({w for _, ws in self.items for w in ws}))})
         self.other = len(self.vocab)
         self.ids = [np.array([self.vocab[w] for w in ws], np.int64) for _, ws in self.items]
@@ -167,5 +167,5 @@ def find_leaks(docs: DataFrame, items: DataFrame) -> DataFrame:
                     part = b.slice(lo, hi - lo)
                     yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.array(got, kind)], part.schema.names)
 
-        out = out.mapInArrow(run, out.schema)
+        out = out.mapInArrow(tidied(run), out.schema)
     return out

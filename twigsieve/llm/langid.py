@@ -5,8 +5,9 @@ of an embedding table. A text's vector is the mean over all subwords of all its
 with a fitted temperature give calibrated probabilities. Since both layers are linear, prediction adds, per word, the
 product of embedding and layer, remembered by word.
 
-Training takes at most TRAIN_ROWS texts of each language (a hash of the id decides), and of a long text a stretch of
-TRAIN_WORDS words at a random place: a bounded sample. A fifth of it fits the temperature and the rejection threshold.
+Training takes at most TRAIN_ROWS whole texts of each language (a hash of the id decides): a bounded sample. A step
+takes stretches of up to WINDOW words at random places of its texts. A fifth of the sample fits the temperature and
+the rejection threshold.
 
 Defined cases: null text or text without a letter is ``und`` with score 0; rows with null lang don't train; nothing
 to learn from gives ``und`` for all; columns other than doc_id, text and lang are ignored.
@@ -14,31 +15,30 @@ to learn from gives ``und`` for all; columns other than doc_id, text and lang ar
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from twigsieve.llm.chunks import sub_batches
 from twigsieve.llm.sampling import bounded_sample, held_out
-from twigsieve.runtime import ship_package
+from twigsieve.runtime import ship_package, tidied
 
 BUCKETS = 1 << 15
 DIM = 16
 GRAMS = (2, 3, 4)
 TRAIN_ROWS = 400
-TRAIN_WORDS = 256
 EPOCHS = 12
 WINDOW = 64
 REJECT_SHARE = 0.001
 REJECT_MOST = 0.5
-MEMO_WORDS = 150_000
+MEMO_WORDS = 100_000
 UNKNOWN = "und"
-LETTER = re.compile(r"[^\W\d_]")
+LETTER = regex.compile(r"\p{L}")
 MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -95,11 +95,7 @@ def train(texts: list[str], langs: list[str], seed: int = 7, epochs: int = EPOCH
     y = np.array([labels.index(x) for x in langs])
     vocab: dict[str, int] = {}
 
-    def stretch(words: list[str]) -> list[str]:
-        at = int(rng.integers(0, max(1, len(words) - TRAIN_WORDS + 1)))
-        return words[at : at + TRAIN_WORDS]
-
-    docs = [np.array([vocab.setdefault(w, len(vocab)) for w in stretch(words_of(t))], np.int64) for t in texts]
+    docs = [np.array([vocab.setdefault(w, len(vocab)) for w in words_of(t)], np.int64) for t in texts]
     owner, bucket = subwords(list(vocab)) if vocab else (np.zeros(0, np.int64), np.zeros(0, np.int64))
     order = np.argsort(owner, kind="stable")
     bucket = bucket[order]
@@ -224,4 +220,4 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
                 )
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
-    return docs.mapInArrow(run, f"{fields}, lang_pred string, score double, rejected boolean")
+    return docs.mapInArrow(tidied(run), f"{fields}, lang_pred string, score double, rejected boolean")

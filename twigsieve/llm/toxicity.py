@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from twigsieve.llm.chunks import sub_batches
 from twigsieve.llm.sampling import bounded_sample, held_out
-from twigsieve.runtime import ship_package
+from twigsieve.runtime import ship_package, tidied
 
 # Families of identity terms that are swapped among themselves.
 IDENTITY_FAMILIES = [
@@ -164,7 +164,7 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, lam: f
                 [b.column("doc_id"), b.column("toxic"), b.column("weight"), pa.array(own, pa.list_(pa.int32())), pa.array(swap, pa.list_(pa.int32()))], ["doc_id", "toxic", "weight", "own", "swap"]
             )
 
-    got = rows.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "toxic", "weight").mapInArrow(extract, "doc_id long, toxic int, weight double, own array<int>, swap array<int>").toArrow()
+    got = rows.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "toxic", "weight").mapInArrow(tidied(extract), "doc_id long, toxic int, weight double, own array<int>, swap array<int>").toArrow()
     order = np.argsort(np.array(got["doc_id"].to_pylist(), np.int64), kind="stable")
     own, swap = got["own"].combine_chunks(), got["swap"].combine_chunks()
     as_np = lambda c, i: c[int(i)].values.to_numpy(zero_copy_only=False) if c[int(i)].is_valid else None
@@ -201,4 +201,4 @@ def predict(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> Data
                     score.append(m.score(set().union(*map(memo.__getitem__, set(WORD.findall(t.lower()))))))
                 yield pa.RecordBatch.from_arrays([keys.slice(lo, hi - lo), pa.array(score, pa.float64()), pa.array([int(s >= threshold) for s in score], pa.int32())], ["doc_id", "score", "predicted"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "doc_id long, score double, predicted int")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(tidied(run), "doc_id long, score double, predicted int")
