@@ -19,11 +19,13 @@ from pyspark.sql import functions as F
 
 from twigsieve.functions.match import envelope_hits, is_subsequence
 from twigsieve.operators import automaton, index, profiles as pf, verify
+from twigsieve.operators.columns import DocBatch
 from twigsieve.operators.encode import sequence_of
+from twigsieve.operators.settle import Settler, ranges
 from twigsieve.runtime import ship_package
 
 PROFILE_BLOCK = 20_000
-STEPPED = 48  # documents stepped through the index together
+PAIRS = 4_000_000  # candidates held at a time
 METHODS = ("envelope_sequential", "envelope_batch", "bottom_up", "top_down", "unshared", "sequence_scan", "label_index", "brute_force")
 COUNTERS = ("visits", "leaf_tests", "candidates", "matches", "transitions")
 
@@ -54,9 +56,9 @@ class Compiled:
         self.ids = [p for p, _ in rows]
         self.trees = [pf.parse(x) for _, x in rows]
         chains = [pf.chains(t) for t in self.trees]
-        self.plain = [c[0] if len(c) == 1 and not tested(t) else None for c, t in zip(chains, self.trees)]
-        self.descends = [any(a == "//" for a, _ in (c[0][1:] if c else [])) for c in chains]
-        self.paths = Paths()
+        self.settler = Settler(self.trees)
+        self.plain = np.array([len(c) == 1 and not tested(t) for c, t in zip(chains, self.trees)], bool)
+        self.descends = np.array([any(a == "//" for a, _ in (c[0][1:] if c else [])) for c in chains], bool)
         self.n_seq: list[int] = []
         labels: set[str] = set()
         seqs, refs = [], []
@@ -105,128 +107,99 @@ class Compiled:
                 else:
                     self.anyway.append(k)
 
-    def symbols_of(self, labels: list[str], depths: list[int], attrs: list[dict]) -> np.ndarray:
-        get = self.sym.get
+        # the index has its entries in its own order
+        self.entry_profile = np.array([refs[i][0] for i in (self.flat.refs if o.method in ("envelope_sequential", "envelope_batch") else range(len(refs)))], np.int64)
+        self.n_seq = np.array(self.n_seq, np.int64)
+
+    def sequences(self, b: DocBatch) -> list[np.ndarray]:
+        """Documents' sequences in the profiles' symbols; labels that no profile has are left out."""
         if self.o.values == "leaf":
-            labels, depths = with_values(labels, depths, attrs)
-        return np.array(sequence_of([get(x, 0) for x in labels], depths), np.int64)
-
-    def full(self, hits) -> list[int]:
-        """Profiles all of whose sequences hit."""
-        got: dict[int, set[int]] = {}
-        for i in hits:
-            k, no = self.refs[i]
-            got.setdefault(k, set()).add(no)
-        return [k for k, x in got.items() if len(x) == self.n_seq[k]]
-
-    def candidates(self, labels: list[str], depths: list[int], attrs: list[dict], count: dict[str, int]) -> list[int]:
-        m = self.o.method
-        if not labels:
-            return []
+            out = []
+            for i in range(b.n):
+                labels, depths = with_values(*b.tree(i))
+                out.append(np.array(sequence_of([self.sym.get(x, 0) for x in labels], depths), np.int64))
+        else:
+            flat, ends = b.sequences(b.symbols(self.sym.get))
+            out = np.split(flat, ends[1:-1]) if b.n else []
+        return [s[s > 0] for s in out]
+
+    def full(self, d: np.ndarray, entry: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(document, profile) pairs all of whose sequences hit."""
+        return self.counted(d, self.entry_profile[entry], self.n_seq)
+
+    def counted(self, d: np.ndarray, k: np.ndarray, need: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        key, n = np.unique(d * max(1, len(self.trees)) + k, return_counts=True)
+        k = key % max(1, len(self.trees))
+        ok = n == need[k]
+        return (key // max(1, len(self.trees)))[ok], k[ok]
+
+    def candidates(self, b: DocBatch, count: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        """(document, profile) pairs, in order of documents."""
+        m, none = self.o.method, (np.zeros(0, np.int64),) * 2
+        there = np.flatnonzero(b.sizes > 0)
+        if not self.trees or not len(there):
+            return none
         if m == "brute_force":
-            return list(range(len(self.trees)))
+            return np.repeat(there, len(self.trees)), np.tile(np.arange(len(self.trees)), len(there))
         if m == "label_index":
-            return [k for x in set(labels) for k in self.by_label.get(x, ())] + self.anyway
+            lists = [self.by_label.get(x, []) for x in b.names]
+            flat, sizes = np.array([k for x in lists for k in x], np.int64), np.array([len(x) for x in lists], np.int64)
+            has = np.unique(b.doc * len(b.names) + b.code)
+            owner, at = ranges((np.cumsum(sizes) - sizes)[has % len(b.names)], sizes[has % len(b.names)])
+            d, k = np.concatenate([(has // len(b.names))[owner], np.repeat(there, len(self.anyway))]), np.concatenate([flat[at], np.tile(np.array(self.anyway, np.int64), len(there))])
+            order = np.argsort(d, kind="stable")
+            return d[order], k[order]
         if m in ("bottom_up", "top_down", "unshared"):
-            found, moves = automaton.run(self.machine, labels, depths, attrs)
-            count["transitions"] += moves
-            got: dict[int, int] = {}
-            for k, _ in found:
-                got[k] = got.get(k, 0) + 1
-            return [k for k, n in got.items() if n == self.n_seq[k]]
-        doc = self.symbols_of(labels, depths, attrs)
+            d_out, k_out = [], []
+            values = bool(self.machine.values)
+            for i in there.tolist():
+                labels, depths, attrs = b.tree(i) if values else b.bare_tree(i)
+                found, moves = automaton.run(self.machine, labels, depths, attrs)
+                count["transitions"][i] += moves
+                d_out.append(np.full(len(found), i))
+                k_out += [k for k, _ in found]
+            return self.counted(np.concatenate(d_out), np.array(k_out, np.int64), self.n_seq)
+        seqs = self.sequences(b)
         if m == "sequence_scan":
-            count["leaf_tests"] += len(self.seqs)
             lo, hi, need = self.scan
-            return self.full(np.flatnonzero(index.FlatIndex.step(lo, hi, need, doc, doc))) if len(need) else []
-        raise AssertionError("envelope methods take batches")
-
-    def sequential_candidates(self, docs: list[tuple], counts: list[dict[str, int]]) -> list[list[int]]:
-        """Every document goes down the index by itself; many are stepped together, those of one sequence once."""
-        seqs = [self.symbols_of(*d) if d[0] else np.zeros(0, np.int64) for d in docs]
-        known = [s[s > 0] for s in seqs]
-        names: dict[bytes, int] = {}
-        which = [names.setdefault(s.tobytes(), len(names)) for s in known]
-        found: list[list[int]] = [[] for _ in names]
+            count["leaf_tests"][there] += len(self.seqs)
+            hits = [np.flatnonzero(index.FlatIndex.step(lo, hi, need, seqs[i], seqs[i])) if len(need) else none[0] for i in there.tolist()]
+            return self.full(np.repeat(there, [len(x) for x in hits]), np.concatenate(hits))
         if self.batch is None:
-            return [[] for _ in docs]
-        distinct = [None] * len(names)
-        for s, w in zip(known, which):
-            distinct[w] = s
-        order = sorted(range(len(names)), key=lambda w: len(distinct[w]))  # documents of like length share a table
-        for at in range(0, len(order), STEPPED):
-            part = order[at : at + STEPPED]
-            d, k, visits = self.batch.search([distinct[w] for w in part])
-            counts[0]["visits"] += sum(visits[:-1])
-            counts[0]["leaf_tests"] += visits[-1]
-            for i, e in zip(d.tolist(), k.tolist()):
-                found[part[i]].append(self.flat.refs[e])
-        full = [self.full(x) for x in found]
-        return [full[w] for w in which]
-
-    def batch_candidates(self, docs: list[tuple], count: dict[str, int], doc_fill: int = 8) -> list[list[int]]:
-        """The batch method: documents get an index, too; both trees are descended together."""
-        seqs = [self.symbols_of(*d) for d in docs]
-        out: list[set[int]] = [set() for _ in docs]
-        if not self.refs:
-            return [[] for _ in docs]
-        own = index.packed_tree([s.tolist() for s in seqs], list(range(len(docs))), doc_fill)
-
-        def descend(node: index.Node) -> None:
-            for e in node.entries:
-                box = index.box_of(e)
-                if isinstance(e, index.Node):
-                    lo, hi = np.array(box.lo), np.array(box.hi)
-                    hits, visits = self.flat.search(lo, hi)
-                    count["visits"] += sum(visits)
-                    if len(hits):
-                        below(e, hits)
-
-        def below(node: index.Node, entries: np.ndarray) -> None:
-            """Only entries that met the node's envelope go on to its children."""
-            lo, hi, need = (x[entries] for x in self.flat.entries)
-            for e in node.entries:
-                box = index.box_of(e)
-                ok = entries[index.FlatIndex.step(lo, hi, need, np.array(box.lo), np.array(box.hi))]
-                count["leaf_tests" if not isinstance(e, index.Node) else "visits"] += len(entries)
-                if len(ok):
-                    if isinstance(e, index.Node):
-                        below(e, ok)
-                    else:
-                        out[e[1]].update(ok.tolist())
-
-        if own.root.level == 0:
-            hits, visits = self.flat.search(np.array(own.root.box.lo), np.array(own.root.box.hi))
-            count["visits"] += sum(visits)
-            below(own.root, hits) if len(hits) else None
+            return none
+        # documents of one sequence go down once; each counts its own descent
+        names: dict[bytes, int] = {}
+        which = np.array([names.setdefault(seqs[i].tobytes(), len(names)) for i in there.tolist()], np.int64)
+        distinct = [np.frombuffer(x, np.int64) for x in names]
+        d, e, visits, tests = self.batch.search(distinct) if m == "envelope_sequential" else self.batch.paired(distinct)
+        if m == "envelope_sequential":
+            count["visits"][there] += visits[which]
+            count["leaf_tests"][there] += tests[which]
         else:
-            descend(own.root)
-        return [self.full(self.flat.refs[i] for i in x) for x in out]
-
-    def verified(self, cand: list[int], labels: list[str], depths: list[int], attrs: list[dict]) -> list[int]:
-        """Exact answers. A plain chain is settled by the document's label paths, which are looked at once per worker; an
-        exact automaton has settled it before; twigs and conditions are evaluated on the tree."""
-        if not cand or not self.o.exact:
-            return sorted(cand)
+            _, lead = np.unique(which, return_index=True)
+            count["visits"][there[lead]] += visits
+            count["leaf_tests"][there[lead]] += tests
+        d, k = self.full(d, e)
+        n = np.bincount(d, minlength=len(distinct))
+        owner, at = ranges((np.cumsum(n) - n)[which], n[which])
+        return there[owner], k[at]
+
+    def verified(self, b: DocBatch, d: np.ndarray, k: np.ndarray) -> np.ndarray:
+        """Which candidates are exact answers? An exact automaton has settled plain chains before."""
+        if not self.o.exact:
+            return np.ones(len(d), bool)
         ordered = self.o.semantics == "ordered"
-        settled = self.o.method in ("bottom_up", "top_down", "unshared") and self.o.axes == "exact"
-        t, ends, out = None, None, []
-        for k in sorted(cand):
-            steps = self.plain[k]
-            if steps is not None and not (ordered and self.descends[k]):
-                if settled:
-                    out.append(k)
-                    continue
-                if ends is None:
-                    ends = self.paths.of(labels, depths)
-                last = steps[-1][1]
-                if any(self.paths.fits(p, k, steps) for p in (ends.get(last, ()) if last != "*" else set().union(*ends.values()))):
-                    out.append(k)
-                continue
-            if t is None:
-                t = verify.Tree(labels, depths, attrs)
-            if (verify.matches_ordered if ordered else verify.matches)(self.trees[k], t):
-                out.append(k)
+        out = np.zeros(len(d), bool)
+        if self.o.method in ("bottom_up", "top_down", "unshared") and self.o.axes == "exact":
+            out |= self.plain[k] & ~(ordered & self.descends[k])
+        one_by_one = ~out & (self.settler.alone[k] | (ordered & ~(self.plain[k] & ~self.descends[k])) | (b.levels > 63))
+        rest = np.flatnonzero(~out & ~one_by_one)
+        out[rest] = self.settler.holds(b, d[rest], k[rest])
+        of, t = -1, None
+        for i in np.flatnonzero(one_by_one).tolist():
+            if d[i] != of:
+                of, t = d[i], verify.Tree(*b.tree(int(d[i])))
+            out[i] = (verify.matches_ordered if ordered else verify.matches)(self.trees[k[i]], t)
         return out
 
 
@@ -234,51 +207,6 @@ def tested(s: pf.Step) -> bool:
     return bool(s.tests) or any(map(tested, s.children))
 
 
-class Paths:
-    """Label paths by number, and which chains end on them."""
-
-    def __init__(self, most: int = 1_000_000):
-        self.number: dict[tuple[int, str], int] = {}
-        self.labels: list[tuple[str, ...]] = []
-        self.known: dict[tuple[int, int], bool] = {}
-        self.most = most
-
-    def of(self, labels: list[str], depths: list[int]) -> dict[str, set[int]]:
-        if len(self.known) > self.most or len(self.labels) > self.most:
-            self.__init__(self.most)
-        out: dict[str, set[int]] = {}
-        above = [-1] * (max(depths, default=0) + 2)
-        for x, d in zip(labels, depths):
-            key = (above[d], x)
-            p = self.number.get(key)
-            if p is None:
-                p = self.number[key] = len(self.labels)
-                self.labels.append((*(self.labels[key[0]] if key[0] >= 0 else ()), x))
-            above[d + 1] = p
-            out.setdefault(x, set()).add(p)
-        return out
-
-    def fits(self, path: int, k: int, steps: list[tuple[str, str]]) -> bool:
-        got = self.known.get((path, k))
-        if got is None:
-            got = self.known[path, k] = chain_ends(self.labels[path], steps)
-        return got
-
-
-def chain_ends(path: tuple[str, ...], steps: list[tuple[str, str]]) -> bool:
-    """Does the chain match this path from its root to its last node?"""
-    at = {len(path) - 1}  # places where the step below could stand
-    for n in range(len(steps) - 1, -1, -1):
-        axis, label = steps[n]
-        here = {i for i in at if label in ("*", path[i])}
-        if n == 0:
-            return bool(here) if axis == "//" else 0 in here
-        at = {i - 1 for i in here if i} if axis == "/" else set(range(max(here, default=0)))
-        if not at:
-            return False
-    return False
-
-
 def state_values(trees: list[pf.Step]) -> dict:
     """(profile, chain, step) -> the equality its step asks for."""
     out = {}
@@ -365,40 +293,32 @@ def match(docs: DataFrame, profiles: DataFrame, measures: bool = False, rank: di
         got = match(firsts, profiles, False, rank, block, **{**options, "dedup": False})
         members = keyed.select("shape", F.col("doc_id").alias("member"))
         return got.join(firsts.select("doc_id", "shape"), "doc_id").join(members, "shape").select(F.col("member").alias("doc_id"), "profile_id")
-    out = None
+    out, blocks = None, 0
     for rows in profile_blocks(profiles, block):
+        blocks += 1
         held = spark.sparkContext.broadcast(rows)  # `block` profiles, about
 
         def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
             c = Compiled(held.value, o, rank)
-            for b in batches:
-                docs_ = list(zip(b.column("labels").to_pylist(), b.column("depths").to_pylist(), [[dict(x) if x else {} for x in a] for a in b.column("attrs").to_pylist()]))
-                keys, counts = b.column("doc_id").to_pylist(), []
-                cands: list[list[int]] = []
-                for at in range(0, len(docs_), o.batch):
-                    part = docs_[at : at + o.batch]
-                    counts += [dict.fromkeys(COUNTERS, 0) for _ in part]
-                    if o.method == "envelope_sequential":
-                        cands += c.sequential_candidates(part, counts[at:]) if part else []
-                    elif o.method == "envelope_batch":
-                        cands += c.batch_candidates(part, counts[at])
+            ids = np.array(c.ids, np.int64)
+            step = o.batch if o.method != "brute_force" else max(1, min(o.batch, PAIRS // max(1, len(ids))))
+            for whole in batches:
+                for at in range(0, whole.num_rows, step):
+                    b = whole.slice(at, step)
+                    keys, docs_ = b.column("doc_id"), DocBatch(b.column("labels"), b.column("depths"), b.column("attrs"))
+                    count = {x: np.zeros(docs_.n, np.int64) for x in COUNTERS}
+                    d, k = c.candidates(docs_, count)
+                    hit = c.verified(docs_, d, k)
+                    if measures:
+                        count["candidates"], count["matches"] = np.bincount(d, minlength=docs_.n), np.bincount(d[hit], minlength=docs_.n)
+                        yield pa.RecordBatch.from_arrays([keys, *[pa.array(count[x], pa.int64()) for x in COUNTERS]], ["doc_id", *COUNTERS])
                     else:
-                        cands += [c.candidates(*d, counts[at + i]) for i, d in enumerate(part)]
-                doc_out, prof_out = [], []
-                for k, d, cand, n in zip(keys, docs_, cands, counts):
-                    hit = c.verified(cand, *d)
-                    n["candidates"], n["matches"] = len(cand), len(hit)
-                    doc_out += [k] * len(hit)
-                    prof_out += [c.ids[i] for i in hit]
-                if measures:
-                    yield pa.RecordBatch.from_pydict({"doc_id": pa.array(keys, pa.int64()), **{x: pa.array([n[x] for n in counts], pa.int64()) for x in COUNTERS}})
-                else:
-                    yield pa.RecordBatch.from_pydict({"doc_id": pa.array(doc_out, pa.int64()), "profile_id": pa.array(prof_out, pa.int64())})
+                        yield pa.RecordBatch.from_arrays([keys.take(pa.array(d[hit])), pa.array(ids[k[hit]])], ["doc_id", "profile_id"])
 
         schema = "doc_id long, " + (", ".join(f"{x} long" for x in COUNTERS) if measures else "profile_id long")
         part = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "labels", "depths", "attrs").mapInArrow(run, schema)
         out = part if out is None else out.unionByName(part)
-    if measures and block < PROFILE_BLOCK:
+    if measures and blocks > 1:
         out = out.groupBy("doc_id").agg(*[F.sum(x).alias(x) for x in COUNTERS])
     return out
 

@@ -238,21 +238,23 @@ class FlatIndex:
 
 
 class Occurrences:
-    """Where the next symbol of a range stands, for a batch of documents: a table by (document, place, symbol), and its
-    minima over 2, 4, 8, ... neighbouring symbols, so that any range is two look-ups."""
+    """Where the next place stands that can hold a symbol of a range, for documents or for envelopes of documents: a
+    table by (row, place, symbol), and its minima over 2, 4, 8, ... neighbouring symbols, so that any range is two
+    look-ups. lo and hi are rows x places; an empty range (lo above hi) holds nothing."""
 
-    def __init__(self, docs: list[np.ndarray], n_symbols: int, widest: int):
-        self.places = max((len(d) for d in docs), default=0)
+    def __init__(self, lo: np.ndarray, hi: np.ndarray, n_symbols: int, widest: int):
+        n, self.places = lo.shape
         kind = np.uint8 if self.places < 254 else np.uint16 if self.places < 65_000 else np.uint32
         self.none = self.places + 1
-        table = np.full((len(docs), self.places + 2, n_symbols + 1), self.none, kind)
-        padded = np.zeros((len(docs), self.places), np.int64)
-        for i, d in enumerate(docs):
-            padded[i, : len(d)] = d
-        rows = np.arange(len(docs))
+        table = np.full((n, self.places + 2, n_symbols + 1), self.none, kind)
+        rows, symbols, single = np.arange(n), np.arange(n_symbols + 1), bool((lo >= hi).all())
         for p in range(self.places - 1, -1, -1):
             table[:, p] = table[:, p + 1]
-            table[rows, p, padded[:, p]] = p + 1
+            if single:
+                there = lo[:, p] == hi[:, p]
+                table[rows[there], p, lo[there, p]] = p + 1
+            else:
+                table[:, p][(symbols >= lo[:, p, None]) & (symbols <= hi[:, p, None])] = p + 1
         self.levels, step = [table.ravel()], 1
         self.row, self.doc = n_symbols + 1, (self.places + 2) * (n_symbols + 1)
         while 2 * step <= widest:
@@ -268,10 +270,32 @@ class Occurrences:
         return np.minimum(self.flat[base + lo], self.flat[base + hi - (1 << level) + 1])
 
 
+class DocLevels:
+    """Documents' sequences in order, and envelopes of `fill` neighbours, of those again, up to one: (lo, hi) by level."""
+
+    def __init__(self, docs: list[np.ndarray], fill: int):
+        self.order = sorted(range(len(docs)), key=lambda i: docs[i].tolist())
+        self.fill = fill
+        width = max(1, max(map(len, docs), default=0))
+        lo, hi = np.ones((len(docs), width), np.int64), np.zeros((len(docs), width), np.int64)
+        for row, i in enumerate(self.order):
+            lo[row, : len(docs[i])] = hi[row, : len(docs[i])] = docs[i]
+        self.levels = [(lo, hi)]
+        while len(lo) > 1:
+            at = np.arange(0, len(lo), fill)
+            empty = lo > hi
+            low = np.minimum.reduceat(np.where(empty, np.iinfo(np.int64).max, lo), at, axis=0)
+            high = np.maximum.reduceat(np.where(empty, -1, hi), at, axis=0)
+            lo, hi = np.where(high < 0, 1, low), np.where(high < 0, 0, high)
+            self.levels.append((lo, hi))
+
+
 class BatchIndex:
     """A FlatIndex searched for many documents at once: the frontier is an array of (document, node) pairs that shrinks
     with every position of the envelopes."""
 
+    TOGETHER = 48  # rows of a table of occurrences, which then stays in the processor's cache
+
     def __init__(self, flat: FlatIndex, n_symbols: int):
         self.n_symbols = n_symbols
         self.steps = []
@@ -283,32 +307,88 @@ class BatchIndex:
             self.steps.append((lo.astype(np.int64), hi.astype(np.int64), need, np.log2(span).astype(np.int64), order, count, np.cumsum(count) - count))
         self.widest = max((int((hi - lo + 1).max(initial=1)) for lo, hi, *_ in self.steps), default=1)
 
-    def search(self, docs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, list[int]]:
-        """(document, entry) pairs that hit, and comparisons on each level. docs hold known symbols only."""
-        occ = Occurrences(docs, self.n_symbols, self.widest)
-        d, k, visits = np.arange(len(docs)), np.zeros(len(docs), np.int64), []
-        for lo, hi, need, level, order, count, first in self.steps:
-            inside = k < len(count)
-            d, k = d[inside], k[inside]
-            n = count[k]
-            at = np.repeat(first[k] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-            d, k = np.repeat(d, n), order[at]
-            visits.append(len(k))
-            place, done_d, done_k, i = np.zeros(len(k), np.int64), [], [], 0
-            while len(k):
-                full = need[k] <= i
-                if full.any():
-                    done_d.append(d[full])
-                    done_k.append(k[full])
-                    d, k, place = d[~full], k[~full], place[~full]
-                    if not len(k):
-                        break
-                place = occ.after(d, place, lo[k, i], hi[k, i], level[k, i]).astype(np.int64)
-                alive = place < occ.none
-                d, k, place = d[alive], k[alive], place[alive]
-                i += 1
-            d, k = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (done_d, done_k))
-        return d, k, visits
+    def _children(self, step: int, d: np.ndarray, k: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        *_, order, count, first = self.steps[step]
+        inside = k < len(count)
+        d, k = d[inside], k[inside]
+        n = count[k]
+        at = np.repeat(first[k] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        return np.repeat(d, n), order[at]
+
+    def _pass(self, step: int, occ: Occurrences, d: np.ndarray, k: np.ndarray) -> np.ndarray:
+        """Which of the pairs (row of occ, node of this step) pass?"""
+        lo, hi, need, level, *_ = self.steps[step]
+        out, rows = np.zeros(len(k), bool), np.arange(len(k))
+        place, i = np.zeros(len(k), np.int64), 0
+        while len(k):
+            full = need[k] <= i
+            if full.any():
+                out[rows[full]] = True
+                d, k, place, rows = d[~full], k[~full], place[~full], rows[~full]
+                if not len(k):
+                    break
+            place = occ.after(d, place, lo[k, i], hi[k, i], level[k, i]).astype(np.int64)
+            alive = place < occ.none
+            d, k, place, rows = d[alive], k[alive], place[alive], rows[alive]
+            i += 1
+        return out
+
+    def search(self, docs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(document, entry) pairs that hit, and each document's comparisons with nodes and with entries. docs hold
+        known symbols only; each goes down by itself."""
+        found, visits, tests = [], np.zeros(len(docs), np.int64), np.zeros(len(docs), np.int64)
+        by_length = sorted(range(len(docs)), key=lambda i: len(docs[i]))  # documents of like length share a table
+        for at in range(0, len(by_length), self.TOGETHER):
+            part = np.array(by_length[at : at + self.TOGETHER])
+            width = max(1, max(len(docs[i]) for i in part))
+            lo, hi = np.ones((len(part), width), np.int64), np.zeros((len(part), width), np.int64)
+            for row, i in enumerate(part):
+                lo[row, : len(docs[i])] = hi[row, : len(docs[i])] = docs[i]
+            occ = Occurrences(lo, hi, self.n_symbols, self.widest)
+            d, k = np.arange(len(part)), np.zeros(len(part), np.int64)
+            for step in range(len(self.steps)):
+                d, k = self._children(step, d, k)
+                (tests if step == len(self.steps) - 1 else visits)[part] += np.bincount(d, minlength=len(part))
+                ok = self._pass(step, occ, d, k)
+                d, k = d[ok], k[ok]
+            found.append((part[d], k))
+        d, k = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (zip(*found) if found else ((), ())))
+        return d, k, visits, tests
+
+    def paired(self, docs: list[np.ndarray], fill: int = 8) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """The same pairs by going down both trees together: a frontier of (node of documents, node of profiles) pairs
+        takes one level of each in a step; below the lower of the two roots only the other tree goes on. A shared
+        comparison counts for the first document under its node."""
+        own = DocLevels(docs, fill)
+        visits, tests = np.zeros(len(docs), np.int64), np.zeros(len(docs), np.int64)
+        d, k, height, step = np.zeros(1, np.int64), np.zeros(1, np.int64), len(own.levels) - 1, 0
+        while step < len(self.steps) or height > 0:
+            if height > 0:
+                height -= 1
+                d, k = np.repeat(d * fill, fill) + np.tile(np.arange(fill), len(d)), np.repeat(k, fill)
+                there = d < len(own.levels[height][0])
+                d, k = d[there], k[there]
+            if step < len(self.steps):
+                d, k = self._children(step, d, k)
+                step += 1
+            order = np.argsort(d, kind="stable")
+            d, k = d[order], k[order]
+            span = fill**height
+            leaf = step == len(self.steps) and height == 0
+            (tests if leaf else visits)[:] += np.bincount(np.minimum(d * span, len(docs) - 1), minlength=len(docs))
+            lo, hi = own.levels[height]
+            nodes, row = np.unique(d, return_inverse=True)
+            ok = np.zeros(len(d), bool)
+            for at in range(0, len(nodes), self.TOGETHER):
+                part = nodes[at : at + self.TOGETHER]
+                of = slice(*np.searchsorted(row, [at, at + len(part)]))
+                used = max(1, int((lo[part] <= hi[part]).any(axis=0).nonzero()[0].max(initial=0)) + 1)
+                ok[of] = self._pass(step - 1, Occurrences(lo[part, :used], hi[part, :used], self.n_symbols, self.widest), row[of] - at, k[of])
+            d, k = d[ok], k[ok]
+        back = np.array(own.order, np.int64)
+        out_v, out_t = np.zeros(len(docs), np.int64), np.zeros(len(docs), np.int64)
+        out_v[back], out_t[back] = visits, tests
+        return back[d], k, out_v, out_t
 
 
 def bulk_tables(seqs: DataFrame, max_fill: int = MAX_FILL) -> tuple[DataFrame, DataFrame, int]:
