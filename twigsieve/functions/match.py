@@ -24,6 +24,13 @@ def envelopes_meet(lo: Column, hi: Column, min_len: Column, doc_lo: Column, doc_
     return F.aggregate(spans, F.lit(0), step) == min_len
 
 
+def envelope_contains(lo: Column, hi: Column, inner_lo: Column, inner_hi: Column) -> Column:
+    """Does the first envelope hold the second at all of the second's places?"""
+    pairs = F.arrays_zip(inner_lo.alias("lo"), inner_hi.alias("hi"))
+    inside = F.transform(pairs, lambda x, i: F.coalesce((F.get(lo, i) <= x["lo"]) & (x["hi"] <= F.get(hi, i)), F.lit(False)))
+    return F.forall(inside, lambda x: x)
+
+
 FIRST = 0x4E00  # symbols as code points from here: one character each, in the symbols' order
 
 

@@ -20,9 +20,9 @@ from pyspark.sql import functions as F
 from twigsieve.functions.match import envelope_hits, is_subsequence
 from twigsieve.operators import automaton, index, profiles as pf, verify
 from twigsieve.operators.columns import DocBatch
-from twigsieve.operators.encode import sequence_of
+from twigsieve.operators.encode import as_symbols, label_counts, lps, sequence_of, symbols
 from twigsieve.operators.settle import Settler, ranges
-from twigsieve.runtime import ship_package
+from twigsieve.runtime import on_disk, ship_package
 
 PROFILE_BLOCK = 20_000
 PAIRS = 4_000_000  # candidates held at a time
@@ -284,6 +284,8 @@ def match(docs: DataFrame, profiles: DataFrame, measures: bool = False, rank: di
     o = Options(**options)
     if o.method not in METHODS:
         raise ValueError(f"unknown method {o.method}")
+    if rank is None and o.order != "alpha":
+        rank = {r["label"]: r["sym"] for r in symbols(label_counts(docs), o.order).collect()}  # the tag vocabulary
     spark = docs.sparkSession
     ship_package(spark)
     if o.dedup:
@@ -333,10 +335,7 @@ def envelope_native(docs: DataFrame, doc_seqs: DataFrame, entries: DataFrame, no
 
     doc_seqs(doc_id, seq), entries(profile_id, chain_no, seq, node_id), nodes(level, node_id, parent_id, lo, hi, min_len).
     """
-    front = doc_seqs.join(nodes.where(F.col("level") == height - 1).select("node_id", "lo", "hi", "min_len"), envelope_hits(F.col("lo"), F.col("hi"), F.col("min_len"), F.col("seq")), "inner").select("doc_id", "seq", "node_id")
-    for level in range(height - 2, -1, -1):
-        below = nodes.where(F.col("level") == level).select(F.col("node_id").alias("child"), F.col("parent_id").alias("node_id"), "lo", "hi", "min_len")
-        front = front.join(below, "node_id").where(envelope_hits(F.col("lo"), F.col("hi"), F.col("min_len"), F.col("seq"))).select("doc_id", "seq", F.col("child").alias("node_id"))
+    front = reach(doc_seqs, nodes, height)
     hit = front.join(entries.select("node_id", "profile_id", "chain_no", F.col("seq").alias("own")), "node_id").where(is_subsequence(F.col("own"), F.col("seq")))
     got = hit.groupBy("doc_id", "profile_id").agg(F.count_distinct("chain_no").alias("n"))
     return got.join(n_chains, "profile_id").where("n = chains").select("doc_id", "profile_id")
@@ -369,6 +368,149 @@ def relational(nodes: DataFrame, chain_steps: DataFrame) -> DataFrame:
     return got.join(chains, "profile_id").where("n = chains").select("doc_id", "profile_id")
 
 
+def relational_automaton(nodes: DataFrame, chain_steps: DataFrame) -> DataFrame:
+    """Matches of chain profiles by the shared bottom-up automaton as a transition table: a round of joins takes every
+    reached (node, state) to its parent ('/') or to all nodes above it ('//'). Conditions aren't looked at."""
+    moves = automaton.tables(chain_steps).select(F.col("src"), "axis", F.col("label").alias("move"), "dst")
+    finals = automaton.final_states(chain_steps)
+    longest = chain_steps.agg(F.max("step_no")).first()[0]
+    node = nodes.select("doc_id", "pre", "last", "parent_pre", "label")
+    reached = node.join(moves.where("src = ''"), F.col("label") == F.col("move")).select("doc_id", "pre", "parent_pre", F.col("dst").alias("state"))
+    out = None
+    for k in range((longest if longest is not None else -1) + 1):
+        found = reached.join(finals, "state").where("NOT rooted OR pre = 0").select("doc_id", "profile_id", "chain_no")
+        out = found if out is None else out.unionByName(found)
+        if k < longest:
+            ready = reached.join(moves.where("src != ''"), F.col("state") == F.col("src")).select("doc_id", F.col("pre").alias("low"), F.col("parent_pre").alias("up"), "axis", F.col("move").alias("label"), "dst")
+            above = ready.join(node, ["doc_id", "label"]).where("if(axis = '/', pre = up, pre < low AND low <= last)")
+            reached = on_disk(above.select("doc_id", "pre", "parent_pre", F.col("dst").alias("state")).distinct(), "reached", small=True)
+    if out is None:
+        return nodes.sparkSession.createDataFrame([], "doc_id long, profile_id long")
+    chains = chain_steps.groupBy("profile_id").agg(F.count_distinct("chain_no").alias("chains"))
+    got = out.groupBy("doc_id", "profile_id").agg(F.count_distinct("chain_no").alias("n"))
+    return got.join(chains, "profile_id").where("n = chains").select("doc_id", "profile_id")
+
+
+def test_holds(attrs: str = "attrs", tests: str = "tests"):
+    """Do a node's values pass all conditions? Numbers compare as numbers where both sides are."""
+    have = f"{attrs}[if(t.name = 'text()', 'text', t.name)]"
+    a, b = f"try_cast({have} AS double)", "try_cast(t.value AS double)"
+    order = f"CASE WHEN {a} IS NOT NULL AND {b} IS NOT NULL THEN CASE WHEN {a} < {b} THEN -1 WHEN {a} > {b} THEN 1 ELSE 0 END WHEN {have} < t.value THEN -1 WHEN {have} > t.value THEN 1 ELSE 0 END"
+    one = f"CASE t.op WHEN '' THEN true WHEN '=' THEN {order} = 0 WHEN '!=' THEN {order} != 0 WHEN '<' THEN {order} < 0 WHEN '<=' THEN {order} <= 0 WHEN '>' THEN {order} > 0 ELSE {order} >= 0 END"
+    return F.expr(f"forall({tests}, t -> {have} IS NOT NULL AND {one})")
+
+
+def verify_native(candidates: DataFrame, nodes: DataFrame, profile_nodes: DataFrame) -> DataFrame:
+    """candidates(doc_id, profile_id) that hold, by joins alone: from the profiles' lowest steps up, the nodes at which a
+    step and all below it hold. nodes: trees.explode_nodes; profile_nodes: profiles.PROFILE_NODE."""
+    deepest = profile_nodes.agg(F.max("level")).first()[0]
+    if deepest is None:
+        return candidates.limit(0)
+    wanted = on_disk(candidates, "wanted").join(profile_nodes, "profile_id")
+    at = nodes.select("doc_id", "pre", "last", "parent_pre", F.col("label").alias("own"), "attrs")
+    sat = None
+    for level in range(deepest, -1, -1):
+        step = wanted.where(F.col("level") == level)
+        by_label = step.where("label != '*'").join(at.withColumnRenamed("own", "label"), ["doc_id", "label"])
+        any_label = step.where("label = '*'").join(at.drop("own"), "doc_id").select(*by_label.columns)
+        rows = by_label.unionByName(any_label).where(test_holds()).select("doc_id", "profile_id", "q", "qparent", "axis", "n_children", "pre", "last", "parent_pre")
+        if sat is not None:
+            below = sat.select("doc_id", "profile_id", F.col("qparent").alias("q"), F.col("q").alias("child"), F.col("axis").alias("how"), F.col("pre").alias("low"), F.col("parent_pre").alias("up"))
+            met = rows.where("n_children > 0").join(below, ["doc_id", "profile_id", "q"]).where("if(how = '/', up = pre, low > pre AND low <= last)")
+            same = [F.any_value(c).alias(c) for c in ("qparent", "axis", "n_children", "last", "parent_pre")]
+            upper = met.groupBy("doc_id", "profile_id", "q", "pre").agg(F.count_distinct("child").alias("n"), *same).where("n = n_children").select(*rows.columns)
+            rows = rows.where("n_children = 0").unionByName(upper)
+        sat = rows
+    return sat.where("axis = '//' OR pre = 0").select("doc_id", "profile_id").distinct()
+
+
+def match_partitioned(docs: DataFrame, profiles: DataFrame, part: int = 10_000, shares: int = 8, exact: bool = True) -> DataFrame:
+    """(doc_id, profile_id) with the index in parts of `part` entries, none of them on the driver.
+
+    The levels above the parts are tables, which documents go down by joins; only (document, part) rows that pass a
+    part's envelope move. A task holds one part and searches the documents that reach it; a part is repeated for
+    `shares` shares of them, so one that all documents reach isn't one task's. Candidates meet their documents and
+    profiles again to be verified.
+    """
+    spark = docs.sparkSession
+    steps = pf.parsed(profiles.where("active") if "active" in profiles.columns else profiles)
+    way = F.sort_array(F.collect_list(F.struct((-F.col("step_no")).alias("k"), "label")))
+    chains = steps.groupBy("profile_id", "chain_no").agg(F.transform(F.filter(way, lambda x: x["label"] != "*"), lambda x: x["label"]).alias("seq"))
+    chains = on_disk(chains, "part-chains")
+    words = sorted(r[0] for r in chains.select(F.explode("seq")).distinct().collect())  # the profiles' tag vocabulary
+    sym = {x: i + 1 for i, x in enumerate(words)}
+    numbered = as_symbols(chains, sym).withColumn("entry_id", F.xxhash64("profile_id", "chain_no"))
+    nodes, entries, height = index.bulk_tables(numbered, part)
+    nodes, entries = on_disk(nodes, "part-nodes"), on_disk(entries, "part-entries")
+    seqs = as_symbols(lps(docs), sym).select("doc_id", F.filter("seq", lambda s: s > 0).alias("seq"))
+    front = reach(seqs, nodes, height)
+    asks = front.select("node_id", F.pmod(F.xxhash64("doc_id"), F.lit(shares)).cast("int").alias("share"), F.lit(1).alias("asks"), F.col("doc_id").alias("id"), F.lit(0).alias("chain_no"), "seq")
+    held = entries.select("node_id", F.explode(F.sequence(F.lit(0), F.lit(shares - 1))).alias("share"), F.lit(0).alias("asks"), F.col("profile_id").alias("id"), "chain_no", "seq")
+    n_symbols = len(sym)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, own, found = None, [], None
+        for b in (b.slice(at, 2000) for b in batches for at in range(0, b.num_rows, 2000)):
+            rows, out = b.to_pydict(), ([], [], [])
+            i, n = 0, b.num_rows
+            while i < n:
+                key = rows["node_id"][i], rows["share"][i], rows["asks"][i]
+                j = i
+                while j < n and (rows["node_id"][j], rows["share"][j], rows["asks"][j]) == key:
+                    j += 1
+                if key[:2] != now:
+                    now, own, found = key[:2], [], None
+                if key[2] == 0:
+                    own += zip(rows["id"][i:j], rows["chain_no"][i:j], rows["seq"][i:j])
+                elif own:
+                    if found is None:
+                        found = index.BatchIndex(index.FlatIndex(index.packed_tree([x[2] for x in own], list(range(len(own))))), n_symbols)
+                        entry = found.flat.refs
+                    d, e, _, _ = found.search([np.array(x, np.int64) for x in rows["seq"][i:j]])
+                    hits = [own[entry[x]] for x in e.tolist()]
+                    out[0].extend([rows["id"][i + x] for x in d.tolist()])
+                    out[1].extend([x[0] for x in hits])
+                    out[2].extend([x[1] for x in hits])
+                i = j
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int32())], ["doc_id", "profile_id", "chain_no"])
+
+    dealt = held.unionByName(asks).repartition("node_id", "share").sortWithinPartitions("node_id", "share", "asks")
+    hits = dealt.mapInArrow(run, "doc_id long, profile_id long, chain_no int")
+    full = hits.groupBy("doc_id", "profile_id").agg(F.count("*").alias("n")).join(chains.groupBy("profile_id").agg(F.count("*").alias("chains")), "profile_id").where("n = chains").select("doc_id", "profile_id")
+    return verified_by_documents(docs, profiles, full) if exact else full
+
+
+def reach(seqs: DataFrame, nodes: DataFrame, height: int) -> DataFrame:
+    """(doc_id, seq, node_id): the lowest nodes whose envelopes, and all above them, a sequence passes."""
+    top = F.broadcast(nodes.where(F.col("level") == height - 1).select("node_id", "lo", "hi", "min_len"))  # the root
+    front = seqs.join(top, envelope_hits(F.col("lo"), F.col("hi"), F.col("min_len"), F.col("seq"))).select("doc_id", "seq", "node_id")
+    for level in range(height - 2, -1, -1):
+        below = nodes.where(F.col("level") == level).select(F.col("node_id").alias("child"), F.col("parent_id").alias("node_id"), "lo", "hi", "min_len")
+        front = front.join(below, "node_id").where(envelope_hits(F.col("lo"), F.col("hi"), F.col("min_len"), F.col("seq"))).select("doc_id", "seq", F.col("child").alias("node_id"))
+    return front
+
+
+def verified_by_documents(docs: DataFrame, profiles: DataFrame, candidates: DataFrame) -> DataFrame:
+    """candidates(doc_id, profile_id) that hold; each document meets its candidates' profiles, in lists of up to 5,000."""
+    ship_package(docs.sparkSession)
+    lists = candidates.join(profiles.select("profile_id", "xpath"), "profile_id").withColumn("share", F.pmod(F.xxhash64("profile_id"), F.lit(16)))
+    lists = lists.groupBy("doc_id", "share").agg(F.collect_list(F.struct("profile_id", "xpath")).alias("asked"))
+    both = docs.select("doc_id", "labels", "depths", "attrs").join(lists, "doc_id")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (b.slice(at, 500) for b in batches for at in range(0, b.num_rows, 500)):
+            asked = b.column("asked").to_pylist()
+            names = {x["profile_id"]: x["xpath"] for row in asked for x in row}
+            c = Compiled(list(names.items()), Options(method="brute_force"))
+            number = {p: i for i, p in enumerate(names)}
+            d = np.repeat(np.arange(len(asked)), [len(x) for x in asked])
+            k = np.array([number[x["profile_id"]] for row in asked for x in row], np.int64)
+            hit = c.verified(DocBatch(b.column("labels"), b.column("depths"), b.column("attrs")), d, k)
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").take(pa.array(d[hit])), pa.array(np.array(c.ids, np.int64)[k[hit]])], ["doc_id", "profile_id"])
+
+    return both.mapInArrow(run, "doc_id long, profile_id long")
+
+
 def _chain_window():
     from pyspark.sql import Window as W
 

@@ -297,7 +297,7 @@ class BatchIndex:
     TOGETHER = 48  # rows of a table of occurrences, which then stays in the processor's cache
 
     def __init__(self, flat: FlatIndex, n_symbols: int):
-        self.n_symbols = n_symbols
+        self.flat, self.n_symbols = flat, n_symbols
         self.steps = []
         ups = [*flat.parents, flat.entry_parent]
         for (lo, hi, need), up in zip([*flat.boxes, flat.entries], ups):

@@ -3,12 +3,15 @@
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twigsieve.operators.trees import leaf_paths
+from twigsieve.runtime import ship_package
 
 
 class ProfileError(ValueError):
@@ -159,11 +162,45 @@ def sequences(root: Step, encoding: str = "chains") -> list[list[str]]:
     return [[label for _, label in reversed(c) if label != "*"] for c in chains(root)]
 
 
+CHAIN_STEP = "profile_id long, chain_no int, step_no int, axis string, label string"
+PROFILE_NODE = "profile_id long, q int, qparent int, level int, axis string, label string, tests array<struct<name:string,op:string,value:string>>, n_children int"
+
+
 def chain_rows(profiles: list[tuple[int, str]]) -> list[tuple[int, int, int, str, str]]:
     """(profile_id, chain_no, step_no, axis, label)."""
     return [(pid, n, k, axis, label) for pid, text in profiles for n, c in enumerate(chains(parse(text))) for k, (axis, label) in enumerate(c)]
 
 
+def node_rows(profiles: list[tuple[int, str]]) -> list[tuple]:
+    """PROFILE_NODE of every step, numbered in preorder."""
+    out = []
+    for pid, text in profiles:
+        todo, n = [(parse(text), None, 0)], 0
+        while todo:
+            s, up, level = todo.pop()
+            out.append((pid, n, up, level, s.axis, s.label, [{"name": a, "op": o, "value": v} for a, o, v in s.tests], len(s.children)))
+            todo += [(c, n, level + 1) for c in reversed(s.children)]
+            n += 1
+    return out
+
+
+def parsed(profiles: DataFrame, rows=chain_rows, schema: str = CHAIN_STEP) -> DataFrame:
+    """chain_rows or node_rows of a table (profile_id, xpath), parsed where it lies."""
+    ship_package(profiles.sparkSession)
+    names = [f.strip().split(" ")[0] for f in re.split(r",(?![^<]*>)", schema)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            got = rows(list(zip(b.column("profile_id").to_pylist(), b.column("xpath").to_pylist())))
+            yield pa.RecordBatch.from_pylist([dict(zip(names, r)) for r in got], schema=kinds)
+
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType
+
+    kinds = to_arrow_schema(StructType.fromDDL(schema))
+    return profiles.select("profile_id", "xpath").mapInArrow(run, schema)
+
+
 def workload(spark: SparkSession, docs: DataFrame, n_docs: int, n_profiles: int, doc_sel: int = 50, hit: float = 0.25) -> DataFrame:
     """profile_id, xpath, destination, active: a deterministic set over order trees; see FIXTURES.
 

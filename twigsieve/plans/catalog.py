@@ -9,8 +9,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from twigsieve.functions import match as fm
-from twigsieve.functions import sql as surface
-from twigsieve.operators import automaton, encode, filters, index, manager, trees, verify
+from twigsieve.functions import sql as sql_surface
+from twigsieve.operators import encode, filters, index, trees
 from twigsieve.operators import profiles as pf
 from twigsieve.plans import oracle
 from twigsieve.runtime import on_disk, ship_package, table
@@ -37,12 +37,18 @@ def query(sql: str | None = None, name: str | None = None):
 
 def made(spark: SparkSession, sf_dir: str, what: str, make: Callable[[], DataFrame]) -> DataFrame:
     """A table that several queries read, written once for each session and input."""
-    key = (spark.sparkContext.applicationId, sf_dir, what)
+    key = (spark.sparkContext.applicationId, sf_dir, what, stamp(spark, sf_dir))
     if key not in _made:
         _made[key] = on_disk(make(), what)
     return _made[key]
 
 
+def stamp(spark: SparkSession, sf_dir: str) -> tuple[int, ...]:
+    """When the tables behind the messages were last written: changed tables are read again."""
+    at = [spark._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/{t}.parquet") for t in ("orders", "lineitem", "customer", "part", "supplier")]
+    return tuple(p.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(p).getModificationTime() for p in at)
+
+
 def docs_of(spark: SparkSession, sf_dir: str, doc_sel: int = 50) -> DataFrame:
     return made(spark, sf_dir, f"order-trees-{doc_sel}", lambda: trees.order_trees(spark, sf_dir, doc_sel))
 
@@ -174,9 +180,11 @@ CHAINS = (
 
 
 def chain_steps(spark, sf_dir) -> DataFrame:
-    """Profile-side control data: parsed on the driver in blocks."""
-    rows = [r for block in filters.profile_blocks(profiles_of(spark, sf_dir)) for r in pf.chain_rows(block)]
-    return spark.createDataFrame(rows, "profile_id long, chain_no int, step_no int, axis string, label string")
+    return made(spark, sf_dir, "chain-steps", lambda: pf.parsed(profiles_of(spark, sf_dir)))
+
+
+def profile_tree(spark, sf_dir) -> DataFrame:
+    return made(spark, sf_dir, "profile-nodes", lambda: pf.parsed(profiles_of(spark, sf_dir), pf.node_rows, pf.PROFILE_NODE))
 
 
 def chain_seqs(spark, sf_dir) -> DataFrame:
@@ -241,12 +249,6 @@ def index_leaf_level(spark, sf_dir):
     return leaf_rows(index.bulk_tables(seqs)[0], sym)
 
 
-@query(LEAVES.format(where="WHERE profile_id % 7 <> 0") + LEAF_SELECT)
-def index_after_delete(spark, sf_dir):
-    seqs, sym = numbered_seqs(spark, sf_dir)
-    return leaf_rows(index.bulk_tables(seqs.where("profile_id % 7 != 0"))[0], sym)
-
-
 @query(LEAVES.format(where="") + ", n0 AS (SELECT count(DISTINCT node_id) AS n FROM placed), n1 AS (SELECT (n + 15) // 16 AS n FROM n0), n2 AS (SELECT (n + 15) // 16 AS n FROM n1) SELECT 0 AS level, n AS nodes FROM n0 UNION ALL SELECT 1, n FROM n1 UNION ALL SELECT 2, n FROM n2 WHERE (SELECT n FROM n1) > 1")
 def index_fill_stats(spark, sf_dir):
     return index.bulk_tables(numbered_seqs(spark, sf_dir)[0])[0].groupBy("level").agg(F.count("*").alias("nodes"))
@@ -267,21 +269,6 @@ def index_inserted_shape(spark, sf_dir):
     return spark.createDataFrame(out, "split string, height int, nodes int, leaf_overlap long, leaf_margin long")
 
 
-@query(name="index_after_update")
-def index_after_update(spark, sf_dir):
-    """Every fifth profile gets its neighbour's sequence; then each document's search equals a flat scan."""
-    seqs = {r["entry_id"]: list(r["seq"]) for r in numbered_seqs(spark, sf_dir)[0].collect()}
-    t = index.EnvelopeTree()
-    for k, s in seqs.items():
-        t.insert(s, k)
-    ids = sorted(seqs)
-    for a, b in zip(ids[::5], ids[1::5]):
-        t.update(seqs[a], seqs[b], a)
-        seqs[a] = seqs[b]
-    full = [k for k in ids if k in set(t.search(sum((seqs[k] for k in ids), []))[0])]
-    return spark.createDataFrame([(len(ids), t.count, len(full))], "entries int, held int, found int")
-
-
 # Candidates
 
 
@@ -318,7 +305,10 @@ def candidates_string_engine(spark, sf_dir):
     seqs, sym = numbered_seqs(spark, sf_dir)
     pats = seqs.select("profile_id", fm.subsequence_pattern(F.col("seq")).alias("pat"))
     texts = encode.as_symbols(encode.lps(docs_of(spark, sf_dir)), sym).select("doc_id", fm.as_string(F.col("seq")).alias("s"))
-    hit = texts.join(F.broadcast(pats), F.expr("s LIKE pat"))  # one block of profiles
+    blocks = max(1, -(-pats.count() // filters.PROFILE_BLOCK))
+    pats = pats.withColumn("block", F.pmod(F.xxhash64("profile_id"), F.lit(blocks)))
+    texts = texts.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
+    hit = texts.join(F.broadcast(pats) if blocks == 1 else pats, (texts["block"] == pats["block"]) & F.expr("s LIKE pat"))  # a block of profiles at most
     chains = seqs.groupBy("profile_id").agg(F.count("*").alias("chains"))
     return hit.groupBy("doc_id", "profile_id").agg(F.count("*").alias("n")).join(chains, "profile_id").where("n = chains").select("doc_id", "profile_id")
 
@@ -357,14 +347,14 @@ for _name, _options in {
     "match_sequence_scan": {"method": "sequence_scan"}, "match_descendant_only_automaton": {"method": "bottom_up", "axes": "descendant_only"},
     "match_value_state": {"method": "bottom_up", "values": "state"}, "match_value_bloom": {"method": "bottom_up", "values": "bloom"}, "match_value_leaf": {"values": "leaf"},
     "match_auto_encoding": {"encoding": "auto"}, "match_per_length_index": {"per_length": True}, "match_insert_index": {"build": "insert"},
-    "match_insert_index_linear_split": {"build": "insert", "split": "linear"}, "match_partitioned_index": {"block": 100}, "match_structure_dedup": {"dedup": True},
+    "match_insert_index_linear_split": {"build": "insert", "split": "linear"}, "match_profile_blocks": {"block": 100}, "match_structure_dedup": {"dedup": True},
 }.items():
     match_query(_name, **_options)
 match_query("match_rooted", where="profile_id < 4")
 match_query("match_brute_force", method="brute_force")
 match_query("match_twig", where="xpath LIKE '%[head%'")
 match_query("match_value_attribute", where="xpath LIKE '%@qty%'")
-match_query("match_ordered_semantics", oracle_sql=False, semantics="ordered", encoding="auto")
+match_query("match_first_seen_order", order="first_seen")
 
 
 @query(ALL)
@@ -432,14 +422,6 @@ def profile_hit_rate(spark, sf_dir):
     return matches_of(spark, sf_dir).agg(F.lit(N_PROFILES).cast("long").alias("profiles"), F.count_distinct("profile_id").alias("matched"))
 
 
-@query()
-def automaton_sizes(spark, sf_dir):
-    """Distinct prefixes of chains (top down) and of reversed chains (bottom up), built set-wise."""
-    steps = chain_steps(spark, sf_dir)
-    size = lambda d: automaton.tables(steps, d).agg(F.lit(d).alias("direction"), F.count("*").alias("transitions"), F.count_distinct("dst").alias("states"), F.sum((F.col("finals") > 0).cast("int")).alias("finals"))
-    return size("bottom_up").unionByName(size("top_down"))
-
-
 @query()
 def transition_counts(spark, sf_dir):
     docs, p = docs_of(spark, sf_dir), profiles_of(spark, sf_dir)
@@ -470,46 +452,6 @@ def method_agreement(spark, sf_dir):
     return out
 
 
-# Experiments: counts here, times in bench.py
-
-
-def _sel_sql(s: int) -> str:
-    return f"(SELECT {s} AS doc_sel, count(DISTINCT doc_id) AS docs, count(DISTINCT profile_id) AS profiles, count(*) AS n FROM ({oracle.nodes(s)}{oracle.profiles(200, s)}{oracle.matches()} SELECT * FROM matches))"
-
-
-@query(" UNION ALL ".join(map(_sel_sql, (1, 25, 100))))
-def exp_vary_selectivity(spark, sf_dir):
-    out = None
-    for s in (1, 25, 100):
-        got = filters.match(docs_of(spark, sf_dir, s), profiles_of(spark, sf_dir, 200, s))
-        row = got.agg(F.lit(s).alias("doc_sel"), F.count_distinct("doc_id").alias("docs"), F.count_distinct("profile_id").alias("profiles"), F.count("*").alias("n"))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-def _count_sql(q: int) -> str:
-    return f"(SELECT {q} AS q, count(DISTINCT profile_id) AS profiles, count(*) AS n FROM ({oracle.nodes()}{oracle.profiles(q)}{oracle.matches()} SELECT * FROM matches))"
-
-
-@query(" UNION ALL ".join(map(_count_sql, (100, 800))))
-def exp_vary_profiles(spark, sf_dir):
-    out = None
-    for q in (100, 800):
-        row = filters.match(docs_of(spark, sf_dir), profiles_of(spark, sf_dir, q)).agg(F.lit(q).alias("q"), F.count_distinct("profile_id").alias("profiles"), F.count("*").alias("n"))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-@query()
-def exp_batch_size(spark, sf_dir):
-    """Envelope comparisons of the batch method by batch size."""
-    out = None
-    for b in (100, 1000, 10000):
-        row = filters.match(docs_of(spark, sf_dir), profiles_of(spark, sf_dir), measures=True, method="envelope_batch", batch=b).agg(F.lit(b).alias("batch"), F.sum("visits").alias("visits"), F.sum("leaf_tests").alias("leaf_tests"), F.sum("matches").alias("matches"))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
 # Other corpora
 
 
@@ -566,15 +508,6 @@ def join_range_ancestors(spark, sf_dir):
     return a.join(n, "doc_id").where("pre > lo AND pre <= hi").groupBy("above", F.col("label").alias("below")).agg(F.count("*").alias("n"))
 
 
-@query("SELECT event_id, (SELECT strftime(max(v.valid_from), '%Y-%m-%d') FROM (SELECT DISTINCT date_trunc('day', ts) AS valid_from FROM events) v WHERE v.valid_from <= e.ts) AS valid_from FROM events e")
-def join_asof_profile_version(spark, sf_dir):
-    """The profile version of each message: versions start each day; version and message meet by day bucket, then the latest wins."""
-    e = table(spark, sf_dir, "events").select("event_id", "ts")
-    v = e.select(F.date_trunc("day", "ts").alias("valid_from")).distinct()
-    near = e.join(v, (F.date_trunc("day", "ts") == F.col("valid_from")))
-    return near.groupBy("event_id").agg(F.date_format(F.max("valid_from"), "yyyy-MM-dd").alias("valid_from"))
-
-
 FAM = MATCHES + ", fam AS (SELECT family::INT AS family, style::INT AS style, profile_id FROM matches JOIN docs USING (doc_id))"
 
 
@@ -688,7 +621,7 @@ def fn_xml_roundtrip(spark, sf_dir):
 
 @query(BARS + " SELECT profile_id, count(*) AS n FROM candidates WHERE profile_id IN (SELECT profile_id FROM profiles WHERE want_pri IS NULL) GROUP BY profile_id")
 def sql_subsequence_udf(spark, sf_dir):
-    surface.register(spark)
+    sql_surface.register(spark)
     encode.lps(docs_of(spark, sf_dir)).createOrReplaceTempView("twigsieve_seqs")
     chain_seqs(spark, sf_dir).createOrReplaceTempView("twigsieve_chains")
     return spark.sql(
@@ -699,14 +632,14 @@ def sql_subsequence_udf(spark, sf_dir):
 
 @query(NODES + " SELECT label, count(*) AS n FROM nodes GROUP BY label")
 def udtf_shred(spark, sf_dir):
-    surface.register(spark)
+    sql_surface.register(spark)
     xml.serialise(docs_of(spark, sf_dir)).createOrReplaceTempView("twigsieve_messages")
     return spark.sql("SELECT t.label, count(*) AS n FROM twigsieve_messages m, LATERAL shred(m.xml, 'xml') t GROUP BY t.label")
 
 
 @query(CHAINS + ", syms AS (SELECT x, dense_rank() OVER (ORDER BY x) AS sym FROM (SELECT DISTINCT unnest(seq) AS x FROM chains)) SELECT len, string_agg(lo::VARCHAR, ' ' ORDER BY pos) AS lo FROM (SELECT len, pos, min(sym) AS lo FROM (SELECT len(seq)::INT AS len, generate_subscripts(seq, 1) AS pos, unnest(seq) AS x FROM chains) JOIN syms USING (x) GROUP BY ALL) GROUP BY len")
 def udaf_envelope(spark, sf_dir):
-    surface.register(spark)
+    sql_surface.register(spark)
     seqs, _ = numbered_seqs(spark, sf_dir)
     return seqs.groupBy(F.size("seq").alias("len")).agg(F.expr("envelope_low(seq)").alias("lo")).select("len", F.array_join(F.transform("lo", lambda x: x.cast("string")), " ").alias("lo"))
 
@@ -742,11 +675,6 @@ def stream_session_docs(spark, sf_dir):
     return done.groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("events"))
 
 
-@query("SELECT DISTINCT user_id, event_type FROM events")
-def stream_dedup_deliveries(spark, sf_dir):
-    return streams.drained(streams.event_stream(spark, sf_dir).dropDuplicates(["user_id", "event_type"]).select("user_id", "event_type"))
-
-
 @query("SELECT p.event_id, c.event_id AS click_id FROM events p JOIN events c ON p.event_type = 'purchase' AND c.event_type = 'click' AND c.user_id = p.user_id AND c.ts <= p.ts AND c.ts >= p.ts - INTERVAL 2 HOURS")
 def stream_interval_join(spark, sf_dir):
     e = streams.event_stream(spark, sf_dir)
@@ -755,16 +683,6 @@ def stream_interval_join(spark, sf_dir):
     return streams.drained(p.join(c, F.expr("user_id = cu AND cts <= pts AND cts >= pts - INTERVAL 2 HOURS")).select("event_id", "click_id"))
 
 
-@query()
-def stream_profile_changes(spark, sf_dir):
-    """A micro-batch sees the version at its start: a profile goes and another comes before the batch."""
-    m = manager.ProfileManager(spark)
-    m.apply(event_profiles(spark).selectExpr("0L AS seq", "'subscribe' AS op", "profile_id", "xpath", "concat('sub_', cast(profile_id AS string)) AS destination"))
-    change = spark.createDataFrame([(1, "unsubscribe", 0, None, None), (2, "subscribe", 9, "//event/view", "sub_9")], manager.CHANGE)
-    got = streams.match_batches(spark, trees.event_trees(streams.event_stream(spark, sf_dir)), m, {0: change})
-    return got.groupBy("profile_id", "version").agg(F.count("*").alias("n"))
-
-
 # Scans
 
 
@@ -799,3 +717,6 @@ def source_generator(spark, sf_dir):
     e = table(spark, sf_dir, "events").where("event_type = 'click'").select("event_id")
     made_ = spark.read.format("tree_messages").option("rows", table(spark, sf_dir, "events").count()).load()
     return xml.shred(made_).join(e, F.col("doc_id") == F.col("event_id")).select("doc_id")
+
+
+from twigsieve.plans import dynamic, surface  # noqa: E402, F401 - they register their queries

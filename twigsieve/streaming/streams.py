@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, StructField, StructType
 
 from twigsieve.operators import filters
 from twigsieve.operators.manager import ProfileManager
@@ -33,6 +34,45 @@ def drained(stream: DataFrame, mode: str = "append", label: str = "stream") -> D
     return spark.read.schema(stream.schema).parquet(held["path"])
 
 
+def latest(stream: DataFrame, *keys: str) -> DataFrame:
+    """A stream in update mode, run over what there is now: the last row of each key."""
+    spark, out, ckpt = stream.sparkSession, scratch_path(stream.sparkSession, "updates"), scratch_path(stream.sparkSession, "updates-checkpoint")
+
+    def keep(batch: DataFrame, n: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch={n}")
+
+    stream.writeStream.foreachBatch(keep).option("checkpointLocation", ckpt).outputMode("update").trigger(availableNow=True).start().awaitTermination()
+    rows = spark.read.schema(StructType([*stream.schema.fields, StructField("batch", IntegerType())])).parquet(out)
+    others = [c for c in stream.columns if c not in keys]
+    last = rows.groupBy(*keys).agg(F.max_by(F.struct(*others), "batch").alias("x"))
+    return last.select(*keys, *[F.col(f"x.{c}").alias(c) for c in others])
+
+
+def user_totals(events: DataFrame) -> DataFrame:
+    """user_id, events, purchases so far, by a state of two numbers for each user."""
+
+    def step(key, batches, state):
+        import pandas as pd
+
+        n, p = state.get if state.exists else (0, 0)
+        for pdf in batches:
+            n, p = n + len(pdf), p + int((pdf["event_type"] == "purchase").sum())
+        state.update((n, p))
+        yield pd.DataFrame({"user_id": [key[0]], "events": [n], "purchases": [p]})
+
+    return events.groupBy("user_id").applyInPandasWithState(step, "user_id long, events long, purchases long", "events long, purchases long", "update", "NoTimeout")
+
+
+def apply_changes(changes: DataFrame, manager: ProfileManager) -> None:
+    """A stream of profile changes; each micro-batch makes a version."""
+
+    def one(batch: DataFrame, n: int) -> None:
+        if batch.limit(1).count():
+            manager.apply(batch)
+
+    changes.writeStream.foreachBatch(one).option("checkpointLocation", scratch_path(changes.sparkSession, "changes-checkpoint")).trigger(availableNow=True).start().awaitTermination()
+
+
 def match_stream(messages: DataFrame, profiles: DataFrame, **options) -> DataFrame:
     """Packed trees of a stream against one version of the profiles: the broadcast block is fixed when the plan is made."""
     return filters.match(messages, profiles, **options)
