@@ -284,14 +284,16 @@ def covered(rows: DataFrame) -> DataFrame:
     differing = found.where("many and not before")
     groups, hot = cut_out(differing.where("not hot"), rows), differing.where("hot")
     if hot.limit(1).count():
-        hot = on_disk(cut_out(hot, rows), "hot-runs")
-        while hot.limit(1).count():  # at most as often as an anchor has windows; written, as plans would nest
-            split = on_disk(split_by_pivot(hot), "pivot-split")
+        hot, rounds = kept(cut_out(hot, rows)), 0
+        while hot.limit(1).count():  # at most as often as an anchor has windows
+            rounds += 1
+            hold = kept if rounds < 3 else lambda x: on_disk(x, "pivot-split", small=True)  # plans of kept tables nest
+            split = hold(split_by_pivot(hot))
             spans = spans.unionByName(split.where("anchor is null").select("k", "h", "at", "n"))
             left = split.where("anchor is not null")
             left = left.join(left.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1"), "anchor")
             groups = groups.unionByName(left.where(F.col("c") <= GROUP).select(*RUN))
-            hot = on_disk(left.where(F.col("c") > GROUP).select(*RUN), "hot-runs")
+            hot = hold(left.where(F.col("c") > GROUP).select(*RUN))
     return spans.unionByName(compare_runs(groups))
 
 
