@@ -9,6 +9,7 @@ large for a block.
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -27,6 +28,8 @@ from twigsieve.runtime import on_disk, ship_package
 PROFILE_BLOCK = 20_000
 PAIRS = 4_000_000  # candidates held at a time
 METHODS = ("envelope_sequential", "envelope_batch", "bottom_up", "top_down", "unshared", "sequence_scan", "label_index", "brute_force")
+STAGES = ("reading", "document_encoding", "document_index", "profile_encoding", "profile_index", "matching", "verification")
+DOC_FILL = 8
 COUNTERS = ("visits", "leaf_tests", "candidates", "matches", "transitions")
 
 
@@ -52,7 +55,7 @@ class Compiled:
     """A block of profiles behind one method."""
 
     def __init__(self, rows: list[tuple[int, str]], o: Options, rank: dict[str, int] | None = None):
-        self.o = o
+        self.o, self.clock, self._now = o, dict.fromkeys(STAGES, 0.0), time.perf_counter()
         self.ids = [p for p, _ in rows]
         self.trees = [pf.parse(x) for _, x in rows]
         chains = [pf.chains(t) for t in self.trees]
@@ -76,6 +79,7 @@ class Compiled:
         self.sym = {x: i + 1 for i, x in enumerate(ordered)}
         self.seqs = [[self.sym[x] for x in s] for s in seqs]
         self.refs = refs
+        self.lap("profile_encoding")
         if o.method in ("envelope_sequential", "envelope_batch"):
             if o.build == "bulk":
                 tree = index.packed_tree(self.seqs, list(range(len(refs))), o.fill, o.per_length) if refs else index.EnvelopeTree()
@@ -110,6 +114,13 @@ class Compiled:
         # the index has its entries in its own order
         self.entry_profile = np.array([refs[i][0] for i in (self.flat.refs if o.method in ("envelope_sequential", "envelope_batch") else range(len(refs)))], np.int64)
         self.n_seq = np.array(self.n_seq, np.int64)
+        self.lap("profile_index")
+
+    def lap(self, stage: str) -> None:
+        """Book the time since the last call."""
+        now = time.perf_counter()
+        self.clock[stage] += now - self._now
+        self._now = now
 
     def sequences(self, b: DocBatch) -> list[np.ndarray]:
         """Documents' sequences in the profiles' symbols; labels that no profile has are left out."""
@@ -160,6 +171,7 @@ class Compiled:
                 k_out += [k for k, _ in found]
             return self.counted(np.concatenate(d_out), np.array(k_out, np.int64), self.n_seq)
         seqs = self.sequences(b)
+        self.lap("document_encoding")
         if m == "sequence_scan":
             lo, hi, need = self.scan
             count["leaf_tests"][there] += len(self.seqs)
@@ -171,7 +183,12 @@ class Compiled:
         names: dict[bytes, int] = {}
         which = np.array([names.setdefault(seqs[i].tobytes(), len(names)) for i in there.tolist()], np.int64)
         distinct = [np.frombuffer(x, np.int64) for x in names]
-        d, e, visits, tests = self.batch.search(distinct) if m == "envelope_sequential" else self.batch.paired(distinct)
+        if m == "envelope_sequential":
+            d, e, visits, tests = self.batch.search(distinct)
+        else:
+            own = index.DocLevels(distinct, DOC_FILL)
+            self.lap("document_index")
+            d, e, visits, tests = self.batch.paired(own)
         if m == "envelope_sequential":
             count["visits"][there] += visits[which]
             count["leaf_tests"][there] += tests[which]
@@ -186,6 +203,7 @@ class Compiled:
 
     def verified(self, b: DocBatch, d: np.ndarray, k: np.ndarray) -> np.ndarray:
         """Which candidates are exact answers? An exact automaton has settled plain chains before."""
+        self.lap("matching")
         if not self.o.exact:
             return np.ones(len(d), bool)
         ordered = self.o.semantics == "ordered"
@@ -200,6 +218,7 @@ class Compiled:
             if d[i] != of:
                 of, t = d[i], verify.Tree(*b.tree(int(d[i])))
             out[i] = (verify.matches_ordered if ordered else verify.matches)(self.trees[k[i]], t)
+        self.lap("verification")
         return out
 
 
@@ -325,6 +344,31 @@ def match(docs: DataFrame, profiles: DataFrame, measures: bool = False, rank: di
     return out
 
 
+def stage_seconds(docs: DataFrame, profiles: DataFrame, **options) -> DataFrame:
+    """(stage, seconds) of a match, summed over its tasks: what each of STAGES takes, without Spark's own share."""
+    o = Options(**options)
+    spark = docs.sparkSession
+    ship_package(spark)
+    out = None
+    for rows in profile_blocks(profiles):
+        held = spark.sparkContext.broadcast(rows)  # a block of profiles
+
+        def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
+            c = Compiled(held.value, o)
+            for whole in batches:
+                for at in range(0, whole.num_rows, o.batch):
+                    b = whole.slice(at, o.batch)
+                    c._now = time.perf_counter()
+                    docs_ = DocBatch(b.column("labels"), b.column("depths"), b.column("attrs"))
+                    c.lap("reading")
+                    c.verified(docs_, *c.candidates(docs_, {x: np.zeros(docs_.n, np.int64) for x in COUNTERS}))
+            yield pa.RecordBatch.from_arrays([pa.array(list(c.clock)), pa.array(list(c.clock.values()))], ["stage", "seconds"])
+
+        part = docs.select("labels", "depths", "attrs").mapInArrow(run, "stage string, seconds double")
+        out = part if out is None else out.unionByName(part)
+    return out.groupBy("stage").agg(F.sum("seconds").alias("seconds")) if out is not None else spark.createDataFrame([], "stage string, seconds double")
+
+
 def route(matches: DataFrame, profiles: DataFrame) -> DataFrame:
     """(doc_id, destination): one delivery per document and destination."""
     return matches.join(profiles.select("profile_id", "destination"), "profile_id").select("doc_id", "destination").distinct()

@@ -355,12 +355,12 @@ class BatchIndex:
         d, k = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (zip(*found) if found else ((), ())))
         return d, k, visits, tests
 
-    def paired(self, docs: list[np.ndarray], fill: int = 8) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    def paired(self, own: DocLevels) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """The same pairs by going down both trees together: a frontier of (node of documents, node of profiles) pairs
         takes one level of each in a step; below the lower of the two roots only the other tree goes on. A shared
         comparison counts for the first document under its node."""
-        own = DocLevels(docs, fill)
-        visits, tests = np.zeros(len(docs), np.int64), np.zeros(len(docs), np.int64)
+        fill, n = own.fill, len(own.order)
+        visits, tests = np.zeros(n, np.int64), np.zeros(n, np.int64)
         d, k, height, step = np.zeros(1, np.int64), np.zeros(1, np.int64), len(own.levels) - 1, 0
         while step < len(self.steps) or height > 0:
             if height > 0:
@@ -375,7 +375,7 @@ class BatchIndex:
             d, k = d[order], k[order]
             span = fill**height
             leaf = step == len(self.steps) and height == 0
-            (tests if leaf else visits)[:] += np.bincount(np.minimum(d * span, len(docs) - 1), minlength=len(docs))
+            (tests if leaf else visits)[:] += np.bincount(np.minimum(d * span, n - 1), minlength=n)
             lo, hi = own.levels[height]
             nodes, row = np.unique(d, return_inverse=True)
             ok = np.zeros(len(d), bool)
@@ -386,7 +386,7 @@ class BatchIndex:
                 ok[of] = self._pass(step - 1, Occurrences(lo[part, :used], hi[part, :used], self.n_symbols, self.widest), row[of] - at, k[of])
             d, k = d[ok], k[ok]
         back = np.array(own.order, np.int64)
-        out_v, out_t = np.zeros(len(docs), np.int64), np.zeros(len(docs), np.int64)
+        out_v, out_t = np.zeros(n, np.int64), np.zeros(n, np.int64)
         out_v[back], out_t[back] = visits, tests
         return back[d], k, out_v, out_t
 
