@@ -1,7 +1,9 @@
 """Chat formatting with Spark expressions only.
 
-Turns are collected per conversation as structs, sorted by (turn, role, text), adjacent turns of one role are
-merged into a block by an array aggregation, and blocks are concatenated. Layout of one block:
+A conversation's turns go in order of (turn, role, text); each becomes a piece of text, which opens a block where its
+role differs from the one before, closes it where the one after differs, and whose place is the running length of the
+pieces before it. Pieces are collected as structs, sorted by place and concatenated, so adjacent turns of one role are
+one block, and the work is linear in the turns. Layout of one block:
 
     <|role|>ROLE<|text|>TEXT<|next|>TEXT<|end|>
 
@@ -16,6 +18,7 @@ than conv_id, turn, role and text are ignored.
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 ROLE, TEXT, NEXT, END = "<|role|>", "<|text|>", "<|next|>", "<|end|>"
@@ -31,62 +34,21 @@ def unescape(c: Column) -> Column:
     return F.regexp_replace(c, r"(?s)\\(.)", "$1")
 
 
-def merge_turns(turns: Column) -> Column:
-    """array<struct<role, texts>>: neighbours of one role become one block."""
-    start = F.expr("cast(array() as array<struct<role:string,texts:array<string>>>)")
-
-    def step(blocks: Column, t: Column) -> Column:
-        last = F.element_at(blocks, -1)
-        grown = F.concat(
-            F.slice(blocks, 1, F.size(blocks) - 1),
-            F.array(F.struct(last["role"].alias("role"), F.concat(last["texts"], F.array(t["text"])).alias("texts"))),
-        )
-        fresh = F.concat(blocks, F.array(F.struct(t["role"].alias("role"), F.array(t["text"]).alias("texts"))))
-        return F.when((F.size(blocks) > 0) & (F.try_element_at(blocks, F.lit(-1))["role"] == t["role"]), grown).otherwise(fresh)
-
-    return F.aggregate(turns, start, step)
-
-
 def format_conversations(turns: DataFrame, conv_col: str = "conv_id", loss_role: str = LOSS_ROLE) -> DataFrame:
     """One row per conversation: conv_id, formatted, loss_spans array<struct<start,length>> in code points from 0."""
-    rows = turns.select(
-        F.col(conv_col).alias("conv_id"),
-        F.struct(
-            F.col("turn").alias("turn"), F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text")
-        ).alias("t"),
-    )
-    # runs: the pieces of a conversation in order, each with its place under the loss mask
-    def pieces(b: Column) -> Column:
-        head = F.array(F.struct(F.concat(F.lit(ROLE), escape(b["role"]), F.lit(TEXT)).alias("s"), F.lit(False).alias("loss")))
-        body = F.flatten(
-            F.transform(
-                b["texts"],
-                lambda x, i: F.array(
-                    F.struct(F.when(i == 0, F.lit("")).otherwise(F.lit(NEXT)).alias("s"), F.lit(False).alias("loss")),
-                    F.struct(escape(x).alias("s"), (b["role"] == loss_role).alias("loss")),
-                ),
-            )
-        )
-        return F.concat(head, body, F.array(F.struct(F.lit(END).alias("s"), F.lit(False).alias("loss"))))
-
-    runs = (
-        rows.groupBy("conv_id")
-        .agg(F.sort_array(F.collect_list("t")).alias("turns"))
-        .select("conv_id", merge_turns(F.col("turns")).alias("blocks"))
-        .select("conv_id", F.flatten(F.transform("blocks", pieces)).alias("runs"))
-    )
-    zero = F.expr("named_struct('pos', 0L, 'spans', cast(array() as array<struct<start:bigint,length:bigint>>))")
-
-    def mark(acc: Column, r: Column) -> Column:
-        n = F.length(r["s"]).cast("long")
-        span = F.array(F.struct(acc["pos"].alias("start"), n.alias("length")))
-        return F.struct((acc["pos"] + n).alias("pos"), F.when(r["loss"], F.concat(acc["spans"], span)).otherwise(acc["spans"]).alias("spans"))
-
-    return runs.select(
-        "conv_id",
-        F.array_join(F.transform("runs", lambda r: r["s"]), "").alias("formatted"),
-        F.aggregate("runs", zero, mark)["spans"].alias("loss_spans"),
-    )
+    rows = turns.select(F.col(conv_col).alias("conv_id"), "turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
+    w = W.partitionBy("conv_id").orderBy("turn", "role", "text")
+    marked = rows.withColumns({"opens": ~F.col("role").eqNullSafe(F.lag("role").over(w)), "closes": ~F.col("role").eqNullSafe(F.lead("role").over(w))})
+    cut = marked.select(
+        "conv_id", "turn", "role", "text", F.when(F.col("opens"), F.concat(F.lit(ROLE), escape(F.col("role")), F.lit(TEXT))).otherwise(F.lit(NEXT)).alias("head"),
+        escape(F.col("text")).alias("body"), F.when(F.col("closes"), F.lit(END)).otherwise(F.lit("")).alias("tail"),
+    )
+    size = (F.length("head") + F.length("body") + F.length("tail")).cast("long")
+    placed = cut.withColumn("at", F.sum(size).over(w.rowsBetween(W.unboundedPreceding, 0)) - size)
+    piece = F.struct("at", F.concat("head", "body", "tail").alias("s"), (F.col("at") + F.length("head")).alias("start"), F.length("body").cast("long").alias("length"), (F.col("role") == loss_role).alias("loss"))
+    whole = placed.groupBy("conv_id").agg(F.sort_array(F.collect_list(piece)).alias("pieces"))
+    spans = F.transform(F.filter("pieces", lambda p: p["loss"]), lambda p: F.struct(p["start"].alias("start"), p["length"].alias("length")))
+    return whole.select("conv_id", F.array_join(F.transform("pieces", lambda p: p["s"]), "").alias("formatted"), spans.alias("loss_spans"))
 
 
 def read_back(formatted: Column) -> Column:
