@@ -84,14 +84,12 @@ class Automaton:
                 k, b = rb + 1, self.left[b]
 
     def arc(self, a: int, b: int) -> bool:
-        if a < 0:
-            return True
         key = a * self.width + b
         got = self.table.get(key)
         if got is None:
             if len(self.table) >= MEMO_ARCS:
                 self.table.clear()
-            got = self.table[key] = self._arc(a, b, len(self.made) + 1)
+            got = self.table[key] = a < 0 or self._arc(a, b, len(self.made) + 1)
         return got
 
     def encode(self, word: bytes) -> list[int]:
@@ -99,25 +97,27 @@ class Automaton:
         whole = self.tokens.get(word)
         if whole is not None:
             return [whole]
-        n, ends, arc = len(word), self.ends, self.arc
-        state = [-1] * (n + 1)
-        for i in range(1, n + 1):
-            j = i - 1
-            while True:
-                t = ends.get(word[j:i])
-                if t is None:
-                    raise ValueError("no path: a byte has no token")
-                if t >= 0 and arc(state[j], t):
-                    state[i] = t
-                    break
-                j -= 1
-                if j < 0:
-                    raise ValueError("no path: a byte has no token")
+        n, ends, known, width = len(word), self.ends.get, self.table.get, self.width
+        state, begin = [-1] * (n + 1), [0] * (n + 1)
+        try:
+            for i in range(1, n + 1):
+                j = i - 1
+                while True:
+                    t = ends(word[j:i])
+                    if t >= 0:
+                        got = known(state[j] * width + t)
+                        if got or got is None and self.arc(state[j], t):
+                            break
+                    j -= 1
+                state[i], begin[i] = t, j
+        except TypeError:
+            raise ValueError("no path: a byte has no token") from None
         out, i = [], n
         while i:
             out.append(state[i])
-            i -= len(self.labels[state[i]])
-        return out[::-1]
+            i = begin[i]
+        out.reverse()
+        return out
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join([self.labels[i] for i in ids])

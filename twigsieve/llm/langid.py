@@ -71,6 +71,17 @@ def subwords(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(owners), np.concatenate(buckets)
 
 
+def subwords_of(words: list[str], together: int = 10_000) -> tuple[np.ndarray, np.ndarray]:
+    """(buckets, word by word; how many each word has), a part of the words at a time."""
+    buckets, sizes = [np.zeros(0, np.uint16)], [np.zeros(0, np.int64)]
+    for at in range(0, len(words), together):
+        part = words[at : at + together]
+        owner, bucket = subwords(part)
+        buckets.append(bucket[np.argsort(owner, kind="stable")].astype(np.uint16))  # BUCKETS is 2^15
+        sizes.append(np.bincount(owner, minlength=len(part)))
+    return np.concatenate(buckets), np.concatenate(sizes)
+
+
 def words_of(text: str) -> list[str]:
     return text.lower().split()
 
@@ -95,11 +106,8 @@ def train(texts: list[str], langs: list[str], seed: int = 7, epochs: int = EPOCH
     y = np.array([labels.index(x) for x in langs])
     vocab: dict[str, int] = {}
 
-    docs = [np.array([vocab.setdefault(w, len(vocab)) for w in words_of(t)], np.int64) for t in texts]
-    owner, bucket = subwords(list(vocab)) if vocab else (np.zeros(0, np.int64), np.zeros(0, np.int64))
-    order = np.argsort(owner, kind="stable")
-    bucket = bucket[order]
-    sizes = np.bincount(owner, minlength=len(vocab))
+    docs = [np.array([vocab.setdefault(w, len(vocab)) for w in words_of(t)], np.int32) for t in texts]
+    bucket, sizes = subwords_of(list(vocab))
     starts = np.cumsum(sizes) - sizes
     emb = rng.uniform(-1 / DIM, 1 / DIM, (BUCKETS, DIM))
     layer, bias = np.zeros((DIM, len(labels))), np.zeros(len(labels))
@@ -144,7 +152,7 @@ def train(texts: list[str], langs: list[str], seed: int = 7, epochs: int = EPOCH
     if len(check):
         word_sum = np.zeros((len(vocab), len(labels)))
         for k in range(len(labels)):
-            word_sum[:, k] = np.bincount(owner[order], model.table[bucket, k], minlength=len(vocab))
+            word_sum[:, k] = np.add.reduceat(model.table[bucket, k], starts) if len(vocab) else 0
         sums = np.array([word_sum[docs[i]].sum(axis=0) for i in check])
         counts = np.array([sizes[docs[i]].sum() for i in check])
         loss = []
