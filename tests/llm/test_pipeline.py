@@ -71,6 +71,27 @@ def test_stages_keep_columns_and_survive_empty_input(spark, tmp_path):
             assert out.columns == ["doc_id", "text", "lang", "source", "n_chars"]
 
 
+def test_stages_on_hard_rows(spark, tmp_path):
+    """Null, empty and long texts, repeated rows and ids, null ids, and columns named like the operators' results."""
+    folder = str(tmp_path)
+    build(spark, folder)
+    say = lambda k, seed: " ".join(random.Random(seed).choice(WORDS["en"]) for _ in range(k))
+    rows = [(1, None), (2, ""), (3, say(30_000, 1)), (4, say(40, 2)), (4, say(40, 2)), (4, say(45, 3)), (None, say(40, 4)), (None, f"{say(40, 5)} token = \"{SECRET}\"")]
+    names = ["score", "rejected", "lang_pred", "gone_id", "gone_text", "leaks", "secrets", "redacted", "found", "n_candidates", "key", "first"]
+    df = spark.createDataFrame([(k, t, "en", "s", None if t is None else len(t), *[f"own {n}" for n in names]) for k, t in rows], "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{n} string" for n in names))
+    want = {"language_id": 6, "near_duplicates": 8, "decontamination": 8, "secret_scan": 8}
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, df, folder)
+        got = out.collect()
+        assert out.columns == df.columns and len(got) == want[name], name
+        assert all(r[n] == f"own {n}" for r in got for n in names)
+        if name == "secret_scan":
+            masked = [r for r in got if secrets.MASK in (r.text or "")]
+            assert len(masked) == 1 and SECRET not in masked[0].text and masked[0].n_chars == len(masked[0].text)
+    last = corpus_pipeline.STAGES[-1][1](spark, df, folder).collect()
+    assert sorted((r.doc_id is None, r.doc_id or 0, r.n_tokens) for r in last)[0] == (False, 1, 0) and len(last) == 8
+
+
 def test_near_duplicates_with_null_and_repeated_ids(spark, tmp_path):
     say = lambda c: " ".join(f"{c}{k}" for k in range(40))
     near = say("a") + " end"
