@@ -169,19 +169,21 @@ def with_texts(spans: DataFrame, rows: DataFrame, how: str) -> DataFrame:
 
 
 def cut_out(found: DataFrame, rows: DataFrame) -> DataFrame:
-    """found's runs with their bytes."""
+    """found's runs with their bytes; hot stays."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for k, h, text, spans in zip(b.column("k").to_pylist(), b.column("h").to_pylist(), b.column("text"), b.column("spans").to_pylist()):
-                raw, n = text.as_py().encode(), len(spans)
-                cols = {c: pa.array([s[c] for s in spans], t) for c, t in RUN.items() if c not in ("k", "h", "bytes")}
-                yield pa.RecordBatch.from_pydict(
-                    {"k": pa.array([k] * n, pa.int64()), "h": pa.array([h] * n, pa.int64())} | cols | {"bytes": pa.array([raw[s["at"] : s["at"] + s["n"] + WINDOW - 1] for s in spans], pa.binary())}
-                )
+        for b in (b.slice(at, 500) for b in batches for at in range(0, b.num_rows, 500)):
+            spans = b.column("spans").flatten()
+            owner = np.repeat(np.arange(b.num_rows), np.diff(b.column("spans").offsets.to_numpy()))
+            raws = [t.as_py().encode() for t in b.column("text")]
+            at, n = spans.field("at").to_numpy(), spans.field("n").to_numpy()
+            cut = [raws[o][i:j] for o, i, j in zip(owner.tolist(), at.tolist(), (at + n + WINDOW - 1).tolist())]
+            own = [pa.array(b.column(c).to_numpy()[owner]) for c in ("k", "h")]
+            names = ["anchor", "at", "n", "rel", "hot"]
+            yield pa.RecordBatch.from_arrays([*own, *[spans.field(c) for c in names], pa.array(cut, pa.binary())], ["k", "h", *names, "bytes"])
 
-    spans = found.select(*[c for c in RUN if c != "bytes"])
-    return with_texts(spans, rows.select("k", "h", "text"), "inner").select("k", "h", "text", "spans").mapInArrow(tidied(run), RUN_SCHEMA)
+    spans = found.select(*[c for c in RUN if c != "bytes"], "hot")
+    return with_texts(spans, rows.select("k", "h", "text"), "inner").select("k", "h", "text", "spans").mapInArrow(tidied(run), RUN_SCHEMA.replace("bytes", "hot boolean, bytes"))
 
 
 def common(a: bytes, b: bytes) -> int:
@@ -282,18 +284,15 @@ def covered(rows: DataFrame) -> DataFrame:
     found = kept(runs)
     spans = found.where("before or after or known").select("k", "h", "at", "n")
     differing = found.where("many and not before")
-    groups, hot = cut_out(differing.where("not hot"), rows), differing.where("hot")
-    if hot.limit(1).count():
-        hot, rounds = kept(cut_out(hot, rows)), 0
-        while hot.limit(1).count():  # at most as often as an anchor has windows
-            rounds += 1
-            hold = kept if rounds < 3 else lambda x: on_disk(x, "pivot-split", small=True)  # plans of kept tables nest
-            split = hold(split_by_pivot(hot))
-            spans = spans.unionByName(split.where("anchor is null").select("k", "h", "at", "n"))
-            left = split.where("anchor is not null")
-            left = left.join(left.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1"), "anchor")
-            groups = groups.unionByName(left.where(F.col("c") <= GROUP).select(*RUN))
-            hot = hold(left.where(F.col("c") > GROUP).select(*RUN))
+    cut = kept(cut_out(differing, rows))
+    groups, hot = cut.where("not hot").select(*RUN), cut.where("hot").select(*RUN)
+    while hot.limit(1).count():  # at most as often as an anchor has windows; written, as plans would nest
+        split = on_disk(split_by_pivot(hot), "pivot-split", small=True)
+        spans = spans.unionByName(split.where("anchor is null").select("k", "h", "at", "n"))
+        left = split.where("anchor is not null")
+        left = left.join(left.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1"), "anchor")
+        groups = groups.unionByName(left.where(F.col("c") <= GROUP).select(*RUN))
+        hot = on_disk(left.where(F.col("c") > GROUP).select(*RUN), "hot-runs", small=True)
     return spans.unionByName(compare_runs(groups))
 
 
