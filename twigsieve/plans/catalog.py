@@ -73,9 +73,12 @@ MATCHES = PROFILES + oracle.matches()
 # Trees
 
 
-@query(NODES + oracle.RANKED + " SELECT doc_id, pre::INT AS pre, post::INT AS post, depth::INT AS depth, coalesce(parent_pre, -1)::INT AS parent_pre, label FROM linked")
+@query(NODES + oracle.RANKED + " SELECT doc_id, count(*) AS n, md5(string_agg(pre || ',' || post || ',' || depth || ',' || coalesce(parent_pre, -1) || ',' || label, ';' ORDER BY pre)) AS digest FROM linked GROUP BY doc_id")
 def tree_nodes_orders(spark, sf_dir):
-    return nodes_of(spark, sf_dir).select("doc_id", "pre", "post", "depth", F.coalesce("parent_pre", F.lit(-1)).alias("parent_pre"), "label")
+    """Every node of every message, its numbers and its parent, as a digest for each message."""
+    one = F.struct("pre", F.concat_ws(",", "pre", "post", "depth", F.coalesce("parent_pre", F.lit(-1)), "label").alias("s"))
+    lists = nodes_of(spark, sf_dir).groupBy("doc_id").agg(F.count("*").alias("n"), F.sort_array(F.collect_list(one)).alias("x"))
+    return lists.select("doc_id", "n", F.md5(F.array_join(F.transform("x", lambda x: x["s"]), ";").cast("binary")).alias("digest"))
 
 
 @query(NODES + " SELECT label, count(*) AS n FROM nodes GROUP BY label")

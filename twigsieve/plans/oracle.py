@@ -120,9 +120,20 @@ def profiles(n_profiles: int, doc_sel: int = 50, hit: float = 0.25) -> str:
 
 
 def matches(where: str = "true") -> str:
-    """Further CTE: matches(doc_id, profile_id); `where` picks profiles."""
-    return f""", shapes AS (SELECT DISTINCT label, vpath FROM nodes), hits AS (
-  SELECT vpath, profile_id, want_pri FROM shapes JOIN (SELECT * FROM profiles WHERE {where}) ON label = last_label AND regexp_matches(vpath, pattern)
+    """Further CTE: matches(doc_id, profile_id); `where` picks profiles.
+
+    A pattern without a value is held against the distinct paths of labels, one with a value against the paths that
+    have this value; each distinct pattern once.
+    """
+    return f""", shapes AS MATERIALIZED (SELECT DISTINCT label, vpath, regexp_replace(vpath, '#[^/]*', '', 'g') AS lpath FROM nodes), asked AS MATERIALIZED (
+  SELECT *, regexp_extract(xpath, '@qty=([0-9]+)', 1) AS want_qty FROM profiles WHERE {where}
+), plain_hits AS MATERIALIZED (
+  SELECT lpath, pattern FROM (SELECT DISTINCT label, lpath FROM shapes) JOIN (SELECT DISTINCT last_label, pattern FROM asked WHERE want_qty = '') ON label = last_label AND regexp_matches(lpath, pattern)
+), valued_hits AS MATERIALIZED (
+  SELECT vpath, pattern FROM (SELECT *, unnest(list_distinct(regexp_extract_all(vpath, '#qty=([0-9]+)', 1))) AS qty FROM shapes)
+  JOIN (SELECT DISTINCT last_label, pattern, want_qty FROM asked WHERE want_qty <> '') ON label = last_label AND qty = want_qty AND regexp_matches(vpath, pattern)
+), hits AS (
+  SELECT vpath, profile_id, want_pri FROM plain_hits JOIN shapes USING (lpath) JOIN asked USING (pattern) UNION ALL SELECT vpath, profile_id, want_pri FROM valued_hits JOIN asked USING (pattern)
 ), matches AS MATERIALIZED (
   SELECT DISTINCT n.doc_id, profile_id FROM nodes n JOIN hits USING (vpath) JOIN docs d ON d.doc_id = n.doc_id WHERE want_pri IS NULL OR want_pri = d.pri
 )"""
