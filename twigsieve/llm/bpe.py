@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from twigsieve.llm.chunks import PIECE, WHITE, byte_alphabet, sub_batches
 from twigsieve.runtime import ship_package, tidied, worker_state
 
-MEMO_PIECES = 150_000
+MEMO_PIECES = 200_000
 MEMO_ARCS = 200_000
 PRE_SPLIT = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+")
 
@@ -194,14 +194,20 @@ class Codec:
 
 
 class Remembered(dict):
-    """piece -> (number of ids, decimal ids, label bytes of those ids)."""
+    """piece -> (number of ids, decimal ids, label bytes of those ids). Two generations of MEMO_PIECES / 2: what is asked
+    for again moves to the young one, the rest goes with the old one."""
 
     def __init__(self, codec: Codec):
-        self.codec = codec
+        self.codec, self.old = codec, {}
 
     def __missing__(self, piece: str):
-        ids = self.codec.piece_ids(piece)
-        got = (len(ids), ",".join(map(str, ids)), self.codec.auto.decode(ids))
+        got = self.old.get(piece)
+        if got is None:
+            ids = self.codec.piece_ids(piece)
+            got = (len(ids), ",".join(map(str, ids)), self.codec.auto.decode(ids))
+        if len(self) >= MEMO_PIECES // 2:
+            self.old = dict(self)
+            self.clear()
         self[piece] = got
         return got
 
@@ -220,8 +226,6 @@ def encode_documents(docs: DataFrame, tokenizer_json: str, with_ids: bool = Fals
             for lo, hi in sub_batches(texts):
                 n, ids_hex, text_hex, all_ids, decoded = [], [], [], [], []
                 for t in texts[lo:hi]:
-                    if len(memo) > MEMO_PIECES:
-                        memo.clear()
                     got = []
                     for s, special in codec.stretches(t):
                         if special is None:
