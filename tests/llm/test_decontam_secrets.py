@@ -230,3 +230,14 @@ def test_scan_against_one_by_hand(spark):
     assert [s.before for s in both.secrets] == ["password: "] and both.redacted == f"password: {secrets.MASK} was in the tree at commit {k[0]}"
     one = secrets.scan(df.where("n = 1"), forest).where("text like 'password=hunter%'").first()
     assert one.redacted == f"password={secrets.MASK}"
+
+
+def test_equal_distances_and_short_items():
+    index = decontam.Index([(3, "one two three four five"), (None, "one two three four five"), (1, "one two three four five"), (7, "yes indeed"), (8, "!!")])
+    got = index.leaks(["zero one two three four five six", "oh yes indeed", "yes, and indeed"])
+    assert [[x[0] for x in g] for g in got] == [[None, 1, 3], [7], []]
+
+
+def test_repeated_rows_are_scanned_alike(spark):
+    df = spark.createDataFrame([(1, SECRETS[0], "s")] * 3, "doc_id long, text string, source string")
+    assert {(r.n_candidates, len(r.secrets), r.redacted) for r in secrets.scan(df).collect()} == {(1, 1, f'token = "{secrets.MASK}"')}

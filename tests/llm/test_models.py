@@ -121,3 +121,35 @@ def test_neighbours_defined_cases(spark):
     got = [(r.query_id, r["rank"], r.vec_id) for r in neighbours.nearest(df, df["vec_id"] % 100 == 0).orderBy("query_id", "rank").collect()]
     assert got == [(0, 1, 1), (0, 2, 2), (0, 3, 100), (0, 4, 9), (100, 1, 9), (100, 2, 0), (100, 3, 1), (100, 4, 2)]
     assert neighbours.nearest(df.limit(0), df["vec_id"] % 100 == 0).count() == 0
+
+
+def test_neighbours_give_one_answer_for_each_query_id(spark):
+    rows = [(100, [1.0, 0.0]), (100, [1.0, 0.0]), (100, [5.0, 5.0]), (1, [1.0, 0.1]), (1, [1.0, 0.1]), (2, [1.0, 0.2]), (3, [1.0, 0.2])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(3)
+    got = [(r.query_id, r["rank"], r.vec_id) for r in neighbours.nearest(df, df["vec_id"] % 100 == 0, k=3).orderBy("query_id", "rank").collect()]
+    assert got == [(100, 1, 1), (100, 2, 2), (100, 3, 3)]
+
+
+def test_language_needs_a_letter():
+    model = langid.train(["the of and", "der die das"] * 20, ["en", "de"] * 20)
+    got, score = langid.Scorer(model).predict(["² ½ ① 12 _", "the and", None, "", "一"])
+    assert [g == "und" for g in got] == [True, False, True, True, False] and score[0] == score[2] == score[3] == 0
+
+
+def test_language_scores_are_calibrated():
+    rng = np.random.default_rng(5)
+    words = {"a": ["ka", "ko", "ku", "mi", "sa"], "b": ["ba", "bo", "bu", "mi", "sa"]}
+    say = lambda k, n: " ".join(rng.choice(words[k], n))
+    make = lambda m: [(say(k, int(rng.integers(1, 6))), k) for k in rng.choice(["a", "b"], m)]
+    learn, check = make(400), make(400)
+    got, score = langid.Scorer(langid.train(*map(list, zip(*learn)))).predict([t for t, _ in check])
+    right = np.mean([g == k for g, (_, k) in zip(got, check)])
+    assert right > 0.85 and abs(right - float(np.mean(score))) < 0.1
+
+
+def test_sample_bound_holds_for_repeated_ids(spark):
+    from twigsieve.llm.sampling import bounded_sample
+
+    df = spark.createDataFrame([(7 if i < 300 else i, "x" if i % 3 else "y") for i in range(600)] + [(1, None)], "doc_id long, lang string")
+    got = {r.lang: (r.n, r.w) for r in bounded_sample(df, "lang", "doc_id", 50).groupBy("lang").agg(F.count("*").alias("n"), F.sum("weight").alias("w")).collect()}
+    assert got["x"] == (50, pytest.approx(400)) and got["y"] == (50, pytest.approx(200)) and set(got) == {"x", "y"}

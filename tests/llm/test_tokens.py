@@ -107,3 +107,49 @@ def test_bpe_rows(spark):
     for r in rows:
         assert r.n_tokens == len(r.ids) and LIB.decode(r.ids, skip_special_tokens=False) == r.decoded
     assert bpe.encode_documents(df.limit(0), tokenizer_json()).count() == 0
+
+
+def test_very_long_words_are_read_once():
+    codec = bpe.Codec(tokenizer_json())
+    rng = random.Random(2)
+    for word in ("a" * 30_000, "".join(rng.choice("abcdeé") for _ in range(20_000)), " " + "ab" * 9_000):
+        assert codec.encode(word) == LIB.encode(word, add_special_tokens=False).ids
+
+
+def test_table_equals_the_explicit_automaton_for_first_merges_of_the_vocabulary():
+    import json
+
+    j = json.loads(tokenizer_json())
+    vocab, pairs = j["model"]["vocab"], [m.split(" ") if isinstance(m, str) else m for m in j["model"]["merges"]][:40]
+    used = sorted({c for a, b in pairs for c in a + b})
+    ids = {c: vocab[c] for c in used}
+    stand_in = bpe.byte_alphabet()
+    labels = {i: bytes([stand_in[c]]) for c, i in ids.items()}
+    merges = []
+    for a, b in pairs:
+        u, v, w = vocab[a], vocab[b], vocab[a + b]
+        labels[w] = labels[u] + labels[v]
+        merges.append((u, v, w))
+    auto, arcs = bpe.Automaton(dict(labels), merges), bpe.explicit_automaton(sorted(ids.values()), merges)
+    reached, todo = {0: None}, [0]  # states by the last token read
+    while todo:
+        s = todo.pop()
+        for token, t in arcs[s].items():
+            if t not in reached:
+                reached[t] = token
+                todo.append(t)
+    for s, last in reached.items():
+        if last is not None:
+            assert {b for b in labels if auto.tokens.get(labels[b]) == b and auto.arc(last, b)} == set(arcs[s])
+
+
+def test_repeated_ids_go_in_order_of_their_texts(spark, tmp_path):
+    rows = [(5, "b b"), (5, "a"), (5, "a"), (None, "z"), (4, "x y z")]
+    token_files.write_token_files(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), str(tmp_path / "r"), tokenizer_json())
+    got = sorted((r.start, r.doc_id, r.n_tokens) for r in token_files.read_token_files(spark, str(tmp_path / "r")).collect())
+    want, at = [], 0
+    for k, t in [(None, "z"), (4, "x y z"), (5, "a"), (5, "a"), (5, "b b")]:
+        n = len(LIB.encode(t, add_special_tokens=False).ids) + 1
+        want.append((at, k, n))
+        at += n
+    assert got == want
