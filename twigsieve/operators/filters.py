@@ -38,8 +38,9 @@ class Options:
     method: str = "envelope_sequential"
     encoding: str = "chains"  # or twig (exact under ordered semantics without '//' below a branch), auto
     semantics: str = "xpath"  # or ordered
-    build: str = "bulk"  # or insert
+    build: str = "bulk"  # or z (bulk along a z-order curve), insert
     split: str = "overlap"  # or linear, random
+    enlarge: str = "margin"  # or area: what an insertion lets grow least
     per_length: bool = False
     order: str = "alpha"  # or frequency, first_seen
     values: str = "verify"  # or state (bottom-up: conditions on states), bloom, leaf (values as leaf symbols)
@@ -81,10 +82,10 @@ class Compiled:
         self.refs = refs
         self.lap("profile_encoding")
         if o.method in ("envelope_sequential", "envelope_batch"):
-            if o.build == "bulk":
-                tree = index.packed_tree(self.seqs, list(range(len(refs))), o.fill, o.per_length) if refs else index.EnvelopeTree()
+            if o.build != "insert":
+                tree = index.packed_tree(self.seqs, list(range(len(refs))), o.fill, o.per_length, "z" if o.build == "z" else "sequence") if refs else index.EnvelopeTree()
             else:
-                tree = index.EnvelopeTree(o.fill, max(1, int(0.4 * o.fill)), o.split)
+                tree = index.EnvelopeTree(o.fill, max(1, int(0.4 * o.fill)), o.split, o.enlarge)
                 for i, s in enumerate(self.seqs):
                     tree.insert(s, i)
             self.tree, self.flat = tree, index.FlatIndex(tree)

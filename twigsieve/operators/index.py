@@ -164,10 +164,23 @@ class EnvelopeTree:
             now = [c for n in now for c in n.entries]
 
 
-def packed_tree(seqs: list[list[int]], refs: list, max_fill: int = MAX_FILL, per_length: bool = False) -> EnvelopeTree:
-    """Bulk build in memory: sequences in order (by length first, if trees must be equal-length), packed full."""
+def z_order(seq: list[int], places: int = 8, bits: int = 16) -> int:
+    """The bits of the first places' symbols, highest first, one of each place in turn: neighbours agree in all places
+    roughly rather than in the first ones exactly."""
+    first = [*seq[:places], *[0] * (places - len(seq))]
+    out = 0
+    for b in range(bits - 1, -1, -1):
+        for s in first:
+            out = out << 1 | s >> b & 1
+    return out
+
+
+def packed_tree(seqs: list[list[int]], refs: list, max_fill: int = MAX_FILL, per_length: bool = False, along: str = "sequence") -> EnvelopeTree:
+    """Bulk build in memory: sequences in order (by length first, if trees must be equal-length), packed full; along
+    their symbols from the first, or along a z-order curve."""
     t = EnvelopeTree(max_fill, 1)
-    order = sorted(range(len(seqs)), key=lambda i: (len(seqs[i]) if per_length else 0, seqs[i]))
+    at = z_order if along == "z" else lambda s: 0
+    order = sorted(range(len(seqs)), key=lambda i: (len(seqs[i]) if per_length else 0, at(seqs[i]), seqs[i]))
     nodes = [(Envelope.of(seqs[i]), refs[i]) for i in order]
     level = 0
     while level == 0 or len(nodes) > 1:

@@ -350,7 +350,8 @@ for _name, _options in {
     "match_sequence_scan": {"method": "sequence_scan"}, "match_descendant_only_automaton": {"method": "bottom_up", "axes": "descendant_only"},
     "match_value_state": {"method": "bottom_up", "values": "state"}, "match_value_bloom": {"method": "bottom_up", "values": "bloom"}, "match_value_leaf": {"values": "leaf"},
     "match_auto_encoding": {"encoding": "auto"}, "match_per_length_index": {"per_length": True}, "match_insert_index": {"build": "insert"},
-    "match_insert_index_linear_split": {"build": "insert", "split": "linear"}, "match_profile_blocks": {"block": 100}, "match_structure_dedup": {"dedup": True},
+    "match_insert_index_linear_split": {"build": "insert", "split": "linear"}, "match_insert_index_random_split": {"build": "insert", "split": "random"}, "match_insert_index_area": {"build": "insert", "enlarge": "area"},
+    "match_z_order_index": {"build": "z"}, "match_profile_blocks": {"block": 100}, "match_structure_dedup": {"dedup": True},
 }.items():
     match_query(_name, **_options)
 match_query("match_rooted", where="profile_id < 4")
