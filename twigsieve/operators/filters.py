@@ -10,6 +10,7 @@ large for a block.
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -23,7 +24,7 @@ from twigsieve.operators import automaton, index, profiles as pf, verify
 from twigsieve.operators.columns import DocBatch
 from twigsieve.operators.encode import as_symbols, label_counts, lps, sequence_of, symbols
 from twigsieve.operators.settle import Settler, ranges
-from twigsieve.runtime import on_disk, ship_package
+from twigsieve.runtime import on_disk, ship_package, worker_state
 
 PROFILE_BLOCK = 20_000
 PAIRS = 4_000_000  # candidates held at a time
@@ -65,31 +66,35 @@ class Compiled:
         self.descends = np.array([any(a == "//" for a, _ in (c[0][1:] if c else [])) for c in chains], bool)
         self.n_seq: list[int] = []
         labels: set[str] = set()
-        seqs, refs = [], []
+        shared: dict[tuple[str, ...], int] = {}  # profiles of one sequence share an entry
+        refs: list[tuple[int, int]] = []  # (entry, profile)
         for k, t in enumerate(self.trees):
             kind = o.encoding if o.encoding != "auto" else ("twig" if o.semantics == "ordered" and pf.plain(t) else "chains")
             own = pf.sequences(t, kind)
             if o.values == "leaf" and kind == "chains":
                 own = own + value_sequences(t)
-            self.n_seq.append(len(own))
-            for no, s in enumerate(own):
-                seqs.append(s)
-                refs.append((k, no))
+            distinct = {tuple(s) for s in own}
+            self.n_seq.append(len(distinct))
+            for s in distinct:
+                refs.append((shared.setdefault(s, len(shared)), k))
                 labels.update(s)
         ordered = sorted(labels) if rank is None else sorted(labels, key=lambda x: (rank.get(x, len(rank)), x))
         self.sym = {x: i + 1 for i, x in enumerate(ordered)}
-        self.seqs = [[self.sym[x] for x in s] for s in seqs]
-        self.refs = refs
+        self.seqs = [[self.sym[x] for x in s] for s in shared]
+        refs.sort()
+        self.ref_profile = np.array([k for _, k in refs], np.int64)
+        self.ref_count = np.bincount(np.array([e for e, _ in refs], np.int64), minlength=len(shared))
+        self.ref_first = np.cumsum(self.ref_count) - self.ref_count
         self.lap("profile_encoding")
         if o.method in ("envelope_sequential", "envelope_batch"):
             if o.build != "insert":
-                tree = index.packed_tree(self.seqs, list(range(len(refs))), o.fill, o.per_length, "z" if o.build == "z" else "sequence") if refs else index.EnvelopeTree()
+                tree = index.packed_tree(self.seqs, list(range(len(self.seqs))), o.fill, o.per_length, "z" if o.build == "z" else "sequence") if self.seqs else index.EnvelopeTree()
             else:
                 tree = index.EnvelopeTree(o.fill, max(1, int(0.4 * o.fill)), o.split, o.enlarge)
                 for i, s in enumerate(self.seqs):
                     tree.insert(s, i)
             self.tree, self.flat = tree, index.FlatIndex(tree)
-            self.batch = index.BatchIndex(self.flat, len(self.sym)) if refs else None
+            self.batch = index.BatchIndex(self.flat, len(self.sym)) if self.seqs else None
         elif o.method == "sequence_scan":
             boxes = [index.Envelope.of(s) for s in self.seqs]
             self.scan = index.FlatIndex._arrays(boxes)
@@ -100,8 +105,9 @@ class Compiled:
             self.machine = automaton.build(rows_, "bottom_up" if o.method == "bottom_up" else "top_down", o.method != "unshared", o.axes, wanted, "bloom" if o.values == "bloom" else "exact")
         elif o.method == "label_index":
             seen: dict[str, int] = {}
-            for s in seqs:
-                for x in set(s):
+            by_entry = list(shared)
+            for k, _ in refs:
+                for x in set(by_entry[k]):
                     seen[x] = seen.get(x, 0) + 1
             self.by_label: dict[str, list[int]] = {}
             self.anyway: list[int] = []
@@ -113,7 +119,7 @@ class Compiled:
                     self.anyway.append(k)
 
         # the index has its entries in its own order
-        self.entry_profile = np.array([refs[i][0] for i in (self.flat.refs if o.method in ("envelope_sequential", "envelope_batch") else range(len(refs)))], np.int64)
+        self.entry = np.array(self.flat.refs if o.method in ("envelope_sequential", "envelope_batch") else range(len(self.seqs)), np.int64)
         self.n_seq = np.array(self.n_seq, np.int64)
         self.lap("profile_index")
 
@@ -137,13 +143,18 @@ class Compiled:
 
     def full(self, d: np.ndarray, entry: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(document, profile) pairs all of whose sequences hit."""
-        return self.counted(d, self.entry_profile[entry], self.n_seq)
+        entry = self.entry[entry]
+        owner, at = ranges(self.ref_first[entry], self.ref_count[entry])
+        return self.counted(d[owner], self.ref_profile[at], self.n_seq)
 
     def counted(self, d: np.ndarray, k: np.ndarray, need: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        key, n = np.unique(d * max(1, len(self.trees)) + k, return_counts=True)
-        k = key % max(1, len(self.trees))
-        ok = n == need[k]
-        return (key // max(1, len(self.trees)))[ok], k[ok]
+        """Pairs that occur as often as their profile needs, in order of documents; each sequence hits once at most."""
+        one = need[k] == 1
+        key, n = np.unique(d[~one] * max(1, len(self.trees)) + k[~one], return_counts=True)
+        key = key[n == need[key % max(1, len(self.trees))]]
+        d, k = np.concatenate([d[one], key // max(1, len(self.trees))]), np.concatenate([k[one], key % max(1, len(self.trees))])
+        order = np.argsort(d.astype(np.uint16) if len(d) and d.max() < 1 << 16 else d, kind="stable")
+        return d[order], k[order]
 
     def candidates(self, b: DocBatch, count: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
         """(document, profile) pairs, in order of documents."""
@@ -320,8 +331,8 @@ def match(docs: DataFrame, profiles: DataFrame, measures: bool = False, rank: di
         blocks += 1
         held = spark.sparkContext.broadcast(rows)  # `block` profiles, about
 
-        def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
-            c = Compiled(held.value, o, rank)
+        def run(batches: Iterator[pa.RecordBatch], held=held, name=uuid.uuid4().hex) -> Iterator[pa.RecordBatch]:
+            c = worker_state(name, lambda: Compiled(held.value, o, rank))  # compiled once for each worker
             ids = np.array(c.ids, np.int64)
             step = o.batch if o.method != "brute_force" else max(1, min(o.batch, PAIRS // max(1, len(ids))))
             for whole in batches:

@@ -283,12 +283,58 @@ class Occurrences:
         return np.minimum(self.flat[base + lo], self.flat[base + hi - (1 << level) + 1])
 
 
+class DocOccurrences:
+    """The same for documents, in their own symbols only: a table by (document, place, one of its symbols) and its
+    minima over 2, 4, ... neighbours, and, for each symbol, how many of the document's come before it. A range of
+    symbols is a range of the document's own."""
+
+    def __init__(self, docs: list[np.ndarray], n_symbols: int):
+        n = len(docs)
+        sizes = np.array([len(d) for d in docs], np.int64)
+        self.places = int(sizes.max(initial=0))
+        self.none = self.places + 1
+        flat, owner = np.concatenate(docs) if n else np.zeros(0, np.int64), np.repeat(np.arange(n), sizes)
+        there = np.zeros((n, n_symbols + 2), bool)
+        there[owner, flat] = True
+        before = np.zeros((n, n_symbols + 3), np.int32)
+        np.cumsum(there, axis=1, out=before[:, 1:])
+        width = max(1, int(before[:, -1].max(initial=0)))
+        kind = np.uint8 if self.places < 254 else np.uint16 if self.places < 65_000 else np.uint32
+        own = np.full((n, self.places), -1, np.int64)
+        own[owner, np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)] = before[owner, flat]
+        table = np.full((self.places + 2, n, width), self.none, kind)
+        rows = np.arange(n)
+        for p in range(self.places - 1, -1, -1):
+            table[p] = table[p + 1]
+            here = own[:, p] >= 0
+            table[p, rows[here], own[here, p]] = p + 1
+        levels, step = [table], 1
+        while 2 * step <= width:
+            wide = levels[-1].copy()
+            np.minimum(levels[-1][:, :, :-step], levels[-1][:, :, step:], out=wide[:, :, :-step])
+            levels.append(wide)
+            step *= 2
+        self.flat = np.concatenate([x.ravel() for x in levels])
+        self.level, self.place, self.row = table.size, n * width, width
+        self.before, self.stride = before.ravel(), n_symbols + 3
+        self.log = np.zeros(width + 2, np.int64)
+        self.log[1:] = np.log2(np.arange(1, width + 2)).astype(np.int64)
+
+    def after(self, doc: np.ndarray, place: np.ndarray, lo: np.ndarray, hi: np.ndarray, level: np.ndarray) -> np.ndarray:
+        at = doc * self.stride
+        a, b = self.before[at + lo], self.before[at + hi + 1]
+        k = self.log[b - a]
+        base = k * self.level + place * self.place + doc * self.row
+        got = np.minimum(self.flat[base + a], self.flat[base + b - (1 << k) * (b > a)])
+        return np.where(b > a, got, self.none)
+
+
 class DocLevels:
     """Documents' sequences in order, and envelopes of `fill` neighbours, of those again, up to one: (lo, hi) by level."""
 
     def __init__(self, docs: list[np.ndarray], fill: int):
         self.order = sorted(range(len(docs)), key=lambda i: docs[i].tolist())
-        self.fill = fill
+        self.docs, self.fill = docs, fill
         width = max(1, max(map(len, docs), default=0))
         lo, hi = np.ones((len(docs), width), np.int64), np.zeros((len(docs), width), np.int64)
         for row, i in enumerate(self.order):
@@ -307,7 +353,8 @@ class BatchIndex:
     """A FlatIndex searched for many documents at once: the frontier is an array of (document, node) pairs that shrinks
     with every position of the envelopes."""
 
-    TOGETHER = 48  # rows of a table of occurrences, which then stays in the processor's cache
+    TOGETHER = 48  # envelopes in a table of occurrences, which then stays in the processor's cache
+    DOCS = 400  # documents in one
 
     def __init__(self, flat: FlatIndex, n_symbols: int):
         self.flat, self.n_symbols = flat, n_symbols
@@ -351,13 +398,9 @@ class BatchIndex:
         known symbols only; each goes down by itself."""
         found, visits, tests = [], np.zeros(len(docs), np.int64), np.zeros(len(docs), np.int64)
         by_length = sorted(range(len(docs)), key=lambda i: len(docs[i]))  # documents of like length share a table
-        for at in range(0, len(by_length), self.TOGETHER):
-            part = np.array(by_length[at : at + self.TOGETHER])
-            width = max(1, max(len(docs[i]) for i in part))
-            lo, hi = np.ones((len(part), width), np.int64), np.zeros((len(part), width), np.int64)
-            for row, i in enumerate(part):
-                lo[row, : len(docs[i])] = hi[row, : len(docs[i])] = docs[i]
-            occ = Occurrences(lo, hi, self.n_symbols, self.widest)
+        for at in range(0, len(by_length), self.DOCS):
+            part = np.array(by_length[at : at + self.DOCS])
+            occ = DocOccurrences([docs[i] for i in part], self.n_symbols)
             d, k = np.arange(len(part)), np.zeros(len(part), np.int64)
             for step in range(len(self.steps)):
                 d, k = self._children(step, d, k)
@@ -376,12 +419,15 @@ class BatchIndex:
         visits, tests = np.zeros(n, np.int64), np.zeros(n, np.int64)
         d, k, height, step = np.zeros(1, np.int64), np.zeros(1, np.int64), len(own.levels) - 1, 0
         while step < len(self.steps) or height > 0:
+            left = len(self.steps) - step
             if height > 0:
                 height -= 1
                 d, k = np.repeat(d * fill, fill) + np.tile(np.arange(fill), len(d)), np.repeat(k, fill)
                 there = d < len(own.levels[height][0])
                 d, k = d[there], k[there]
-            if step < len(self.steps):
+                if step == 0 and height >= left - 1:
+                    continue  # the documents' tree is the higher one: its root comes down first
+            if left > 1 or left and height == 0:  # documents are to meet nodes before they meet entries
                 d, k = self._children(step, d, k)
                 step += 1
             order = np.argsort(d, kind="stable")
@@ -391,12 +437,16 @@ class BatchIndex:
             (tests if leaf else visits)[:] += np.bincount(np.minimum(d * span, n - 1), minlength=n)
             lo, hi = own.levels[height]
             nodes, row = np.unique(d, return_inverse=True)
-            ok = np.zeros(len(d), bool)
-            for at in range(0, len(nodes), self.TOGETHER):
-                part = nodes[at : at + self.TOGETHER]
+            ok, together = np.zeros(len(d), bool), self.TOGETHER if height else self.DOCS
+            for at in range(0, len(nodes), together):
+                part = nodes[at : at + together]
                 of = slice(*np.searchsorted(row, [at, at + len(part)]))
-                used = max(1, int((lo[part] <= hi[part]).any(axis=0).nonzero()[0].max(initial=0)) + 1)
-                ok[of] = self._pass(step - 1, Occurrences(lo[part, :used], hi[part, :used], self.n_symbols, self.widest), row[of] - at, k[of])
+                if height:
+                    used = max(1, int((lo[part] <= hi[part]).any(axis=0).nonzero()[0].max(initial=0)) + 1)
+                    occ = Occurrences(lo[part, :used], hi[part, :used], self.n_symbols, self.widest)
+                else:
+                    occ = DocOccurrences([own.docs[own.order[i]] for i in part.tolist()], self.n_symbols)
+                ok[of] = self._pass(step - 1, occ, row[of] - at, k[of])
             d, k = d[ok], k[ok]
         back = np.array(own.order, np.int64)
         out_v, out_t = np.zeros(n, np.int64), np.zeros(n, np.int64)

@@ -18,6 +18,7 @@ from twigsieve.operators.verify import compare
 
 PAD, ANY = -2, -1
 ROWS = 400_000  # chain and path pairs at a time
+TABLE = 20_000_000  # places of a table of (path, chain) pairs, else they are sorted
 
 
 def ranges(first: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -42,6 +43,18 @@ def branching(root: pf.Step) -> int | None:
     return depth
 
 
+def path_numbers(b: DocBatch, sym: np.ndarray) -> np.ndarray:
+    """The same number for nodes whose root paths have the same symbols."""
+    out, used, most = np.zeros(len(sym), np.int64), 0, int(sym.max(initial=0)) + 1
+    for level in range(b.levels):
+        rows = np.flatnonzero(b.depth == level)
+        above = out[b.parent[rows]] if level else np.zeros(len(rows), np.int64)
+        names, number = np.unique(above * most + sym[rows], return_inverse=True)
+        out[rows] = number + used
+        used += len(names)
+    return out
+
+
 class Settler:
     def __init__(self, trees: list[pf.Step]):
         self.vocab: dict[str, int] = {}
@@ -64,8 +77,10 @@ class Settler:
         steps = max(map(len, chains), default=1)
         shape = (len(chains), steps)
         self.length = np.array([len(c) for c in chains], np.int64)
-        # from the last step up
+        # from the last step up; equal chains go by one number, their first one's
         self.label, self.far, self.test = np.full(shape, PAD, np.int32), np.zeros(shape, bool), np.full(shape, -1, np.int32)
+        same: dict[tuple, int] = {}
+        self.alike = np.array([same.setdefault(tuple((s.axis, s.label, tuple(s.tests)) for s in c), i) for i, c in enumerate(chains)], np.int64)
         tests: dict[tuple, int] = {}
         for i, c in enumerate(chains):
             for t, s in enumerate(reversed(c)):
@@ -86,16 +101,19 @@ class Settler:
         labels = np.full((len(sym), width), PAD - 1, np.int32)
         labels[:, : paths.shape[1]] = np.where(paths >= 0, sym[paths], PAD - 1)
         # nodes by document and label
-        key = b.doc * (len(self.vocab) + 1) + sym
+        wide = len(self.vocab) + 1
+        key = b.doc * wide + sym
         order = np.argsort(key, kind="stable")
-        sorted_key = key[order]
+        begins = np.concatenate([[0], np.cumsum(np.bincount(key, minlength=b.n * wide))])
         owner, chain = ranges(self.first[profile], self.count[profile])
         last = self.label[chain, 0].astype(np.int64)
         whole = last == ANY
-        low = doc[owner] * (len(self.vocab) + 1) + np.where(whole, 0, last)
-        begin = np.searchsorted(sorted_key, low)
-        end = np.searchsorted(sorted_key, low + np.where(whole, len(self.vocab) + 1, 1))
-        n = end - begin
+        low = doc[owner] * wide + np.where(whole, 0, last)
+        begin = begins[low]
+        n = begins[low + np.where(whole, wide, 1)] - begin
+        # label paths by number, for chains that ask for nothing else: each pair of chain and path is looked at once
+        self.path_of = path_numbers(b, sym)
+        self.bare = (self.test < 0).all(axis=1)
         self.oks: dict[int, np.ndarray] = {}
         single = self.branch[profile[owner]] < 0
         met: list[np.ndarray] = []
@@ -104,7 +122,11 @@ class Settler:
         for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
             part = np.arange(lo, hi)
             row, at = ranges(begin[part], n[part])
-            self._run(b, labels, paths, order[at], chain[part][row], owner[part][row], single[part][row], self.branch[profile[owner[part][row]]], out, met)
+            node, row = order[at], part[row]
+            alike = single[row] & self.bare[chain[row]]
+            self._alike(b, labels, paths, node[alike], chain[row[alike]], owner[row[alike]], out)
+            node, row = node[~alike], row[~alike]
+            self._run(b, labels, paths, node, chain[row], owner[row], single[row], self.branch[profile[owner[row]]], out, met)
         if met:
             pair, no, node = np.concatenate(met, axis=1)
             which = pair * len(sym) + node
@@ -114,6 +136,25 @@ class Settler:
             out[pair[times == self.count[profile[pair]]]] = True
         return out
 
+    def _alike(self, b, labels, paths, node, chain, owner, out) -> None:
+        """Single chains without conditions: nodes of one label path have one answer."""
+        if not len(node):
+            return
+        key = self.path_of[node].astype(np.int64) * len(self.label) + self.alike[chain]
+        size = (int(self.path_of.max()) + 1) * len(self.label)
+        if size <= TABLE:  # the last row of a key stands for all of them
+            table = np.empty(size, np.int32)
+            table[key] = np.arange(len(key), dtype=np.int32)
+            of = table[key]
+            lead = np.flatnonzero(of == np.arange(len(key)))
+        else:
+            _, lead, number = np.unique(key, return_index=True, return_inverse=True)
+            of = lead[number]
+        ok, found = np.zeros(len(lead), bool), np.zeros(len(key), bool)
+        self._run(b, labels, paths, node[lead], chain[lead], np.arange(len(lead)), np.ones(len(lead), bool), np.full(len(lead), -1), ok, [])
+        found[lead] = ok
+        out[owner[found[of]]] = True
+
     def _mask(self, b, labels, paths, node, chain, t) -> np.ndarray:
         """Places on each node's path where step t (from the last) of its chain can stand."""
         want = self.label[chain, t]
