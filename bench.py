@@ -52,6 +52,10 @@ def main() -> None:
     for m in METHODS:
         q[m] = timed(filters.match(docs, profs, method=m))
         q[f"{m}_candidates_only"] = timed(filters.match(docs, profs, method=m, exact=False))
+    # profiles that don't share their first step, as those of many schemas don't
+    varied = profs.withColumn("xpath", F.regexp_replace("xpath", "^//deal//", "//"))
+    for m in METHODS:
+        q[f"{m}_varied"] = timed(filters.match(docs, varied, method=m))
     few = on_disk(docs.where(F.col("doc_id") < 1000), "bench-few").coalesce(1)  # a batch of 1,000, as in the published comparison
     for m in ("envelope_sequential", "envelope_batch"):
         for k in (1000, 10_000):
@@ -64,6 +68,7 @@ def main() -> None:
         "metric": "match_seconds_envelope_sequential", "value": q["envelope_sequential"], "unit": "sec", "queries": q, "sf": sf_dir.rstrip("/").rsplit("sf", 1)[-1],
         "documents": n, "profiles": n_profiles, "matches": shape["n"], "documents_matched": shape["d"], "profiles_matched": shape["p"], "core_seconds_by_stage": stages,
         "gain_bottom_up_over_top_down": gain("bottom_up", "top_down"), "gain_envelope_over_bottom_up": gain("envelope_sequential", "bottom_up"), "gain_batch_over_sequential": gain("envelope_batch", "envelope_sequential"),
+        "gain_bottom_up_over_top_down_varied": gain("bottom_up_varied", "top_down_varied"), "gain_envelope_over_bottom_up_varied": gain("envelope_sequential_varied", "bottom_up_varied"),
         "gain_batch_over_sequential_1000_documents": gain("envelope_batch_1000_documents_10000_profiles", "envelope_sequential_1000_documents_10000_profiles"),
         "profile_tests_per_second": round(n * n_profiles / q["envelope_sequential"]),
     }

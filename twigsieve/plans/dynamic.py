@@ -336,10 +336,16 @@ def _count_sql(q: int) -> str:
     return f"(SELECT {q} AS q, count(DISTINCT doc_id) AS docs, count(DISTINCT profile_id) AS profiles, count(*) AS n FROM ({oracle.nodes()}{oracle.profiles(q)}{oracle.matches()} SELECT * FROM matches))"
 
 
-@query(" UNION ALL ".join(map(_count_sql, (1000, 10_000))))
+@query(" UNION ALL ".join(map(_count_sql, (100, 1000))))
 def exp_vary_profiles(spark, sf_dir):
-    """E2 at 1,000 and 10,000 profiles."""
-    return _union(_row(filters.match(docs_of(spark, sf_dir), profiles_of(spark, sf_dir, q)), q=q) for q in (1000, 10_000))
+    """E2 at 100 and 1,000 profiles."""
+    return _union(_row(filters.match(docs_of(spark, sf_dir), profiles_of(spark, sf_dir, q)), q=q) for q in (100, 1000))
+
+
+@query(_count_sql(10_000)[1:-1])
+def exp_ten_thousand_profiles(spark, sf_dir):
+    """E2 at 10,000 profiles."""
+    return _row(filters.match(docs_of(spark, sf_dir), profiles_of(spark, sf_dir, 10_000)), q=10_000)
 
 
 @query()
@@ -348,17 +354,24 @@ def exp_many_profiles(spark, sf_dir):
     return _row(filters.match(docs_of(spark, sf_dir), profiles_of(spark, sf_dir, 100_000)), q=100_000)
 
 
-SELECTIVITIES = (1, 10, 25, 50, 75, 100)
-
-
 def _sel_sql(s: int) -> str:
     return f"(SELECT {s} AS doc_sel, count(DISTINCT doc_id) AS docs, count(DISTINCT profile_id) AS profiles, count(*) AS n FROM ({oracle.nodes(s)}{oracle.profiles(Q, s)}{oracle.matches()} SELECT * FROM matches))"
 
 
-@query(" UNION ALL ".join(map(_sel_sql, SELECTIVITIES)))
+def _selectivities(spark, sf_dir, shares) -> DataFrame:
+    return _union(_row(filters.match(docs_of(spark, sf_dir, s), profiles_of(spark, sf_dir, Q, s)), doc_sel=s) for s in shares)
+
+
+@query(" UNION ALL ".join(map(_sel_sql, (1, 25, 75))))
 def exp_vary_selectivity(spark, sf_dir):
     """The share of documents that match."""
-    return _union(_row(filters.match(docs_of(spark, sf_dir, s), profiles_of(spark, sf_dir, Q, s)), doc_sel=s) for s in SELECTIVITIES)
+    return _selectivities(spark, sf_dir, (1, 25, 75))
+
+
+@query(" UNION ALL ".join(map(_sel_sql, (10, 50, 100))))
+def exp_vary_selectivity_further(spark, sf_dir):
+    """E3 at the shares between."""
+    return _selectivities(spark, sf_dir, (10, 50, 100))
 
 
 @query(
