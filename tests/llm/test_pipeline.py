@@ -75,7 +75,7 @@ def test_stages_on_hard_rows(spark, tmp_path):
     """Null, empty and long texts, repeated rows and ids, null ids, and columns named like the operators' results."""
     folder = str(tmp_path)
     build(spark, folder)
-    say = lambda k, seed: " ".join(random.Random(seed).choice(WORDS["en"]) for _ in range(k))
+    say = lambda k, seed: " ".join(random.Random(seed).choices(WORDS["en"], k=k))
     rows = [(1, None), (2, ""), (3, say(30_000, 1)), (4, say(40, 2)), (4, say(40, 2)), (4, say(45, 3)), (None, say(40, 4)), (None, f"{say(40, 5)} token = \"{SECRET}\"")]
     names = ["score", "rejected", "lang_pred", "gone_id", "gone_text", "leaks", "secrets", "redacted", "found", "n_candidates", "key", "first"]
     df = spark.createDataFrame([(k, t, "en", "s", None if t is None else len(t), *[f"own {n}" for n in names]) for k, t in rows], "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{n} string" for n in names))
