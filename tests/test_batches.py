@@ -94,6 +94,22 @@ def test_partitioned_index_and_native_verification(spark):
     assert filters.match(df, none).count() == 0
 
 
+def test_native_verification_moves_nodes_once(spark):
+    docs, attrs, asks = corpus(12)
+    docs, attrs = [*docs, (["b", "a"], [0, 1]), (["a", "b"], [0, 1])], [*attrs, [{}, {}], [{"k": "2"}, {}]]
+    asks = [*asks, "//a/b", "/b", "//*/b", "/a[@k>1]//b", "//zz"]
+    df, profs = frame(spark, docs, attrs), spark.createDataFrame(list(enumerate(asks)), "profile_id long, xpath string")
+    want = set(map(tuple, filters.match(df, profs, method="brute_force").collect()))
+    every = [(d, p) for d in (*range(len(docs)), 10**6, None) for p in (*range(len(asks)), 10**6)]
+    nodes, steps = trees.explode_nodes(df), pf.parsed(profs, pf.node_rows, pf.PROFILE_NODE)
+    native = filters.verify_native(spark.createDataFrame(every + every[:50], "doc_id long, profile_id long"), nodes, steps)
+    got = list(map(tuple, native.collect()))
+    assert len(got) == len(set(got)) and set(got) == want
+    plan = native._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[-1]
+    assert plan.count("Exchange hashpartitioning") == 2  # the candidates and the nodes, once each
+    assert filters.verify_native(spark.createDataFrame(every, "doc_id long, profile_id long"), nodes, steps.limit(0)).count() == 0
+
+
 def test_partitioned_index_reads_documents_once_for_candidates(spark):
     from twigsieve.runtime import on_disk
 
