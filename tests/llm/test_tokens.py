@@ -100,6 +100,23 @@ def test_token_file_rows(spark, tmp_path):
     assert token_files.read_token_files(spark, empty).count() == 0
 
 
+def test_short_stretches_are_remembered_whole_and_the_memo_stays_bounded():
+    enc = token_files.LibraryEncoder(tokenizer_json(), most=200)
+    rng = random.Random(4)
+    tails = ["", ",", ".\"", "!!", "'s", "-x9", "3", "$$$é", "\n", "\n\nfoo,"]
+    for k in range(30):
+        words = ["".join(rng.choice("abcdeéß") for _ in range(rng.randint(1, 3))) + rng.choice(tails) for _ in range(60)]
+        texts = [" ".join(words), " " + words[0], "\n".join(words[:9]), "".join(words[:3]), "", "  ".join(words[:4])]
+        got = enc.encode(texts, np.array([0], "<u4").tobytes())
+        assert [x.tolist() for x in got] == [[*LIB.encode(t, add_special_tokens=False).ids, 0] for t in texts]
+        assert len(enc.memo) + len(enc.old) <= 2 * (100 + 600)
+    enc.encode(["so, said."])
+    assert " said." in enc.memo
+    asked = []
+    enc.learn = lambda words, rest: asked.extend([*words, *rest])
+    assert enc.encode(["so, said."])[0].tolist() == LIB.encode("so, said.").ids and not asked
+
+
 def test_bpe_rows(spark):
     df = spark.createDataFrame([(1, None, 1), (2, "hello  world <|endoftext|>", 2), (None, "", 3), (2, "hello", 4)], "doc_id long, text string, ids int")
     rows = bpe.encode_documents(df, tokenizer_json(), with_ids=True).collect()

@@ -41,7 +41,11 @@ BLOCK = 4096
 PERCENTILE = 0.95
 SHARD_TOKENS = 1 << 20
 MEMO_PIECES = 400_000
+BATCH_CHARS = 16_000_000  # a batch looks up each distinct part once, so larger ones look up less for a text
+REMEMBERED_CHARS = 64  # longer stretches aren't remembered as a whole
 PLAIN = re.compile(f" ?[{LETTERS}]+")
+# a stretch of one word: a line end, the word, and what stands behind it, which PIECE would cut likewise
+WORD = re.compile(f"(\n?)( ?[{LETTERS}]+)((?:[!-@\\[-`{{-~][^{WHITE}]*)?)")
 # white space that isn't a single blank or a line end between others (two line ends may stand together, not at the end)
 ODD = f"[{WHITE.replace(' ', '', 1).replace(chr(9) + '-' + chr(13), chr(9) + chr(11) + '-' + chr(13))}]|  | \n|\n |\n\n\n|\n\n\\z"
 ROWS = "part int, seq int, before long, tokens long, payload binary"
@@ -150,7 +154,8 @@ class Shard:
 
 
 class LibraryEncoder:
-    """The tokenizers library over pieces between which it always cuts; a piece is encoded once while remembered.
+    """The tokenizers library over pieces between which it always cuts; a piece, or a short stretch of them, is
+    encoded once while remembered: what wasn't asked for in the time that half of the memo took to fill is forgotten.
 
     Texts with single blanks and line ends only are cut at blanks for a whole batch at once (a line end opens a part),
     and each distinct part of the batch is looked up once; other texts are cut one by one. A piece of plain letters is
@@ -168,39 +173,63 @@ class LibraryEncoder:
         self.tk.no_truncation()
         self.tk.no_padding()
         self.special = [t["content"] for t in json.loads(tokenizer_json).get("added_tokens") or []]
-        self.memo: dict[str, bytes] = {}
+        self.memo: dict[str, bytes] = {}  # the younger half of what is remembered
+        self.old: dict[str, bytes] = {}
         self.most = most
         self.stand_in = {b: c for c, b in byte_alphabet().items()}
 
-    def learn(self, pieces: list[str]) -> None:
-        rest, tokenize, put = [], self.tk.model.tokenize, self.memo
+    def learn(self, words: set[str], rest: list[str]) -> None:
+        """words: plain letters; rest: any other pieces."""
+        tokenize, put = self.tk.model.tokenize, self.memo
         blank = self.stand_in[32]
-        for p in pieces:
-            if PLAIN.fullmatch(p):
-                shown = p.replace(" ", blank) if p.isascii() else "".join([self.stand_in[b] for b in p.encode()])
-                got = [t.id for t in tokenize(shown)]
-                put[p] = struct.pack(f"<{len(got)}I", *got)
-            else:
-                rest.append(p)
+        for p in words:
+            shown = p.replace(" ", blank) if p.isascii() else "".join([self.stand_in[b] for b in p.encode()])
+            got = [t.id for t in tokenize(shown)]
+            put[p] = struct.pack(f"<{len(got)}I", *got)
         for at in range(0, len(rest), 20_000):
             part = rest[at : at + 20_000]
             for p, e in zip(part, self.tk.encode_batch_fast(part, add_special_tokens=False)):
                 put[p] = struct.pack(f"<{len(e.ids)}I", *e.ids)
 
+    def recall(self, asked: list[str]) -> list[bytes | None]:
+        """What is remembered of each; what only the older half has goes over to the younger one."""
+        memo, old = self.memo, self.old.get
+        got = list(map(memo.get, asked))
+        for i, x in enumerate(got):
+            if x is None and (x := old(asked[i])) is not None:
+                memo[asked[i]] = got[i] = x
+        return got
+
     def stretches(self, stretches: list[str]) -> list[bytes]:
         """Ids of each stretch of text as bytes; stretches have no added token."""
-        get = self.memo.get
-        got = list(map(get, stretches))
+        if len(self.memo) > self.most // 2:
+            self.memo, self.old = {}, self.memo
+        got = self.recall(stretches)
         open_ = [i for i, x in enumerate(got) if x is None]
-        cut = [PIECE.findall(stretches[i]) for i in open_]
-        new = {p for c in cut for p in c if p not in self.memo}
-        if len(self.memo) + len(new) > self.most:
-            self.memo.clear()
-            new = {p for c in cut for p in c}
-        self.learn(list(new))
-        get = self.memo.__getitem__
-        for i, c in zip(open_, cut):
-            got[i] = b"".join(map(get, c))
+        cut, words, rest, match = [], set(), set(), WORD.fullmatch
+        for i in open_:
+            s = stretches[i]
+            if m := match(s):
+                own = m.groups()
+                words.add(own[1])
+                rest.add(own[0])
+                rest.add(own[2])
+            else:
+                own = PIECE.findall(s)
+                for p in own:
+                    (words if PLAIN.fullmatch(p) else rest).add(p)
+            cut.append(own)
+        rest.discard("")
+        for new in (words, rest):
+            asked = list(new)
+            new.difference_update([p for p, x in zip(asked, self.recall(asked)) if x is not None])
+        self.learn(words, list(rest))
+        memo = self.memo
+        memo[""] = b""
+        for i, own in zip(open_, cut):
+            got[i] = b"".join([memo[p] for p in own])
+            if len(stretches[i]) <= REMEMBERED_CHARS:
+                memo[stretches[i]] = got[i]
         return got
 
     def encode(self, texts: list[str], end: bytes = b"") -> list[np.ndarray]:
@@ -213,7 +242,7 @@ class LibraryEncoder:
             column = pc.if_else(pa.array(odd), "", column)
         lists = pc.split_pattern(pc.replace_substring(column, "\n", " \n"), " ")
         parts = lists.values.dictionary_encode()
-        names = parts.dictionary.to_pylist()
+        names = parts.dictionary.to_numpy(zero_copy_only=False).tolist()  # to_pylist takes ten times as long
         offsets = lists.offsets.to_numpy().astype(np.int64)
         which = parts.indices.to_numpy().copy()
         # a text's first part has no blank before it; an odd text is one stretch (or, with an added token, the library's)
@@ -224,11 +253,15 @@ class LibraryEncoder:
             ids[len(names) + i] = raw
         which[offsets[:-1]] = len(names) + np.arange(len(texts), dtype=np.int32)
         which = np.insert(which, offsets[1:], len(ids) - 1)  # the end of each text
-        sizes = np.array([len(x) for x in ids], np.int64) // 4
+        sizes = np.array(list(map(len, ids)), np.int64) // 4
         starts = np.cumsum(sizes) - sizes
         n = sizes[which]
         ends = np.cumsum(n)
-        flat = np.frombuffer(b"".join(ids), "<u4")[np.repeat(starts[which] - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)]
+        total = int(ends[-1]) if len(ends) else 0
+        kind = np.int32 if max(total, int(sizes.sum())) < 2**31 else np.int64  # of the places, the largest arrays here
+        at = np.repeat((starts[which] - (ends - n)).astype(kind), n)
+        at += np.arange(total, dtype=kind)
+        flat = np.frombuffer(b"".join(ids), "<u4")[at]
         stops = ends[offsets[1:] + np.arange(len(texts))]
         return np.split(flat, stops[:-1]) if len(texts) else []
 
@@ -258,7 +291,7 @@ def write_token_files(
         for b in batches:
             keys = b.column("doc_id").to_pylist()
             texts = b.column("text").to_pylist()
-            for lo, hi in sub_batches(texts, 4_000_000):
+            for lo, hi in sub_batches(texts, BATCH_CHARS):
                 for k, x in zip(keys[lo:hi], enc.encode(texts[lo:hi], end)):
                     names.append(k)
                     ids.append(x)
