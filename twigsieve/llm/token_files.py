@@ -178,58 +178,69 @@ class LibraryEncoder:
         self.most = most
         self.stand_in = {b: c for c, b in byte_alphabet().items()}
 
-    def learn(self, words: set[str], rest: list[str]) -> None:
+    def learn(self, words: list[str], rest: list[str]) -> None:
         """words: plain letters; rest: any other pieces."""
-        tokenize, put = self.tk.model.tokenize, self.memo
+        tokenize, put, pack = self.tk.model.tokenize, self.memo, struct.pack
         blank = self.stand_in[32]
         for p in words:
             shown = p.replace(" ", blank) if p.isascii() else "".join([self.stand_in[b] for b in p.encode()])
             got = [t.id for t in tokenize(shown)]
-            put[p] = struct.pack(f"<{len(got)}I", *got)
+            put[p] = pack(f"<{len(got)}I", *got)
         for at in range(0, len(rest), 20_000):
             part = rest[at : at + 20_000]
             for p, e in zip(part, self.tk.encode_batch_fast(part, add_special_tokens=False)):
                 put[p] = struct.pack(f"<{len(e.ids)}I", *e.ids)
 
-    def recall(self, asked: list[str]) -> list[bytes | None]:
-        """What is remembered of each; what only the older half has goes over to the younger one."""
-        memo, old = self.memo, self.old.get
-        got = list(map(memo.get, asked))
-        for i, x in enumerate(got):
-            if x is None and (x := old(asked[i])) is not None:
-                memo[asked[i]] = got[i] = x
-        return got
-
     def stretches(self, stretches: list[str]) -> list[bytes]:
         """Ids of each stretch of text as bytes; stretches have no added token."""
         if len(self.memo) > self.most // 2:
             self.memo, self.old = {}, self.memo
-        got = self.recall(stretches)
-        open_ = [i for i, x in enumerate(got) if x is None]
-        cut, words, rest, match = [], set(), set(), WORD.fullmatch
-        for i in open_:
+        memo, old, match = self.memo, self.old.get, WORD.fullmatch
+        memo[""] = b""
+
+        def known(p: str) -> bool:
+            """Is it remembered? What only the older half has goes over to the younger one."""
+            if p in memo:
+                return True
+            if (x := old(p)) is None:
+                return False
+            memo[p] = x
+            return True
+
+        got = list(map(memo.get, stretches))
+        plain, cut, words, rest = [], [], set(), set()
+        for i, x in enumerate(got):
+            if x is not None:
+                continue
             s = stretches[i]
-            if m := match(s):
-                own = m.groups()
-                words.add(own[1])
-                rest.add(own[0])
-                rest.add(own[2])
+            if (x := old(s)) is not None:
+                memo[s] = got[i] = x
+            elif m := match(s):
+                own = end, word, behind = m.groups()
+                if word == s:
+                    words.add(s)
+                    plain.append(i)
+                    continue
+                if not known(word):
+                    words.add(word)
+                if not known(behind):
+                    rest.add(behind)
+                if end and not known(end):
+                    rest.add(end)
+                cut.append((i, own))
             else:
                 own = PIECE.findall(s)
                 for p in own:
-                    (words if PLAIN.fullmatch(p) else rest).add(p)
-            cut.append(own)
-        rest.discard("")
-        for new in (words, rest):
-            asked = list(new)
-            new.difference_update([p for p, x in zip(asked, self.recall(asked)) if x is not None])
-        self.learn(words, list(rest))
-        memo = self.memo
-        memo[""] = b""
-        for i, own in zip(open_, cut):
-            got[i] = b"".join([memo[p] for p in own])
+                    if not known(p):
+                        (words if PLAIN.fullmatch(p) else rest).add(p)
+                cut.append((i, own))
+        self.learn(list(words), list(rest))
+        for i in plain:
+            got[i] = memo[stretches[i]]
+        for i, own in cut:
+            got[i] = x = b"".join([memo[p] for p in own])
             if len(stretches[i]) <= REMEMBERED_CHARS:
-                memo[stretches[i]] = got[i]
+                memo[stretches[i]] = x
         return got
 
     def encode(self, texts: list[str], end: bytes = b"") -> list[np.ndarray]:
@@ -248,6 +259,7 @@ class LibraryEncoder:
         # a text's first part has no blank before it; an odd text is one stretch (or, with an added token, the library's)
         heads = [t if o else names[k] for t, o, k in zip(texts, odd.tolist(), which[offsets[:-1]].tolist())]
         whole = {i: np.array(self.tk.encode(heads[i], add_special_tokens=False).ids, "<u4").tobytes() for i in np.flatnonzero(odd).tolist() if any(s in heads[i] for s in self.special)}
+        del column, lists, parts
         ids = self.stretches([n if n.startswith("\n") else " " + n for n in names] + ["" if i in whole else h for i, h in enumerate(heads)]) + [end]
         for i, raw in whole.items():
             ids[len(names) + i] = raw
