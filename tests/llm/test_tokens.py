@@ -1,6 +1,7 @@
 """Token files and the BPE automaton against the tokenizers library and brute force."""
 
 import random
+import sys
 import zlib
 
 import numpy as np
@@ -117,6 +118,40 @@ def test_short_stretches_are_remembered_whole_and_the_memo_stays_bounded():
     assert len(enc.memo) + len(enc.old) <= 2 * (100 + 600)
 
 
+def test_known_words_take_no_python_step_each():
+    enc = token_files.LibraryEncoder(tokenizer_json())
+    rng = random.Random(7)
+    words = list({"".join(rng.choice("abcdeéß") for _ in range(7)): 0 for _ in range(3000)})
+    enc.encode([" ".join(words)])
+    steps, before = 0, sys.gettrace()
+
+    def count(frame, event, arg):
+        nonlocal steps
+        steps += event == "line"
+        return count
+
+    for text in (" ".join(words), " ".join(w + ".\"" for w in words)):
+        sys.settrace(count)
+        try:
+            got = enc.encode([text])
+        finally:
+            sys.settrace(before)
+        assert got[0].tolist() == LIB.encode(text, add_special_tokens=False).ids
+    assert steps < len(words)
+
+
+def test_batches_of_any_texts_with_little_memo():
+    enc = token_files.LibraryEncoder(tokenizer_json(), most=40)
+    rng = random.Random(11)
+    bits = [" ", " ", " ", "\n", "a", "be", "é", "ßa", "'s", "'", ",", "1", "你", "\t", "\xa0", "\x85", "\x1c", "\r\n", "  ", "\n\n", "<|endoftext|>", "x" * 150]
+    for k in range(200):
+        own = bits[:13] if k % 2 else bits
+        texts = ["".join(rng.choice(own) for _ in range(rng.randint(0, 14))) for _ in range(12)]
+        got = enc.encode(texts, np.array([7], "<u4").tobytes())
+        assert [x.tolist() for x in got] == [[*LIB.encode(t, add_special_tokens=False).ids, 7] for t in texts]
+    assert enc.encode([]) == [] and max(map(len, enc.memo.keys.to_pylist())) <= token_files.REMEMBERED_BYTES
+
+
 def test_bpe_rows(spark):
     df = spark.createDataFrame([(1, None, 1), (2, "hello  world <|endoftext|>", 2), (None, "", 3), (2, "hello", 4)], "doc_id long, text string, ids int")
     rows = bpe.encode_documents(df, tokenizer_json(), with_ids=True).collect()

@@ -42,10 +42,11 @@ PERCENTILE = 0.95
 SHARD_TOKENS = 1 << 20
 MEMO_PIECES = 400_000
 BATCH_CHARS = 16_000_000  # a batch looks up each distinct part once, so larger ones look up less for a text
-REMEMBERED_CHARS = 64  # longer stretches aren't remembered as a whole
-PLAIN = re.compile(f" ?[{LETTERS}]+")
-# a stretch of one word: a line end, the word, and what stands behind it, which PIECE would cut likewise
-WORD = re.compile(f"(\n?)( ?[{LETTERS}]+)((?:[!-@\\[-`{{-~][^{WHITE}]*)?)")
+REMEMBERED_BYTES = 128  # longer stretches aren't remembered
+# The key of a stretch is the stretch without its leading blank, the stretch itself if a line end opens it, or else has a
+# tab before it. This takes the key of one word apart: how it opens, the word, and what stands behind it, cut as PIECE does.
+WORD = f"^(?P<mark>[\t\n]?)(?P<word>[{LETTERS}]+)(?P<behind>(?:[!-@\\[-`{{-~][^{WHITE}]*)?)\\z"
+WHITE_SPACE = frozenset(filter(re.compile(f"[{WHITE}]").match, map(chr, range(0x3001))))
 # white space that isn't a single blank or a line end between others (two line ends may stand together, not at the end)
 ODD = f"[{WHITE.replace(' ', '', 1).replace(chr(9) + '-' + chr(13), chr(9) + chr(11) + '-' + chr(13))}]|  | \n|\n |\n\n\n|\n\n\\z"
 ROWS = "part int, seq int, before long, tokens long, payload binary"
@@ -153,13 +154,65 @@ class Shard:
         return np.concatenate([self.block(i) for i in range(len(self.starts))]) if len(self.starts) else np.zeros(0, np.uint32)
 
 
+def key_of(stretch: str) -> str:
+    if stretch[:1] == " " and stretch[1:2] not in WHITE_SPACE:
+        return stretch[1:]
+    return stretch if stretch[:1] == "\n" and stretch[1:2] not in WHITE_SPACE else "\t" + stretch
+
+
+def strings(a: pa.Array) -> list[str]:
+    return a.to_numpy(zero_copy_only=False).tolist()  # to_pylist takes ten times as long
+
+
+def stretches_of(keys: pa.Array) -> list[str]:
+    return [k[1:] if k[:1] == "\t" else k if k[:1] == "\n" else " " + k for k in strings(keys)]
+
+
+class Entries:
+    """Keys of stretches, all different, and their ids, as flat arrays."""
+
+    def __init__(self, keys: pa.Array | None = None, sizes: np.ndarray | None = None, flat: np.ndarray | None = None):
+        self.keys = pa.array([], pa.string()) if keys is None else keys
+        self.sizes = np.zeros(0, np.int64) if sizes is None else sizes
+        self.flat = np.zeros(0, "<u4") if flat is None else flat
+
+    def __len__(self) -> int:
+        return len(self.keys)
+
+    def __contains__(self, stretch: str) -> bool:
+        return pc.index(self.keys, key_of(stretch)).as_py() >= 0
+
+    def plus(self, keys: pa.Array, sizes: np.ndarray, flat: np.ndarray) -> Entries:
+        return Entries(pa.concat_arrays([self.keys, keys]), np.concatenate([self.sizes, sizes]), np.concatenate([self.flat, flat]))
+
+
+def numbered(parts: list[pa.Array]) -> tuple[np.ndarray, pa.Array]:
+    """The number of each string of all parts, by first appearance, and the different strings."""
+    coded = pa.chunked_array(parts, pa.string()).dictionary_encode()
+    if not coded.num_chunks:
+        return np.zeros(0, np.int32), pa.array([], pa.string())
+    return np.concatenate([c.indices.to_numpy() for c in coded.chunks]), coded.chunk(coded.num_chunks - 1).dictionary
+
+
+def gathered(flat: np.ndarray, starts: np.ndarray, sizes: np.ndarray, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The ids of the entries `which`, in that order, and where each one's end."""
+    n = sizes[which]
+    ends = np.cumsum(n)
+    total = int(ends[-1]) if len(ends) else 0
+    kind = np.int32 if max(total, len(flat)) < 2**31 else np.int64  # of the places, the largest arrays here
+    at = np.repeat((starts[which] - (ends - n)).astype(kind), n)
+    at += np.arange(total, dtype=kind)
+    return flat[at], ends
+
+
 class LibraryEncoder:
-    """The tokenizers library over pieces between which it always cuts; a piece, or a short stretch of them, is
-    encoded once while remembered: what wasn't asked for in the time that half of the memo took to fill is forgotten.
+    """The tokenizers library over stretches between which it always cuts; a stretch, or a piece of one, is encoded once
+    while remembered: what wasn't asked for in the time that half of the memo took to fill is forgotten.
 
     Texts with single blanks and line ends only are cut at blanks for a whole batch at once (a line end opens a part),
-    and each distinct part of the batch is looked up once; other texts are cut one by one. A piece of plain letters is
-    one pre-split word, so it goes straight to the library's model.
+    and each distinct part of the batch is looked up once, all of them in one pass of Arrow's dictionary encoding, which
+    what is remembered goes through first; other texts are cut one by one. A piece of plain letters is one pre-split
+    word, so it goes straight to the library's model.
     """
 
     def __init__(self, tokenizer_json: str, most: int = MEMO_PIECES):
@@ -173,109 +226,114 @@ class LibraryEncoder:
         self.tk.no_truncation()
         self.tk.no_padding()
         self.special = [t["content"] for t in json.loads(tokenizer_json).get("added_tokens") or []]
-        self.memo: dict[str, bytes] = {}  # the younger half of what is remembered
-        self.old: dict[str, bytes] = {}
+        self.memo = Entries()  # the younger half of what is remembered
+        self.old = Entries()  # has no key of the younger one
         self.most = most
-        self.stand_in = {b: c for c, b in byte_alphabet().items()}
-
-    def learn(self, words: list[str], rest: list[str]) -> None:
-        """words: plain letters; rest: any other pieces."""
-        tokenize, put, pack = self.tk.model.tokenize, self.memo, struct.pack
-        blank = self.stand_in[32]
-        for p in words:
-            shown = p.replace(" ", blank) if p.isascii() else "".join([self.stand_in[b] for b in p.encode()])
-            got = [t.id for t in tokenize(shown)]
-            put[p] = pack(f"<{len(got)}I", *got)
+        self.stand_in = np.zeros(256, "<u2")
+        for c, b in byte_alphabet().items():
+            self.stand_in[b] = ord(c)
+        self.stand_in[10] = 10
+
+    def learn(self, words: list[str], rest: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all, one after another, and how many each one has. words: plain letters; rest: any other pieces."""
+        tokenize, ids, sizes = self.tk.model.tokenize, [], []
+        shown = self.stand_in[np.frombuffer("\n".join(words).encode(), np.uint8)].tobytes().decode("utf-16-le").split("\n")
+        for p in shown[: len(words)]:
+            got = [t.id for t in tokenize(p)]
+            ids += got
+            sizes.append(len(got))
         for at in range(0, len(rest), 20_000):
-            part = rest[at : at + 20_000]
-            for p, e in zip(part, self.tk.encode_batch_fast(part, add_special_tokens=False)):
-                put[p] = struct.pack(f"<{len(e.ids)}I", *e.ids)
+            for e in self.tk.encode_batch_fast(rest[at : at + 20_000], add_special_tokens=False):
+                ids += e.ids
+                sizes.append(len(e.ids))
+        return np.array(ids, "<u4"), np.array(sizes, np.int64)
 
-    def stretches(self, stretches: list[str]) -> list[bytes]:
-        """Ids of each stretch of text as bytes; stretches have no added token."""
+    def looked_up(self, parts: list[pa.Array]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """The entry of each key in parts; the ids of all entries, and where each entry's start and how many it has."""
         if len(self.memo) > self.most // 2:
-            self.memo, self.old = {}, self.memo
-        memo, old, match = self.memo, self.old.get, WORD.fullmatch
-        memo[""] = b""
-
-        def known(p: str) -> bool:
-            """Is it remembered? What only the older half has goes over to the younger one."""
-            if p in memo:
-                return True
-            if (x := old(p)) is None:
-                return False
-            memo[p] = x
-            return True
-
-        got = list(map(memo.get, stretches))
-        plain, cut, words, rest = [], [], set(), set()
-        for i, x in enumerate(got):
-            if x is not None:
-                continue
-            s = stretches[i]
-            if (x := old(s)) is not None:
-                memo[s] = got[i] = x
-            elif m := match(s):
-                own = end, word, behind = m.groups()
-                if word == s:
-                    words.add(s)
-                    plain.append(i)
-                    continue
-                if not known(word):
-                    words.add(word)
-                if not known(behind):
-                    rest.add(behind)
-                if end and not known(end):
-                    rest.add(end)
-                cut.append((i, own))
-            else:
-                own = PIECE.findall(s)
-                for p in own:
-                    if not known(p):
-                        (words if PLAIN.fullmatch(p) else rest).add(p)
-                cut.append((i, own))
-        self.learn(list(words), list(rest))
-        for i in plain:
-            got[i] = memo[stretches[i]]
-        for i, own in cut:
-            got[i] = x = b"".join([memo[p] for p in own])
-            if len(stretches[i]) <= REMEMBERED_CHARS:
-                memo[stretches[i]] = x
-        return got
+            self.memo, self.old = Entries(), self.memo
+        memo, old = self.memo, self.old
+        held = len(memo) + len(old)
+        which, names = numbered([memo.keys, old.keys, *parts])
+        which = which[held:]
+        # a word with something beside it is joined from pieces: a line end or nothing, the word, what stands behind
+        cut = pc.extract_regex(names[held:], WORD)
+        mark, word, behind = (pc.struct_field(cut, i) for i in range(3))
+        single = pc.fill_null(pc.and_(pc.equal(behind, ""), pc.not_equal(mark, "\n")), False)
+        joined = pc.and_not(cut.is_valid(), single)
+        mark, word, behind = (x.filter(joined) for x in (mark, word, behind))
+        pieces = [
+            pc.if_else(pc.equal(mark, "\n"), "\n", "\t"),
+            pc.if_else(pc.equal(mark, ""), word, pc.binary_join_element_wise("\t", word, "")),
+            pc.binary_join_element_wise("\t", behind, ""),
+        ]
+        n, joined_at = len(names), held + np.flatnonzero(joined)
+        own, names = numbered([names, *pieces])
+        own = own[n:].reshape(3, len(joined_at)).T.reshape(-1)
+        is_word, known = np.zeros(len(names), bool), np.zeros(len(names), bool)
+        is_word[own[1::3]] = True
+        is_word[held + np.flatnonzero(single)] = True
+        known[:held] = known[joined_at] = True
+        words, rest = np.flatnonzero(~known & is_word), np.flatnonzero(~known & ~is_word)
+
+        flat, sizes = np.concatenate([memo.flat, old.flat]), np.concatenate([memo.sizes, old.sizes, np.zeros(len(names) - held, np.int64)])
+        starts = np.cumsum(sizes) - sizes
+
+        def put(at: np.ndarray, ids: np.ndarray, n: np.ndarray) -> None:
+            nonlocal flat
+            sizes[at], starts[at] = n, len(flat) + np.cumsum(n) - n
+            flat = np.concatenate([flat, ids])
+
+        if len(words) or len(rest):
+            put(np.append(words, rest), *self.learn(stretches_of(names.take(pa.array(words))), stretches_of(names.take(pa.array(rest)))))
+        ids, ends = gathered(flat, starts, sizes, own)
+        put(joined_at, ids, np.diff(ends[2::3], prepend=0))
+        self.remember(names, np.append(which, own), flat, starts, sizes)
+        return which, flat, starts, sizes
+
+    def remember(self, names: pa.Array, asked: np.ndarray, flat: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> None:
+        """New entries, and those of the older half that were asked for, go to the younger one."""
+        young, held = len(self.memo), len(self.memo) + len(self.old)
+        seen = np.zeros(len(names), bool)
+        seen[asked] = True
+        seen[held:] = pc.less_equal(pc.binary_length(names[held:]), REMEMBERED_BYTES)
+
+        def entries(at: np.ndarray) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+            return names.take(pa.array(at)), sizes[at], gathered(flat, starts, sizes, at)[0]
+
+        self.old = Entries(*entries(young + np.flatnonzero(~seen[young:held])))
+        self.memo = self.memo.plus(*entries(young + np.flatnonzero(seen[young:])))
 
     def encode(self, texts: list[str], end: bytes = b"") -> list[np.ndarray]:
         """Ids of each text, with those of `end` behind."""
+        if not texts:
+            return []
         column = pa.array(texts, pa.string())
-        odd = pc.match_substring_regex(column, ODD).to_numpy(zero_copy_only=False).astype(bool)
+        odd, added = pc.match_substring_regex(column, ODD).to_numpy(zero_copy_only=False).astype(bool), np.zeros(len(texts), bool)
         for s in self.special:
-            odd |= pc.match_substring(column, s).to_numpy(zero_copy_only=False)
-        if odd.any():
-            column = pc.if_else(pa.array(odd), "", column)
-        lists = pc.split_pattern(pc.replace_substring(column, "\n", " \n"), " ")
-        parts = lists.values.dictionary_encode()
-        names = parts.dictionary.to_numpy(zero_copy_only=False).tolist()  # to_pylist takes ten times as long
+            added |= pc.match_substring(column, s).to_numpy(zero_copy_only=False)
+        odd &= ~added
+        if odd.any() or added.any():
+            column = pc.if_else(pa.array(odd | added), "", column)
+        # a text's first part has no blank before it
+        lists = pc.split_pattern(pc.replace_substring(pc.binary_join_element_wise("\t", column, ""), "\n", " \n"), " ")
         offsets = lists.offsets.to_numpy().astype(np.int64)
-        which = parts.indices.to_numpy().copy()
-        # a text's first part has no blank before it; an odd text is one stretch (or, with an added token, the library's)
-        heads = [t if o else names[k] for t, o, k in zip(texts, odd.tolist(), which[offsets[:-1]].tolist())]
-        whole = {i: np.array(self.tk.encode(heads[i], add_special_tokens=False).ids, "<u4").tobytes() for i in np.flatnonzero(odd).tolist() if any(s in heads[i] for s in self.special)}
-        del column, lists, parts
-        ids = self.stretches([n if n.startswith("\n") else " " + n for n in names] + ["" if i in whole else h for i, h in enumerate(heads)]) + [end]
-        for i, raw in whole.items():
-            ids[len(names) + i] = raw
-        which[offsets[:-1]] = len(names) + np.arange(len(texts), dtype=np.int32)
-        which = np.insert(which, offsets[1:], len(ids) - 1)  # the end of each text
-        sizes = np.array(list(map(len, ids)), np.int64) // 4
-        starts = np.cumsum(sizes) - sizes
-        n = sizes[which]
-        ends = np.cumsum(n)
-        total = int(ends[-1]) if len(ends) else 0
-        kind = np.int32 if max(total, int(sizes.sum())) < 2**31 else np.int64  # of the places, the largest arrays here
-        at = np.repeat((starts[which] - (ends - n)).astype(kind), n)
-        at += np.arange(total, dtype=kind)
-        flat = np.frombuffer(b"".join(ids), "<u4")[at]
-        stops = ends[offsets[1:] + np.arange(len(texts))]
-        return np.split(flat, stops[:-1]) if len(texts) else []
+        parts = [lists.values, *(pa.array(list(map(key_of, PIECE.findall(texts[i]))), pa.string()) for i in np.flatnonzero(odd).tolist())]
+        cut = np.cumsum([len(x) for x in parts])
+        del column, lists
+        which, flat, starts, sizes = self.looked_up(parts)
+        # an odd text is one entry, and so is a text with an added token, which the library encodes as a whole
+        ids, ends = gathered(flat, starts, sizes, which[cut[0] :])
+        more = np.split(ids, np.append(0, ends)[cut[:-1] - cut[0]][1:]) if odd.any() else []
+        more += [np.array(self.tk.encode(texts[i], add_special_tokens=False).ids, "<u4") for i in np.flatnonzero(added).tolist()]
+        more.append(np.frombuffer(end, "<u4"))
+        which = which[: cut[0]]
+        which[offsets[np.append(np.flatnonzero(odd), np.flatnonzero(added))]] = len(sizes) + np.arange(len(more) - 1)
+        n = np.array(list(map(len, more)), np.int64)
+        starts, sizes = np.append(starts, len(flat) + np.cumsum(n) - n), np.append(sizes, n)
+        which = np.insert(which, offsets[1:], len(sizes) - 1)  # the end of each text
+        ids, ends = gathered(np.concatenate([flat, *more]), starts, sizes, which)
+        return np.split(ids, ends[offsets[1:-1] + np.arange(len(texts) - 1)])
 
 
 def write_token_files(
