@@ -2,6 +2,7 @@
 
 import random
 import sys
+import tracemalloc
 import zlib
 
 import numpy as np
@@ -80,6 +81,27 @@ def test_blocks_round_trip(ids):
     assert s.block(len(s.starts) - 1).tolist() == both[(len(s.starts) - 1) * token_files.BLOCK :].tolist()
 
 
+@pytest.mark.parametrize("width", range(33))
+def test_bits_lie_one_after_another(width):
+    rng = random.Random(width)
+    for n in (0, 1, 7, 8, 9, 333):
+        v = [rng.getrandbits(width) if width else 0 for _ in range(n)]
+        raw = token_files.pack_bits(np.array(v, np.uint32), width)
+        assert int.from_bytes(raw, "little") == sum(x << (i * width) for i, x in enumerate(v))
+        assert len(raw) == token_files.packed_size(n, width)
+        assert token_files.unpack_bits(raw + b"\xff", n, width).tolist() == v
+
+
+def test_packing_takes_no_byte_for_each_bit():
+    v = np.arange(200_000, dtype=np.uint32) % (1 << 15)
+    tracemalloc.start()
+    raw = token_files.pack_bits(v, 15)
+    assert token_files.unpack_bits(raw, len(v), 15)[-9:].tolist() == v[-9:].tolist()
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 30 * len(v)
+
+
 def test_patches_keep_blocks_narrow():
     a = np.arange(4096, dtype=np.uint32) % 256
     a[::100] = 50_000

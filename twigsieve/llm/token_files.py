@@ -60,6 +60,16 @@ def pack_bits(v: np.ndarray, width: int) -> bytes:
         return b""
     if width in (8, 16, 32):
         out = v.astype({8: "<u1", 16: "<u2", 32: "<u4"}[width]).tobytes()
+    elif width < 16:  # four values fit a 64-bit word, and eight make whole bytes, width of them
+        each = np.zeros((-(-len(v) // 8), 2, 4), "<u8")
+        each.reshape(-1)[: len(v)] = v
+        four = each[:, :, 0].copy()
+        for i in range(1, 4):
+            four |= each[:, :, i] << np.uint64(i * width)
+        eight = np.empty_like(four)
+        eight[:, 0] = four[:, 0] | four[:, 1] << np.uint64(4 * width)
+        eight[:, 1] = four[:, 1] >> np.uint64(64 - 4 * width)
+        out = eight.view(np.uint8)[:, :width].tobytes()[: (len(v) * width + 7) // 8]
     else:
         bits = np.unpackbits(v.astype("<u4").view(np.uint8).reshape(-1, 4), axis=1, bitorder="little")[:, :width]
         out = np.packbits(bits.reshape(-1), bitorder="little").tobytes()
@@ -71,6 +81,20 @@ def unpack_bits(raw: bytes, n: int, width: int) -> np.ndarray:
         return np.zeros(n, np.uint32)
     if width in (8, 16, 32):
         return np.frombuffer(raw, {8: "<u1", 16: "<u2", 32: "<u4"}[width], n).astype(np.uint32)
+    if width < 16:
+        eight = np.zeros((-(-n // 8), 16), np.uint8)
+        body = np.zeros((len(eight), width), np.uint8)
+        size = (n * width + 7) // 8
+        body.reshape(-1)[:size] = np.frombuffer(raw, np.uint8, size)
+        eight[:, :width] = body
+        eight = eight.view("<u8")
+        four = np.empty_like(eight)
+        four[:, 0] = eight[:, 0]
+        four[:, 1] = eight[:, 0] >> np.uint64(4 * width) | eight[:, 1] << np.uint64(64 - 4 * width)
+        out = np.empty((len(four), 2, 4), np.uint32)
+        for i in range(4):
+            out[:, :, i] = four >> np.uint64(i * width) & np.uint64((1 << width) - 1)
+        return out.reshape(-1)[:n]
     bits = np.unpackbits(np.frombuffer(raw, np.uint8), bitorder="little", count=n * width).reshape(n, width)
     full = np.zeros((n, 32), np.uint8)
     full[:, :width] = bits
@@ -85,7 +109,7 @@ def encode_block(ids: np.ndarray, percentile: float = PERCENTILE) -> bytes:
     low = int(ids.min())
     d = ids.astype(np.uint32) - np.uint32(low)
     width, most = int(d.max()).bit_length(), len(d) - int(np.ceil(percentile * len(d)))
-    while width and np.count_nonzero(d >> np.uint32(width - 1)) <= most:
+    while width and np.count_nonzero(d >= np.uint32(1 << (width - 1))) <= most:
         width -= 1
     over = np.flatnonzero(d >> np.uint32(width)) if width < 32 else np.zeros(0, np.int64)
     body = pack_bits(d & np.uint32((1 << width) - 1) if width < 32 else d, width)
