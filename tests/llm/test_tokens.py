@@ -174,6 +174,27 @@ def test_batches_of_any_texts_with_little_memo():
     assert enc.encode([]) == [] and max(map(len, enc.memo.keys.to_pylist())) <= token_files.REMEMBERED_BYTES
 
 
+def test_few_parts_leave_a_large_memo_alone():
+    enc = token_files.LibraryEncoder(tokenizer_json())
+    rng = random.Random(8)
+    words = list({"".join(rng.choice("abcdeéß") for _ in range(7)): 0 for _ in range(22_000)})
+    enc.encode([" ".join(words)])
+    assert len(enc.memo) > token_files.KEPT_MEMO
+    before = enc.memo
+    text = f"{words[1]}, {words[0]}\n{words[2]}-x9  9"
+    assert enc.encode([text, ""], b"\7\0\0\0")[0].tolist() == [*LIB.encode(text, add_special_tokens=False).ids, 7]
+    assert enc.memo is before
+    assert enc.encode([" ".join(words[:9000])])[0].tolist() == LIB.encode(" ".join(words[:9000]), add_special_tokens=False).ids
+    assert enc.memo is not before
+
+
+@pytest.mark.parametrize("sizes", [[], [0, 0], [5] * 27, [5] * 31, [1, 999, 1, 0, 0], [100, 0], [60, 60, 60, 3]])
+def test_batches_have_no_small_rest(sizes):
+    got = list(token_files.even_batches(["x" * n for n in sizes], 100))
+    assert [i for lo, hi in got for i in range(lo, hi)] == list(range(len(sizes)))
+    assert len(got) <= max(1, round(sum(sizes) / 100))
+
+
 def test_bpe_rows(spark):
     df = spark.createDataFrame([(1, None, 1), (2, "hello  world <|endoftext|>", 2), (None, "", 3), (2, "hello", 4)], "doc_id long, text string, ids int")
     rows = bpe.encode_documents(df, tokenizer_json(), with_ids=True).collect()

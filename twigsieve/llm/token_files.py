@@ -41,7 +41,8 @@ BLOCK = 4096
 PERCENTILE = 0.95
 SHARD_TOKENS = 1 << 20
 MEMO_PIECES = 400_000
-BATCH_CHARS = 16_000_000  # a batch looks up each distinct part once, so larger ones look up less for a text
+BATCH_CHARS = 12_000_000  # a batch looks up each distinct part once, so larger ones look up less for a text
+KEPT_MEMO = 20_000  # a memo up to so many entries is always gone through
 REMEMBERED_BYTES = 128  # longer stretches aren't remembered
 # The key of a stretch is the stretch without its leading blank, the stretch itself if a line end opens it, or else has a
 # tab before it. This takes the key of one word apart: how it opens, the word, and what stands behind it, cut as PIECE does.
@@ -229,14 +230,21 @@ def gathered(flat: np.ndarray, starts: np.ndarray, sizes: np.ndarray, which: np.
     return flat[at], ends
 
 
+def even_batches(texts: list[str], most_chars: int = BATCH_CHARS) -> Iterator[tuple[int, int]]:
+    """Index ranges of two thirds to one and a half times most_chars, or all if less: a small rest would go through the
+    whole memo as well."""
+    total = sum(map(len, texts))
+    return sub_batches(texts, total // max(1, round(total / most_chars)) + 1)
+
+
 class LibraryEncoder:
     """The tokenizers library over stretches between which it always cuts; a stretch, or a piece of one, is encoded once
     while remembered: what wasn't asked for in the time that half of the memo took to fill is forgotten.
 
     Texts with single blanks and line ends only are cut at blanks for a whole batch at once (a line end opens a part),
     and each distinct part of the batch is looked up once, all of them in one pass of Arrow's dictionary encoding, which
-    what is remembered goes through first; other texts are cut one by one. A piece of plain letters is one pre-split
-    word, so it goes straight to the library's model.
+    what is remembered goes through first (not for a few parts, which take less time to encode again); other texts are
+    cut one by one. A piece of plain letters is one pre-split word, so it goes straight to the library's model.
     """
 
     def __init__(self, tokenizer_json: str, most: int = MEMO_PIECES):
@@ -274,9 +282,10 @@ class LibraryEncoder:
 
     def looked_up(self, parts: list[pa.Array]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """The entry of each key in parts; the ids of all entries, and where each entry's start and how many it has."""
-        if len(self.memo) > self.most // 2:
+        few = 25 * sum(map(len, parts)) < len(self.memo) + len(self.old) - KEPT_MEMO
+        if len(self.memo) > self.most // 2 and not few:
             self.memo, self.old = Entries(), self.memo
-        memo, old = self.memo, self.old
+        memo, old = (Entries(), Entries()) if few else (self.memo, self.old)
         held = len(memo) + len(old)
         which, names = numbered([memo.keys, old.keys, *parts])
         which = which[held:]
@@ -312,7 +321,8 @@ class LibraryEncoder:
             put(np.append(words, rest), *self.learn(stretches_of(names.take(pa.array(words))), stretches_of(names.take(pa.array(rest)))))
         ids, ends = gathered(flat, starts, sizes, own)
         put(joined_at, ids, np.diff(ends[2::3], prepend=0))
-        self.remember(names, np.append(which, own), flat, starts, sizes)
+        if not few:
+            self.remember(names, np.append(which, own), flat, starts, sizes)
         return which, flat, starts, sizes
 
     def remember(self, names: pa.Array, asked: np.ndarray, flat: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> None:
@@ -385,7 +395,7 @@ def write_token_files(
         for b in batches:
             keys = b.column("doc_id").to_pylist()
             texts = b.column("text").to_pylist()
-            for lo, hi in sub_batches(texts, BATCH_CHARS):
+            for lo, hi in even_batches(texts):
                 for k, x in zip(keys[lo:hi], enc.encode(texts[lo:hi], end)):
                     names.append(k)
                     ids.append(x)
